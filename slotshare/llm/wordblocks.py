@@ -136,11 +136,12 @@ def text_slices(column: pa.Array, limit: int = SLICE_BYTES) -> Iterator[TextSlic
         at = stop
 
 
-def words_of(piece: TextSlice) -> Words:
-    """Words of a slice; no word crosses the end of its text."""
+def words_of(piece: TextSlice, marks: np.ndarray | None = None) -> Words:
+    """Words of a slice; no word crosses the end of its text.  Bytes of ``marks`` separate words
+    too."""
     data, offsets = piece.data, piece.offsets
     lowered = _LOWER[data]
-    inside = ~_SPACE[data]
+    inside = ~(_SPACE if marks is None else _SPACE | marks)[data]
     begins = inside.copy()
     begins[1:] &= ~inside[:-1]
     full = offsets[:-1][offsets[:-1] < offsets[1:]]
