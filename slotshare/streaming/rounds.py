@@ -17,18 +17,30 @@ def event_stream(spark: SparkSession, folder: str, schema, files_per_trigger: in
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(folder)
 
 
+def _timed(rows: DataFrame, lateness: str) -> DataFrame:
+    """Rows with a watermark.  A stream's event time must be a timestamp, so one without time zone is
+    read in the session's zone; results are given back without zone."""
+    if rows.isStreaming and dict(rows.dtypes)["ts"] == "timestamp_ntz":
+        rows = rows.withColumn("ts", F.col("ts").cast("timestamp"))
+    return rows.withWatermark("ts", lateness)
+
+
+def _naive(name: str, alias: str):
+    return F.col(name).cast("timestamp_ntz").alias(alias)
+
+
 def rounds_of(searches: DataFrame, width: str, lateness: str) -> DataFrame:
     """(round start, phrase_id, searches) per tumbling round; later rows than ``lateness`` are dropped
     by the watermark.  Works alike on tables and streams."""
-    return searches.withWatermark("ts", lateness).groupBy(F.window("ts", width).alias("w"), "phrase_id").agg(F.count("*").alias("searches")).select(F.col("w.start").alias("round_start"), "phrase_id", "searches")
+    return _timed(searches, lateness).groupBy(F.window("ts", width).alias("w"), "phrase_id").agg(F.count("*").alias("searches")).select(_naive("w.start", "round_start"), "phrase_id", "searches")
 
 
 def sliding_demand(searches: DataFrame, width: str, slide: str, lateness: str) -> DataFrame:
-    return searches.withWatermark("ts", lateness).groupBy(F.window("ts", width, slide).alias("w"), "phrase_id").agg(F.count("*").alias("searches")).select(F.col("w.start").alias("start"), "phrase_id", "searches")
+    return _timed(searches, lateness).groupBy(F.window("ts", width, slide).alias("w"), "phrase_id").agg(F.count("*").alias("searches")).select(_naive("w.start", "start"), "phrase_id", "searches")
 
 
 def user_sessions(searches: DataFrame, gap: str, lateness: str) -> DataFrame:
-    return searches.withWatermark("ts", lateness).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("searches")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "user_id", "searches")
+    return _timed(searches, lateness).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("searches")).select(_naive("w.start", "start"), _naive("w.end", "end"), "user_id", "searches")
 
 
 def late_rows(searches: DataFrame, width_micros: int, lateness_micros: int) -> DataFrame:
@@ -42,15 +54,15 @@ def late_rows(searches: DataFrame, width_micros: int, lateness_micros: int) -> D
 
 
 def deduplicated(searches: DataFrame, lateness: str) -> DataFrame:
-    return searches.withWatermark("ts", lateness).dropDuplicatesWithinWatermark(["search_id"])
+    return _timed(searches, lateness).dropDuplicatesWithinWatermark(["search_id"])
 
 
 def paid_views(views: DataFrame, clicks: DataFrame, limit: str, lateness: str) -> DataFrame:
     """Views with the click of the same user within the limit, if any; state is kept for the limit.
 
     ``views``: user_id, ad_id, price, ts.  ``clicks``: user_id, click_id, ts."""
-    v = views.withWatermark("ts", lateness).alias("v")
-    c = clicks.withWatermark("ts", lateness).alias("c")
+    v = _timed(views, lateness).alias("v")
+    c = _timed(clicks, lateness).alias("c")
     near = F.expr(f"v.user_id = c.user_id and c.ts > v.ts and c.ts <= v.ts + interval {limit}")
     return v.join(c, near, "left_outer").select("v.user_id", "v.ad_id", "v.price", F.col("v.ts").alias("shown_at"), "c.click_id", F.col("c.ts").alias("click_ts"))
 
@@ -72,7 +84,7 @@ class BudgetLedger(StatefulProcessor):
     the day and what is left of it."""
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.state = handle.getValueState("budget", "day long, left long", ttlDurationMs=3 * 24 * 3_600_000)
+        self.state = handle.getValueState("budget", "day long, left long")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:  # noqa: N802, N803
         day, left = self.state.get() if self.state.exists() else (-1, 0)
