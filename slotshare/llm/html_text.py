@@ -182,8 +182,12 @@ def text_regions(sizes: list[int], window: int = WINDOW, surge: int = SURGE) ->
         end = i
         while end < n and sums[end]:
             end += 1
-        regions.append((begin, end))
         i = max(end, i + 1)
+        while begin < end and not sizes[begin]:  # links alone do not open or close an article
+            begin += 1
+        while end > begin and not sizes[end - 1]:
+            end -= 1
+        regions.append((begin, end))
     return regions
 
 
