@@ -6,8 +6,9 @@ Two texts link when the Jaccard similarity of their sets of word shingles is at
 1. One pass gives per row the set size and a 128-bit fingerprint of the set; rows with equal sets
    share a representative from then on.  The same pass sums shingle frequencies over a fixed
    number of hash buckets, which define one order for all shingles: by bucket frequency, then hash.
-2. A second pass emits the prefix of each representative's ordered set.  Sets that link share a
-   prefix shingle whatever the order; rare first keeps the shared prefix shingles few.
+2. A second pass emits the prefix of each representative's ordered set.  Sets that link share
+   prefix shingles whatever the order; rare first keeps the shared prefix shingles few.  Prefixes
+   are a little longer than needed for one shared shingle, so that several must be shared.
 3. Prefix shingles that only one set has go.  For the others, pairs are checked between different
    components only: first each shingle's pivot with every other set (linear in the group, rounds
    with other pivots while the remaining pairs are many), then all remaining pairs.  A pair passes
@@ -31,10 +32,15 @@ from .components import connected
 from .wordblocks import SHINGLE, mix, shingles_of, text_slices, words_of
 from .workspace import removed, written
 
-BUCKETS = 1 << 16
+BUCKETS = 1 << 22
+PAGE = 4096
+#: Prefixes are longer by one in EXTRA shingles, so that linked sets share that many and one.
+EXTRA = 20
 FILTER_BITS = 1 << 24
 HOT_RUN = 200_000
 PIVOT_ROUNDS = 6
+#: Pairs per index row that are few enough to be tried at once.
+FEW_PAIRS = 200
 
 
 def distinct_sets(column: pa.Array, size: int):
@@ -56,58 +62,72 @@ def _list(parts: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))
 
 
-def _bucket_counts(parts: list[np.ndarray]) -> np.ndarray:
-    found = np.concatenate([np.zeros(0, np.uint64), *parts])
-    return np.bincount((found & np.uint64(BUCKETS - 1)).astype(np.int64), minlength=BUCKETS)
+def _bucket_of(found: np.ndarray) -> np.ndarray:
+    return (found & np.uint64(BUCKETS - 1)).astype(np.int64)
 
 
 def _survey(size: int):
-    def run(batches):
-        counts = np.zeros(BUCKETS, dtype=np.int64)
-
-        def table(ids, n, k1, k2, bucket, freq):
-            return pa.RecordBatch.from_arrays([ids, n, k1, k2, bucket, freq], names=["node", "n", "k1", "k2", "bucket", "freq"])
+    """Per row: set size and fingerprint of the set.  At the end of a task: its bucket counts, in
+    pages of single bytes that saturate."""
+    names = ["node", "n", "k1", "k2", "page", "counts"]
 
+    def run(batches):
+        counts = np.zeros(BUCKETS, dtype=np.uint8)
         for batch in batches:
             rows = batch.num_rows
             n, k1, k2 = np.zeros(rows, np.int64), np.zeros(rows, np.uint64), np.zeros(rows, np.uint64)
-            held: list[np.ndarray] = []
-            waiting = 0
             for row, found in distinct_sets(batch.column(1), size):
                 n[row] = len(found)
                 k1[row] = found.sum(dtype=np.uint64)
                 k2[row] = mix(found + np.uint64(1)).sum(dtype=np.uint64)
-                held.append(found)
-                waiting += len(found)
-                if waiting > BUCKETS:
-                    counts += _bucket_counts(held)
-                    held, waiting = [], 0
-            counts += _bucket_counts(held)
-            nothing = pa.nulls(rows, pa.int64())
-            yield table(batch.column(0), _int64(n), _int64(k1), _int64(k2), nothing, nothing)
-        used = np.flatnonzero(counts)
-        for at in range(0, len(used), 8192):
-            part = used[at : at + 8192]
+                spot = _bucket_of(found)
+                now = counts[spot]
+                counts[spot] = now + (now < 255)
+            yield pa.RecordBatch.from_arrays([batch.column(0), _int64(n), _int64(k1), _int64(k2), pa.nulls(rows, pa.int64()), pa.nulls(rows, pa.binary())], names=names)
+        pages = counts.reshape(-1, PAGE)
+        used = np.flatnonzero(pages.any(axis=1))
+        for at in range(0, len(used), 256):
+            part = used[at : at + 256]
             nothing = pa.nulls(len(part), pa.int64())
-            yield table(nothing, nothing, nothing, nothing, _int64(part), _int64(counts[part]))
+            yield pa.RecordBatch.from_arrays([nothing, nothing, nothing, nothing, pa.array(part), pa.array([pages[i].tobytes() for i in part], pa.binary())], names=names)
+
+    return run
+
+
+def _added(kind: str):
+    def run(key, frame):
+        total = np.zeros(PAGE, dtype=np.int64)
+        for blob in frame["counts"]:
+            total += np.frombuffer(blob, dtype=kind)
+        frame = frame.head(1).copy()
+        frame["counts"] = [np.minimum(total, (1 << 31) - 1).astype(np.int32).tobytes()]
+        return frame
 
     return run
 
 
 def _ordered(found: np.ndarray, frequency: np.ndarray) -> np.ndarray:
-    return found[np.lexsort((found, frequency[(found & np.uint64(BUCKETS - 1)).astype(np.int64)]))]
+    return found[np.lexsort((found, frequency[_bucket_of(found)]))]
+
+
+def _marked(bits: np.ndarray, spots: np.ndarray) -> np.ndarray:
+    return ((bits[spots >> 3] >> (spots & 7).astype(np.uint8)) & 1).astype(bool)
 
 
-def _prefixes(size: int, percent: int, frequency):
+def _prefixes(size: int, percent: int, frequency, bits, wanted: bool):
+    """Prefixes of the texts whose filter bit is as wanted."""
+
     def run(batches):
-        freq = frequency.value
+        freq, table = frequency.value, bits.value
         for batch in batches:
-            parts = []
+            batch = batch.take(pa.array(np.flatnonzero(_marked(table, batch.column(2).to_numpy()) == wanted)))
+            parts, sizes = [], []
             for _, found in distinct_sets(batch.column(1), size):
                 n = len(found)
-                keep = n - -(-percent * n // 100) + 1 if n else 0
+                keep = n - -(-percent * n // 100) + n // EXTRA + 1 if n else 0
                 parts.append(_ordered(found, freq)[:keep])
-            yield pa.RecordBatch.from_arrays([batch.column(0), _list(parts)], names=["node", "prefix"])
+                sizes.append(n)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), _list(parts)], names=["node", "n", "prefix"])
 
     return run
 
@@ -116,8 +136,7 @@ def _sets(size: int, bits):
     def run(batches):
         table = bits.value
         for batch in batches:
-            at = batch.column(2).to_numpy()
-            held = np.flatnonzero((table[at >> 3] >> (at & 7).astype(np.uint8)) & 1)
+            held = np.flatnonzero(_marked(table, batch.column(2).to_numpy()))
             if len(held):
                 batch = batch.take(pa.array(held))
                 parts = [found for _, found in distinct_sets(batch.column(1), size)]
@@ -162,11 +181,15 @@ def _verify(percent: int):
 
 
 def _candidates(percent: int):
-    """Length filter, then positional filter: 0-based positions p of n and p2 of n2 leave at most
-    min(p, p2) + 1 + min(n - p - 1, n2 - p2 - 1) shared shingles."""
+    """Length filter, then positional filter.
+
+    A pair of sizes n and n2 must share a = percent (n + n2) / (100 + percent) shingles.  Its first k
+    shared ones, in the common order, stand before place n - a + k in the one and n2 - a + k in the
+    other, as a - k more follow; so only such places count, and k of them are needed
+    (k = smaller size / EXTRA + 1)."""
     need = F.ceil(F.lit(percent) * (F.col("n") + F.col("n2")) / (100 + percent))
-    most = F.least("p", "p2") + 1 + F.least(F.col("n") - F.col("p") - 1, F.col("n2") - F.col("p2") - 1)
-    return (100 * F.least("n", "n2") >= percent * F.greatest("n", "n2")) & (most >= need)
+    several = F.expr(f"least(n, n2) div {EXTRA}") + 1
+    return (100 * F.least("n", "n2") >= percent * F.greatest("n", "n2")) & (F.col("p") < F.col("n") - need + several) & (F.col("p2") < F.col("n2") - need + several)
 
 
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75, size: int = SHINGLE) -> DataFrame:
@@ -181,50 +204,64 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     spark = docs.sparkSession
     texts = docs.select(F.col(id_col).cast("long").alias("node"), F.col(text_col).alias("text"))
 
-    survey, survey_at = written(texts.mapInArrow(_survey(size), "node long, n long, k1 long, k2 long, bucket long, freq long"), "survey")
-    keys = survey.where(F.col("bucket").isNull()).select("node", "n", "k1", "k2")
+    survey, _ = written(texts.mapInArrow(_survey(size), "node long, n long, k1 long, k2 long, page long, counts binary"), "survey")
+    keys = survey.where(F.col("page").isNull()).select("node", "n", "k1", "k2")
     shared = keys.where(F.col("node").isNotNull() & (F.col("n") > 0))
-    classes, classes_at = written(shared.groupBy("k1", "k2", "n").agg(F.min("node").alias("rep")), "classes")
-
-    frequency = np.zeros(BUCKETS, dtype=np.int64)
-    for bucket, total in survey.where(F.col("bucket").isNotNull()).groupBy("bucket").agg(F.sum("freq")).toLocalIterator():
-        frequency[bucket] = total
-    frequency_sent = spark.sparkContext.broadcast(frequency)
-
-    reps = classes.select(F.col("rep").alias("node"), "n")
-    prefixes = texts.where(F.col("node").isNotNull()).mapInArrow(_prefixes(size, percent, frequency_sent), "node long, prefix array<long>")
-    rows = prefixes.join(reps, "node").select("node", "n", F.posexplode("prefix").alias("p", "s"))
+    classes, _ = written(shared.groupBy("k1", "k2", "n").agg(F.min("node").alias("rep"), F.count("*").alias("members")), "classes")
+
+    pages = survey.where(F.col("page").isNotNull()).select("page", (F.spark_partition_id() % 64).alias("salt"), "counts")
+    for keyed, kind in ((["page", "salt"], "u1"), (["page"], "<i4")):  # two levels: no group holds all tasks' pages
+        pages = pages.groupBy(*keyed).applyInPandas(_added(kind), "page long, salt int, counts binary")
+    frequency = np.zeros(BUCKETS, dtype=np.int32)
+    for page, _, counts in pages.toLocalIterator():
+        frequency[page * PAGE : (page + 1) * PAGE] = np.frombuffer(bytes(counts), dtype="<i4")
+    send = spark.sparkContext.broadcast
+    sent = send(frequency)
+
+    # texts of classes with several members go by way of a join, which keeps the representative;
+    # a filter of fixed size sorts out most others, which stand for themselves
+    several = shared.join(classes.where("members > 1").select("k1", "k2", "n", "rep"), ["k1", "k2", "n"])
+    bits = send(_filter_of(several.select("node")))
+    spotted = texts.where(F.col("node").isNotNull()).withColumn("spot", _spot())
+    schema = "node long, n long, prefix array<long>"
+    doubtful = spotted.mapInArrow(_prefixes(size, percent, sent, bits, True), schema)
+    alone = spotted.mapInArrow(_prefixes(size, percent, sent, bits, False), schema)
+    doubtful = doubtful.join(classes.select(F.col("rep").alias("node"), "n"), ["node", "n"], "left_semi")
+    rows = doubtful.unionAll(alone).select("node", "n", F.posexplode("prefix").alias("p", "s"))
+    packed = F.shiftleft("n", 32).bitwiseOR(F.col("p").cast("long")).alias("np")
     # a frequent shingle's run is cut by salt, as no run may grow with the corpus
     heavy = [(int(b), int(-(-frequency[b] // HOT_RUN))) for b in np.flatnonzero(frequency > HOT_RUN)]
-    if heavy and max(c for _, c in heavy) > 1 and frequency.max() > 8 * max(1.0, float(np.median(frequency))):
-        cuts = F.broadcast(spark.createDataFrame(heavy, "bucket long, cuts long"))
+    if heavy:
+        cuts = F.broadcast(spark.createDataFrame(heavy, "bucket long, cuts long"))  # at most one row a bucket
         rows = rows.withColumn("bucket", F.col("s").bitwiseAND(F.lit(BUCKETS - 1))).join(cuts, "bucket", "left")
-        rows = rows.withColumn("cuts", F.coalesce("cuts", F.lit(1))).withColumn("salt", F.pmod(F.xxhash64("node"), F.col("cuts")))
+        rows = rows.select("s", "node", packed, F.pmod(F.xxhash64("node"), F.coalesce("cuts", F.lit(1))).alias("salt"), F.col("cuts").isNotNull().alias("hot"))
+        kept = (F.col("run") > 1) | F.col("hot")
     else:
-        rows = rows.withColumn("cuts", F.lit(1)).withColumn("salt", F.lit(0))
-    packed = F.shiftleft("n", 32).bitwiseOR(F.col("p").cast("long"))
-    rows = rows.select("s", "salt", "cuts", "node", packed.alias("np"))
-    run = Window.partitionBy("s", "salt", "cuts")
+        rows, kept = rows.select("s", "node", packed), F.col("run") > 1
+    run = Window.partitionBy("s", *(["salt"] if heavy else []))
     index, index_at = written(
-        rows.withColumn("run", F.count("*").over(run)).where((F.col("run") > 1) | (F.col("cuts") > 1))
-        .select("s", "node", F.shiftright("np", 32).alias("n"), F.col("np").bitwiseAND(F.lit(0xFFFFFFFF)).alias("p")).distinct(),
+        rows.withColumn("run", F.count("*").over(run)).where(kept).select("s", "node", F.shiftright("np", 32).alias("n"), F.col("np").bitwiseAND(F.lit(0xFFFFFFFF)).alias("p")),
         "index",
     )
+    # a set with too few shingles that any other has in its prefix links with none: its partner has at
+    # least percent of its size, and they share more than a 1 / EXTRA of the smaller one
+    enough = index.groupBy("node", "n").agg(F.count("*").alias("c")).where(F.col("c") > F.expr(f"n * {percent} div {100 * EXTRA}")).select("node")
+    thin, thin_at = index.join(enough, "node", "left_semi"), index_at
+    index, index_at = written(thin.join(thin.groupBy("s").agg(F.count("*").alias("run")).where("run > 1").select("s"), "s", "left_semi"), "index")
+    removed(spark, thin_at)
 
-    items, items_at = _items_of(texts, index, size)
     links: list[DataFrame] = []
     labels = None
-    paths = [index_at, items_at]
     left = None
     for turn in range(PIVOT_ROUNDS + 1):
         live = index.withColumn("comp", F.col("node")) if labels is None else index.join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
         by_comp = live.groupBy("s", "comp").agg(F.count("*").alias("c"), F.min(F.struct(F.xxhash64(F.lit(turn), "node").alias("o"), "node", "n", "p")).alias("pivot"))
         groups = by_comp.groupBy("s").agg(F.sum("c").alias("g"), F.sum(F.col("c") * F.col("c")).alias("same"), F.count("*").alias("comps"), F.max_by("pivot", F.struct("c", "comp")).alias("pivot"), F.max_by("comp", F.struct("c", "comp")).alias("top"))
-        groups = groups.where(F.col("comps") > 1)
+        groups, groups_at = written(groups.where(F.col("comps") > 1), "groups")
         pairs_left, in_groups = groups.agg(F.coalesce(F.sum((F.col("g") * F.col("g") - F.col("same")) / 2), F.lit(0)), F.coalesce(F.sum("g"), F.lit(0))).first()
         if not pairs_left:
             break
-        last = turn == PIVOT_ROUNDS or pairs_left <= 4 * in_groups or (left is not None and pairs_left > 0.9 * left)
+        last = turn == PIVOT_ROUNDS or pairs_left <= FEW_PAIRS * in_groups or (left is not None and pairs_left > 0.9 * left)
         left = pairs_left
         live = live.join(groups.select("s", "pivot", "top"), "s")
         if last:
@@ -232,34 +269,59 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
             pairs = live.join(other, "s").where((F.col("node") < F.col("node2")) & (F.col("comp") != F.col("comp2")))
         else:
             pairs = live.where(F.col("comp") != F.col("top")).withColumn("node2", F.col("pivot.node")).withColumn("n2", F.col("pivot.n")).withColumn("p2", F.col("pivot.p"))
-        pairs = pairs.where(_candidates(percent)).select(F.least("node", "node2").alias("a"), F.greatest("node", "node2").alias("b")).distinct()
+        pairs = pairs.where(_candidates(percent)).groupBy(F.least("node", "node2").alias("a"), F.greatest("node", "node2").alias("b")).agg(F.count("*").alias("common"), F.min(F.least("n", "n2")).alias("n"))
+        # linked sets share more than n / EXTRA shingles of their prefixes; a pivot that stands for only
+        # some of them is left to the last turn
+        pairs = pairs.where(F.col("common") > F.expr(f"n div {EXTRA}"))
+        pairs, pairs_at = written(pairs.select("a", "b"), "pairs")
+        items, items_at = _items_of(texts, pairs, size)
         sides = pairs.join(items.select(F.col("node").alias("a"), F.col("items").alias("left")), "a").join(items.select(F.col("node").alias("b"), F.col("items").alias("right")), "b")
-        found, found_at = written(sides.select("a", "b", "left", "right").mapInArrow(_verify(percent), "a long, b long"), "links")
+        found, _ = written(sides.select("a", "b", "left", "right").mapInArrow(_verify(percent), "a long, b long"), "links")
+        removed(spark, pairs_at, items_at, groups_at)
         links.append(found)
-        paths.append(found_at)
         labels = connected(reduce(DataFrame.unionAll, links))
         if last:
             break
-    removed(spark, *paths[:2])
+    removed(spark, index_at)
 
     members = shared.join(classes, ["k1", "k2", "n"]).select("node", "rep")
     if labels is not None:
         members = members.join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("node", F.coalesce("comp", "rep").alias("rep"))
     members = members.groupBy("node").agg(F.min("rep").alias("rep"))
-    out = keys.join(members, "node", "left").select(F.col("node").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("rep", "node").alias("component_id"))
-    return out
+    return keys.join(members, "node", "left").select(F.col("node").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("rep", "node").alias("component_id"))
 
 
-def _items_of(texts: DataFrame, index: DataFrame, size: int) -> tuple[DataFrame, str]:
-    """Shingle sets of the nodes in the index.  A filter of fixed size skips most other texts
-    before anything is shuffled; the join then decides."""
-    spark = texts.sparkSession
-    spot = F.pmod(F.xxhash64("node"), F.lit(FILTER_BITS))
-    nodes = index.select("node").distinct()
-    spots = nodes.select(spot.alias("spot")).groupBy(F.expr("spot div 32768").alias("page")).agg(F.bitmap_construct_agg(F.col("spot") % 32768).alias("bits"))
+def _spot():
+    return F.pmod(F.xxhash64("node"), F.lit(FILTER_BITS))
+
+
+def _filter_of(nodes: DataFrame) -> np.ndarray:
+    """A filter of fixed size with a bit set for each node; others may share a bit."""
+    spots = nodes.select(_spot().alias("spot")).groupBy(F.expr("spot div 32768").alias("page")).agg(F.bitmap_construct_agg(F.col("spot") % 32768).alias("bits"))
     table = np.zeros(FILTER_BITS // 8, dtype=np.uint8)
     for page, bits in spots.toLocalIterator():
         table[page * 4096 : page * 4096 + len(bits)] = np.frombuffer(bytes(bits), dtype=np.uint8)
-    sent = spark.sparkContext.broadcast(table)
-    sets = texts.where(F.col("node").isNotNull()).withColumn("spot", spot).mapInArrow(_sets(size, sent), "node long, items array<long>")
+    return table
+
+
+def _items_of(texts: DataFrame, pairs: DataFrame, size: int) -> tuple[DataFrame, str]:
+    """Shingle sets of the nodes in the pairs.  The filter skips most other texts before anything is
+    shuffled; the join then decides."""
+    spark = texts.sparkSession
+    nodes = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
+    sent = spark.sparkContext.broadcast(_filter_of(nodes))
+    sets = texts.where(F.col("node").isNotNull()).withColumn("spot", _spot()).mapInArrow(_sets(size, sent), "node long, items array<long>")
     return written(sets.join(nodes, "node", "left_semi").dropDuplicates(["node"]), "items")
+
+
+def oracle(table: str = "documents", percent: int = 75, size: int = SHINGLE) -> str:
+    """The same in DuckDB's SQL: all pairs that share a shingle, and the closure of their links."""
+    lowered = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+    return f"""
+WITH RECURSIVE w AS (SELECT doc_id, list_filter(string_split_regex({lowered}, '[ \\t\\n\\x0B\\f\\r]+'), lambda x: x <> '') AS w FROM {table}),
+s AS (SELECT doc_id, list_distinct(CASE WHEN len(w) >= {size} THEN [array_to_string(w[i:i + {size - 1}], ' ') for i in range(1, len(w) - {size - 2})] WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS s FROM w),
+x AS (SELECT doc_id, len(s) AS n, unnest(s) AS g FROM s),
+p AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c, any_value(a.n) AS na, any_value(b.n) AS nb FROM x a JOIN x b ON a.g = b.g AND a.doc_id <> b.doc_id GROUP BY 1, 2),
+l AS (SELECT a, b FROM p WHERE 100 * c >= {percent} * (na + nb - c)),
+r(a, b) AS (SELECT a, b FROM l UNION SELECT r.a, l.b FROM r JOIN l ON r.b = l.a)
+SELECT doc_id, CAST(len(s) AS BIGINT) AS n_shingles, least(doc_id, coalesce(m, doc_id)) AS component_id FROM s LEFT JOIN (SELECT a, min(b) AS m FROM r GROUP BY 1) ON a = doc_id"""

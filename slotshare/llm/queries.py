@@ -97,6 +97,6 @@ def queries() -> dict:
     }
 
 
-#: Exact search over the same vectors; the operator's result may miss a neighbour, so this is no gate.
 def oracle_sql() -> dict[str, str]:
-    return {"op10_licence_scan": licences.oracle()}
+    """Of the operators that SQL can express; tests compare the others with plain versions."""
+    return {"op5_ngram_jaccard_join": jaccard_join.oracle(), "op10_licence_scan": licences.oracle()}
