@@ -247,7 +247,9 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     # least percent of its size, and they share more than a 1 / EXTRA of the smaller one
     enough = index.groupBy("node", "n").agg(F.count("*").alias("c")).where(F.col("c") > F.expr(f"n * {percent} div {100 * EXTRA}")).select("node")
     thin, thin_at = index.join(enough, "node", "left_semi"), index_at
-    index, index_at = written(thin.join(thin.groupBy("s").agg(F.count("*").alias("run")).where("run > 1").select("s"), "s", "left_semi"), "index")
+    shared_runs = thin.groupBy("s").agg(F.count("*").alias("run")).where("run > 1").select("s")
+    # one row a set: labels are joined to sets and not to their shingles
+    index, index_at = written(thin.join(shared_runs, "s", "left_semi").groupBy("node", "n").agg(F.collect_list(F.struct("s", "p")).alias("entries")), "index")
     removed(spark, thin_at)
 
     links: list[DataFrame] = []
@@ -255,6 +257,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     left = None
     for turn in range(PIVOT_ROUNDS + 1):
         live = index.withColumn("comp", F.col("node")) if labels is None else index.join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+        live = live.select("node", "n", "comp", F.explode("entries").alias("e")).select("node", "n", "comp", "e.s", "e.p")
         by_comp = live.groupBy("s", "comp").agg(F.count("*").alias("c"), F.min(F.struct(F.xxhash64(F.lit(turn), "node").alias("o"), "node", "n", "p")).alias("pivot"))
         groups = by_comp.groupBy("s").agg(F.sum("c").alias("g"), F.sum(F.col("c") * F.col("c")).alias("same"), F.count("*").alias("comps"), F.max_by("pivot", F.struct("c", "comp")).alias("pivot"), F.max_by("comp", F.struct("c", "comp")).alias("top"))
         groups, groups_at = written(groups.where(F.col("comps") > 1), "groups")
