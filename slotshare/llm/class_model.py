@@ -6,8 +6,9 @@ between classes one at a time, each to the class that raises the class-bigram li
 
 * the commonest words (``EXCHANGE_WORDS``) are clustered by exchange, sweep after sweep;
 * further core words (up to ``CORE_WORDS``) make one exchange move against those classes;
-* all other words, known or not, share open classes named by the word's first two bytes, so an
-  unseen word has a class and a probability too.
+* all other words, known or not, share open classes named by the word's first two bytes.  Each known
+  one gives up ``DISCOUNT`` of its count to what is unseen, so an unseen word has a class and a
+  probability too; words seen once are always here, as they tell how common unseen ones are.
 
 Classes and core counts are of bounded size and sent to the tasks; the counts of all other words
 stay in a table that is joined.
@@ -32,6 +33,7 @@ CLASSES = 48
 OPEN_CLASSES = 32
 SWEEPS = 12
 FLOOR = 0.1
+DISCOUNT = 0.5
 TRANSITION_FLOOR = 5.0
 #: Stands for the end of a text; no word hash of the corpora at hand equals it.
 END = np.uint64(0x9D5C_1B2E_7F30_A641)
@@ -227,9 +229,19 @@ class Model:
     open_distinct: np.ndarray
 
 
+def _packed(batches):
+    for batch in batches:
+        columns = [pa.array([batch.column(i).to_numpy().astype(np.int64).tobytes()], pa.binary()) for i in (0, 1)]
+        yield pa.RecordBatch.from_arrays(columns, names=["keys", "counts"])
+
+
 def _gathered(frame: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    found = frame.groupBy("key").agg(F.sum("c").alias("c")).toPandas()
-    return found["key"].to_numpy(np.int64), found["c"].to_numpy(np.int64)
+    """Summed counts of a bounded key space, as bytes and not as row objects."""
+    keys, counts = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    for k, c in frame.groupBy("key").agg(F.sum("c").alias("c")).mapInArrow(_packed, "keys binary, counts binary").toLocalIterator():
+        keys.append(np.frombuffer(bytes(k), np.int64))
+        counts.append(np.frombuffer(bytes(c), np.int64))
+    return np.concatenate(keys), np.concatenate(counts)
 
 
 def learn(texts: DataFrame, text_col: str = "text") -> tuple[Model, DataFrame]:
@@ -239,7 +251,7 @@ def learn(texts: DataFrame, text_col: str = "text") -> tuple[Model, DataFrame]:
     texts = texts.select(F.col(text_col).alias("text"))
     vocabulary, _ = written(texts.mapInArrow(_count_words, "word long, opened long, c long").groupBy("word").agg(F.max("opened").alias("opened"), F.sum("c").alias("c")), "vocabulary")
     total, distinct = vocabulary.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    common = vocabulary.orderBy(F.desc("c"), "word").limit(CORE_WORDS).collect()
+    common = vocabulary.where((F.col("c") > 1) | (F.col("word") == int(END.astype(np.int64)))).orderBy(F.desc("c"), "word").limit(CORE_WORDS).collect()
     words = np.array([r.word for r in common], dtype=np.int64).view(np.uint64)
     counts = np.array([r.c for r in common], dtype=np.int64)
     if len(words) and END not in words:  # more texts than the core can tell; the end belongs to it
@@ -262,12 +274,13 @@ def learn(texts: DataFrame, text_col: str = "text") -> tuple[Model, DataFrame]:
         key, c = _gathered(texts.mapInArrow(_count_sides(send((core, settled))), "key long, c long"))
         sides = np.zeros((len(hashes), 2, CLASSES + 1), dtype=np.float32)
         sides.reshape(-1)[key] = c
+        del key, c
         one = np.eye(CLASSES + 1)[classes]
         table = one.T @ pairs @ one + FLOOR
         forward = np.log(table / table.sum(1, keepdims=True))  # [before, class]
         behind = np.log(table / table.sum(1, keepdims=True)).T  # [after, class]
         # one exchange move each: likelihood of the neighbours' classes, given the class
-        gain = sides[:, 0].astype(np.float64) @ (forward - np.log(table.sum(0) / table.sum())) + sides[:, 1].astype(np.float64) @ behind
+        gain = sides[:, 0] @ (forward - np.log(table.sum(0) / table.sum())).astype(np.float32) + sides[:, 1] @ behind.astype(np.float32)
         gain[:, 0] = -np.inf
         core.classes[~settled] = np.argmax(gain[~settled], axis=1)
     n = CLASSES + 1 + OPEN_CLASSES
@@ -335,12 +348,14 @@ def scored(docs: DataFrame, model: Model, rest: DataFrame, text_col: str = "text
     part, _ = written(rows.mapInArrow(_score(spark.sparkContext.broadcast(model), rows.columns.index(text_col)), schema), "scored")
 
     c = F.coalesce("c", F.lit(0))
-    sizes = F.array(*[F.lit(float(t + FLOOR * (v + 1))) for t, v in zip(model.open_total, model.open_distinct, strict=True)])
+    sizes = F.array(*[F.lit(float(max(1, t))) for t in model.open_total])
+    unseen = F.array(*[F.lit(float(DISCOUNT * v / t if t else 1)) for t, v in zip(model.open_total, model.open_distinct, strict=True)])
+    place = (F.col("_open") + 1).cast("int")
     tail = part.select("_row", F.explode(F.arrays_zip("_words", "_opened")).alias("w")).select("_row", F.col("w._words").alias("word"), F.col("w._opened").alias("_open"))
     tail = tail.join(rest.select("word", "c"), "word", "left").groupBy("_row").agg(
         F.sum((c > 0).cast("long")).alias("_k"),
         F.sum(F.log10((c + FLOOR) / (model.total + FLOOR * (model.distinct + 1)))).alias("_b"),
-        F.sum(F.log10((c + FLOOR) / F.element_at(sizes, (F.col("_open") + 1).cast("int")))).alias("_s"),
+        F.sum(F.log10(F.when(c > 0, (c - DISCOUNT) / F.element_at(sizes, place)).otherwise(F.element_at(unseen, place)))).alias("_s"),
     )
     zero = F.lit(0.0)
     score = F.col("_score") + F.coalesce("_s", zero)
