@@ -2,7 +2,8 @@
 
 The posterior of a language is proportional to P(text | language) * P(declared | language) *
 P(language | host).  Text likelihoods are hashed byte-trigram frequencies, learnt from the declared
-languages of all rows and tempered so that evidence saturates.  P(declared | language) counts how
+languages of all rows, interpolated with what the languages have in common so that no single trigram
+outweighs many others, and tempered so that evidence saturates.  P(declared | language) counts how
 often a declaration agrees with the text.  Host priors are smoothed along a hierarchy: the counts of
 a host lean on those of its address suffix, and these on all rows.
 """
@@ -21,6 +22,9 @@ BUCKETS = 1 << 15
 MOST_LANGUAGES = 256
 #: Trigrams after which more text adds no evidence.
 SATURATION = 60.0
+#: Weight of the mean of all languages in each trigram's probability: a text of two languages goes to
+#: the one with more of it, not to the one whose letters are rarer elsewhere.
+COMMON = 0.3
 PRIOR_WEIGHT = 8.0
 DECLARED_WEIGHT = 5.0
 EVIDENCE = "_language_evidence"
@@ -116,7 +120,8 @@ def identify(rows: DataFrame, text_col: str = "text", declared: Column | None =
     for cell, n in cells.toLocalIterator():  # at most languages x buckets rows
         counts[cell] = n
     counts = counts.reshape(k, BUCKETS) + 0.5
-    table = np.ascontiguousarray(np.log(counts / counts.sum(axis=1, keepdims=True)).T)
+    shares = counts / counts.sum(axis=1, keepdims=True)
+    table = np.ascontiguousarray(np.log((1 - COMMON) * shares + COMMON * shares.mean(axis=0)).T)
     schema = T.StructType([*base.schema.fields, T.StructField(EVIDENCE, T.ArrayType(T.DoubleType()))])
     judged = base.mapInArrow(_evidence(spark.sparkContext.broadcast(table), base.columns.index(text_col)), schema)
 
