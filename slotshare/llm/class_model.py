@@ -2,16 +2,17 @@
 
 P(word | previous word) = P(class | class of the previous word) * P(word | class).  Words move
 between classes one at a time, each to the class that raises the class-bigram likelihood most
-(exchange).  Counts cover all training tokens; only the search for classes is bounded:
+(exchange).  Counts cover all training tokens:
 
 * the commonest words (``EXCHANGE_WORDS``) are clustered by exchange, sweep after sweep;
-* further core words (up to ``CORE_WORDS``) make one exchange move against those classes;
-* all other words, known or not, share open classes named by the word's first two bytes.  Each known
-  one gives up ``DISCOUNT`` of its count to what is unseen, so an unseen word has a class and a
-  probability too; words seen once are always here, as they tell how common unseen ones are.
-
-Classes and core counts are of bounded size and sent to the tasks; the counts of all other words
-stay in a table that is joined.
+* every other word seen twice or more makes one exchange move against those classes, by the counts of
+  its neighbours' classes;
+* words seen once or never share open classes named by the word's first two bytes.  Each word seen
+  once gives up ``DISCOUNT`` of its count to what is unseen, so an unseen word has a class and a
+  probability too.
+
+The ``CORE_WORDS`` commonest words are sent to the tasks with their classes and counts; all others stay
+in a table that is joined.  Where that line is drawn decides how a word is looked up and nothing else.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .wordblocks import text_slices, words_of
-from .workspace import written
+from .workspace import removed, written
 
 EXCHANGE_WORDS = 1024
 CORE_WORDS = 32_768
@@ -35,6 +36,8 @@ SWEEPS = 12
 FLOOR = 0.1
 DISCOUNT = 0.5
 TRANSITION_FLOOR = 5.0
+#: More than there are classes, or classes on either side of a word.
+KEYS = 128
 #: Stands for the end of a text; no word hash of the corpora at hand equals it.
 END = np.uint64(0x9D5C_1B2E_7F30_A641)
 
@@ -64,6 +67,13 @@ def _pairs(keys: np.ndarray, *names: str) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(values.astype(np.int64)), pa.array(counts)], names=list(names))
 
 
+def _held_pairs(words: list[np.ndarray], keys: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct (word, small key) and how often each occurs."""
+    values, at = np.unique(np.concatenate([np.zeros(0, np.int64), *words]), return_inverse=True)
+    found, counts = np.unique(at * KEYS + np.concatenate([np.zeros(0, np.int64), *keys]), return_counts=True)
+    return values[found // KEYS], found % KEYS, counts
+
+
 def _count_words(batches):
     for batch in batches:
         parts, opened = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
@@ -122,42 +132,89 @@ def _count_pairs(sent):
 
 
 def _count_sides(sent):
-    """For core words outside the exchange: (place, side, class of the neighbour)."""
+    """For words outside the exchange: (word, side and class of the neighbour)."""
 
     def run(batches):
         core, settled = sent.value
         for batch in batches:
-            keys = [np.zeros(0, np.int64)]
+            words, keys = [], []
             for t in tokens_of(batch.column(0)):
                 at = core.places(t.hashes)
                 known = (at >= 0) & settled[at]
                 cls = np.where(known, core.classes[at], -1)
-                left = _before(cls, t.bounds, 0)
-                right = np.concatenate([cls[1:], [-1]])
-                open_ = (at >= 0) & ~known
-                for side, other in ((0, left), (1, right)):
-                    held = open_ & (other >= 0)
-                    keys.append((at[held] * 2 + side) * (CLASSES + 1) + other[held])
-            yield _pairs(np.concatenate(keys), "key", "c")
+                for side, other in ((0, _before(cls, t.bounds, 0)), (1, np.append(cls[1:], -1))):
+                    held = ~known & (other >= 0)
+                    words.append(t.hashes[held].view(np.int64))
+                    keys.append(side * (CLASSES + 1) + other[held])
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in _held_pairs(words, keys)], names=["word", "key", "c"])
+
+    return run
+
+
+def _best_class(sent):
+    """(word, class) of largest gain, the first of equals, from lists of keys and their counts."""
+
+    def run(batches):
+        gains = sent.value
+        for batch in batches:
+            keys, counts = batch.column(1), batch.column(2)
+            sides = np.zeros((batch.num_rows, len(gains)))
+            sides[np.repeat(np.arange(batch.num_rows), np.diff(keys.offsets.to_numpy())), keys.flatten().to_numpy()] = counts.flatten().to_numpy()
+            best = np.argmax(np.round(sides @ gains, 6)[:, 1:], axis=1) + 1
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(best)], names=["word", "best"])
 
     return run
 
 
 def _count_moves(sent):
+    """(kind, left, right, c): neighbours, each a class or, by the kind's bits 1 and 2, a word whose
+    class only the table has."""
+
     def run(batches):
         core = sent.value
         n = CLASSES + 1 + OPEN_CLASSES
-        counts = np.zeros(n * n, dtype=np.int64)
         for batch in batches:
+            counts = np.zeros(n * n, dtype=np.int64)
+            words, keys, both = ([], []), ([], []), ([], [])
             for t in tokens_of(batch.column(0)):
-                _, cls = core.classes_of(t)
-                counts += np.bincount(_before(cls, t.bounds, 0) * n + cls, minlength=n * n)
-        used = np.flatnonzero(counts)
-        yield pa.RecordBatch.from_arrays([pa.array(used), pa.array(counts[used])], names=["key", "c"])
+                at, cls = core.classes_of(t)
+                far = at < 0
+                right = np.where(far, t.hashes.view(np.int64), cls)
+                left, left_far = _before(right, t.bounds, 0), _before(far, t.bounds, False)
+                near = ~far & ~left_far
+                counts += np.bincount(left[near] * n + right[near], minlength=n * n)
+                for i, held, word, key in ((0, left_far & ~far, left, right), (1, far & ~left_far, right, left)):
+                    words[i].append(word[held])
+                    keys[i].append(key[held])
+                both[0].append(left[far & left_far])
+                both[1].append(right[far & left_far])
+            used = np.flatnonzero(counts)
+            (lw, rk, lc), (rw, lk, rc) = (_held_pairs(words[i], keys[i]) for i in (0, 1))
+            ends = [np.concatenate([np.zeros(0, np.int64), *x]) for x in both]
+            kinds = np.repeat(np.arange(4), [len(used), len(lw), len(rw), len(ends[0])])
+            columns = kinds, np.concatenate([used // n, lw, lk, ends[0]]), np.concatenate([used % n, rk, rw, ends[1]]), np.concatenate([counts[used], lc, rc, np.ones(len(ends[0]), np.int64)])
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in columns], names=["kind", "left", "right", "c"])
 
     return run
 
 
+def _moves(texts: DataFrame, core: Core, rest: DataFrame) -> np.ndarray:
+    """Counts of (class, next class) over all tokens."""
+    n = CLASSES + 1 + OPEN_CLASSES
+    found, path = written(texts.mapInArrow(_count_moves(texts.sparkSession.sparkContext.broadcast(core)), "kind long, left long, right long, c long"), "moves")
+    classes = rest.select("word", "cls")
+    left, right = F.col("kind").isin(1, 3), F.col("kind").isin(2, 3)
+    named = found.where(left).join(classes, F.col("left") == F.col("word")).select("kind", F.col("cls").alias("left"), "right", "c")
+    found = found.where(~left).unionByName(named).groupBy("kind", "left", "right").agg(F.sum("c").alias("c"))
+    named = found.where(right).join(classes, F.col("right") == F.col("word")).select("kind", "left", F.col("cls").alias("right"), "c")
+    found = found.where(~right).unionByName(named)
+    key, c = _gathered(found.select((F.col("left") * n + F.col("right")).alias("key"), "c"))
+    removed(texts.sparkSession, path)
+    moves = np.zeros(n * n)
+    moves[key] = c
+    return moves.reshape(n, n)
+
+
 def _xlogx(x: np.ndarray) -> np.ndarray:
     return np.where(x > 0, x * np.log(np.maximum(x, 1e-300)), 0.0)
 
@@ -225,8 +282,8 @@ class Model:
     emit: np.ndarray
     total: int
     distinct: int
-    open_total: np.ndarray
-    open_distinct: np.ndarray
+    class_total: np.ndarray
+    class_distinct: np.ndarray
 
 
 def _packed(batches):
@@ -245,7 +302,7 @@ def _gathered(frame: DataFrame) -> tuple[np.ndarray, np.ndarray]:
 
 
 def learn(texts: DataFrame, text_col: str = "text") -> tuple[Model, DataFrame]:
-    """The model, and the table (word, opened, c) of all training words outside the core."""
+    """The model, and the table (word, c, cls) of all training words outside the core."""
     spark = texts.sparkSession
     send = spark.sparkContext.broadcast
     texts = texts.select(F.col(text_col).alias("text"))
@@ -271,32 +328,34 @@ def learn(texts: DataFrame, text_col: str = "text") -> tuple[Model, DataFrame]:
         classes = exchange(pairs)
         settled = rank >= 0
         core.classes[settled] = classes[rank[settled]]
-        key, c = _gathered(texts.mapInArrow(_count_sides(send((core, settled))), "key long, c long"))
-        sides = np.zeros((len(hashes), 2, CLASSES + 1), dtype=np.float32)
-        sides.reshape(-1)[key] = c
-        del key, c
         one = np.eye(CLASSES + 1)[classes]
         table = one.T @ pairs @ one + FLOOR
         forward = np.log(table / table.sum(1, keepdims=True))  # [before, class]
         behind = np.log(table / table.sum(1, keepdims=True)).T  # [after, class]
         # one exchange move each: likelihood of the neighbours' classes, given the class
-        gain = sides[:, 0] @ (forward - np.log(table.sum(0) / table.sum())).astype(np.float32) + sides[:, 1] @ behind.astype(np.float32)
-        gain[:, 0] = -np.inf
-        core.classes[~settled] = np.argmax(gain[~settled], axis=1)
+        gains = np.concatenate([forward - np.log(table.sum(0) / table.sum()), behind])
+        sides = texts.mapInArrow(_count_sides(send((core, settled))), "word long, key long, c long").repartition("word").groupBy("word", "key").agg(F.sum("c").alias("c"))
+        lists = sides.join(vocabulary.where("c > 1").select("word"), "word", "left_semi").groupBy("word").agg(F.collect_list(F.struct("key", "c")).alias("s"))
+        best = lists.select("word", "s.key", "s.c").mapInArrow(_best_class(send(gains)), "word long, best long")
+    else:
+        best = spark.createDataFrame([], "word long, best long")
+    learned = F.when(F.col("c") > 1, F.coalesce("best", F.lit(1))).otherwise(F.col("opened") + CLASSES + 1)
+    classed, _ = written(vocabulary.join(best, "word", "left").select("word", "c", learned.cast("long").alias("cls")), "classes")
+    own = F.broadcast(spark.createDataFrame([(int(w),) for w in hashes.view(np.int64)], "word long"))
+    if len(hashes):
+        of = {r.word: r.cls for r in classed.join(own, "word", "left_semi").select("word", "cls").collect()}
+        core.classes[~settled] = [of[w] for w in hashes[~settled].view(np.int64).tolist()]
+    rest = classed.join(own, "word", "left_anti")
     n = CLASSES + 1 + OPEN_CLASSES
-    moves = np.zeros(n * n)
-    key, c = _gathered(texts.mapInArrow(_count_moves(send(core)), "key long, c long"))
-    moves[key] = c
-    moves = moves.reshape(n, n)
+    moves = _moves(texts, core, rest)
     share = (moves.sum(0) + 1) / (moves.sum() + n)
     moves = np.log10((moves + TRANSITION_FLOOR * share) / (moves.sum(1, keepdims=True) + TRANSITION_FLOOR))
-    in_class = np.bincount(core.classes, weights=counts, minlength=n) if len(hashes) else np.zeros(n)
-    emit = np.log10(np.maximum(counts, 1) / np.maximum(in_class[core.classes], 1)) if len(hashes) else np.zeros(0)
-    rest = vocabulary.join(F.broadcast(spark.createDataFrame([(int(w),) for w in hashes.view(np.int64)], "word long")), "word", "left_anti")
-    open_total, open_distinct = np.zeros(OPEN_CLASSES), np.zeros(OPEN_CLASSES)
-    for opened, c, v in rest.groupBy("opened").agg(F.sum("c"), F.count("*")).collect():
-        open_total[opened], open_distinct[opened] = c, v
-    return Model(core, moves, emit, int(total), int(distinct), open_total, open_distinct), rest
+    class_total, class_distinct = np.bincount(core.classes, weights=counts, minlength=n).astype(float), np.bincount(core.classes, minlength=n)
+    for cls, c, v in rest.groupBy("cls").agg(F.sum("c"), F.count("*")).collect():
+        class_total[cls] += c
+        class_distinct[cls] += v
+    emit = np.log10(np.maximum(counts, 1) / np.maximum(class_total[core.classes], 1)) if len(hashes) else np.zeros(0)
+    return Model(core, moves, emit, int(total), int(distinct), class_total, class_distinct), rest
 
 
 def _score(sent, text_at: int):
@@ -307,30 +366,55 @@ def _score(sent, text_at: int):
             rows = batch.num_rows
             n, known = np.zeros(rows, np.int64), np.zeros(rows, np.int64)
             base, score = np.zeros(rows), np.zeros(rows)
-            words, opened, sizes = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], np.zeros(rows, np.int64)
+            tails, sizes = [[np.zeros(0, np.int64)] for _ in TAIL], np.zeros(rows, np.int64)
             for t in tokens_of(batch.column(text_at)):
                 to = slice(t.first_row, t.first_row + len(t.bounds) - 1)
                 at, cls = m.core.classes_of(t)
                 held = at >= 0
                 own = np.where(held, at, 0)
-                per_word = m.moves[_before(cls, t.bounds, 0), cls] + (np.where(held, m.emit[own], 0) if len(m.emit) else 0)
+                near = np.where(held, cls, -1)
+                left, right = _before(near, t.bounds, 0), np.append(near[1:], -1)
+                both = held & (left >= 0)
+                per_word = np.where(both, m.moves[left, cls], 0) + (np.where(held, m.emit[own], 0) if len(m.emit) else 0)
                 begin = t.bounds[:-1]
                 n[to] = np.diff(t.bounds)
                 known[to] = np.add.reduceat(held.astype(np.int64), begin)
                 base[to] = np.add.reduceat(np.where(held, unit[own], 0) if len(unit) else np.zeros(len(at)), begin)
                 score[to] = np.add.reduceat(per_word, begin)
                 sizes[to] = n[to] - known[to]
-                words.append(t.hashes[~held].view(np.int64))
-                opened.append(t.open_class[~held])
+                right[t.bounds[1:] - 1] = -1
+                for into, values in zip(tails, (t.hashes.view(np.int64), t.open_class, left, right), strict=True):
+                    into.append(values[~held])
             bounds = pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32))
-            lists = [pa.ListArray.from_arrays(bounds, pa.array(np.concatenate(x))) for x in (words, opened)]
+            lists = [pa.ListArray.from_arrays(bounds, pa.array(np.concatenate(x))) for x in tails]
             kept = [(batch.column(i), name) for i, name in enumerate(batch.schema.names) if i != text_at]
             yield pa.RecordBatch.from_arrays([*(c for c, _ in kept), *map(pa.array, (n, known, base, score)), *lists], names=[*(name for _, name in kept), *SCORED])
 
     return run
 
 
-SCORED = ("_n", "_known", "_base", "_score", "_words", "_opened")
+def _score_turns(sent):
+    """(_row, _t): log10 probability of the moves from and to words outside the core, which come as
+    lists of place, class and the classes of core words before and after (less 1), in one number."""
+
+    def run(batches):
+        moves = sent.value
+        for batch in batches:
+            lists = batch.column(1)
+            row = np.repeat(np.arange(batch.num_rows), np.diff(lists.offsets.to_numpy()))
+            packed = lists.flatten().to_numpy()
+            order = np.lexsort((packed, row))
+            row, packed = row[order], packed[order]
+            cls, left, right = packed // KEYS**2 % KEYS, packed // KEYS % KEYS - 1, packed % KEYS - 1
+            before = np.where(left >= 0, left, np.concatenate([[0], cls[:-1]]))
+            turn = moves[before, cls] + np.where(right >= 0, moves[cls, right], 0)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.bincount(row, turn, batch.num_rows))], names=["_row", "_t"])
+
+    return run
+
+
+TAIL = ("_words", "_opened", "_left", "_right")
+SCORED = ("_n", "_known", "_base", "_score", *TAIL)
 
 
 def scored(docs: DataFrame, model: Model, rest: DataFrame, text_col: str = "text") -> DataFrame:
@@ -343,24 +427,29 @@ def scored(docs: DataFrame, model: Model, rest: DataFrame, text_col: str = "text
     spark = docs.sparkSession
     rows = docs.withColumn("_row", F.monotonically_increasing_id())
     long, double, longs = T.LongType(), T.DoubleType(), T.ArrayType(T.LongType())
-    added = [T.StructField(name, kind) for name, kind in zip(SCORED, (long, long, double, double, longs, longs), strict=True)]
+    added = [T.StructField(name, kind) for name, kind in zip(SCORED, (long, long, double, double, *[longs] * len(TAIL)), strict=True)]
     schema = T.StructType([*(f for f in rows.schema.fields if f.name != text_col), *added])
     part, _ = written(rows.mapInArrow(_score(spark.sparkContext.broadcast(model), rows.columns.index(text_col)), schema), "scored")
 
     c = F.coalesce("c", F.lit(0))
-    sizes = F.array(*[F.lit(float(max(1, t))) for t in model.open_total])
-    unseen = F.array(*[F.lit(float(DISCOUNT * v / t if t else 1)) for t, v in zip(model.open_total, model.open_distinct, strict=True)])
-    place = (F.col("_open") + 1).cast("int")
-    tail = part.select("_row", F.explode(F.arrays_zip("_words", "_opened")).alias("w")).select("_row", F.col("w._words").alias("word"), F.col("w._opened").alias("_open"))
-    tail = tail.join(rest.select("word", "c"), "word", "left").groupBy("_row").agg(
+    cls = F.coalesce("cls", F.col("_open") + CLASSES + 1)
+    sizes = F.array(*[F.lit(float(max(1, t))) for t in model.class_total])
+    unseen = F.array(*[F.lit(float(DISCOUNT * v / t if t else 1)) for t, v in zip(model.class_total, model.class_distinct, strict=True)])
+    place = (cls + 1).cast("int")
+    given = c - F.when(cls > CLASSES, DISCOUNT).otherwise(0.0)
+    tail = part.select("_row", F.posexplode(F.arrays_zip(*TAIL)).alias("_at", "w")).select("_row", "_at", F.col("w._words").alias("word"), F.col("w._opened").alias("_open"), F.col("w._left").alias("_l"), F.col("w._right").alias("_r"))
+    tail = tail.join(rest, "word", "left").groupBy("_row").agg(
         F.sum((c > 0).cast("long")).alias("_k"),
         F.sum(F.log10((c + FLOOR) / (model.total + FLOOR * (model.distinct + 1)))).alias("_b"),
-        F.sum(F.log10(F.when(c > 0, (c - DISCOUNT) / F.element_at(sizes, place)).otherwise(F.element_at(unseen, place)))).alias("_s"),
+        F.sum(F.log10(F.when(c > 0, given / F.element_at(sizes, place)).otherwise(F.element_at(unseen, place)))).alias("_s"),
+        F.collect_list(((F.col("_at") * KEYS + cls) * KEYS + F.col("_l") + 1) * KEYS + F.col("_r") + 1).alias("_turns"),
     )
+    tail, _ = written(tail, "tails")
+    turns = tail.select("_row", "_turns").mapInArrow(_score_turns(spark.sparkContext.broadcast(model.moves)), "_row long, _t double")
     zero = F.lit(0.0)
-    score = F.col("_score") + F.coalesce("_s", zero)
+    score = F.col("_score") + F.coalesce("_s", zero) + F.coalesce("_t", zero)
     plain = [x for x in docs.columns if x != text_col]
-    return part.drop("_words", "_opened").join(tail, "_row", "left").select(
+    return part.drop(*TAIL).join(tail.drop("_turns"), "_row", "left").join(turns, "_row", "left").select(
         *plain, F.col("_n").alias("n_tokens"), (F.col("_known") + F.coalesce("_k", F.lit(0))).alias("n_known"), F.lit(model.total).cast("long").alias("train_tokens"),
         (F.col("_base") + F.coalesce("_b", zero)).alias("base_score"), score.alias("score"), F.pow(F.lit(10.0), -score / F.col("_n")).alias("perplexity"),
     )
