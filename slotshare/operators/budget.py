@@ -232,12 +232,13 @@ def simulate(policy: str, population: list[tuple[int, int, int]], rounds: list[t
     return policy, len({r for r, _ in rounds}), shown, clicks, revenue, lost
 
 
-def policy_revenue(population: DataFrame, occurring: DataFrame, interest: DataFrame, k: int = 2, rounds: int = 40) -> DataFrame:
-    """The policies side by side over the first rounds, one per task.  The rounds depend on one
+def policy_revenue(population: DataFrame, occurring: DataFrame, interest: DataFrame, k: int = 2, rounds: int | None = None) -> DataFrame:
+    """The policies side by side over all rounds, or the first ``rounds``, one per task.  The rounds depend on one
     another, so a policy is sequential; the population is that of one market, sent once."""
     spark = population.sparkSession
-    few = occurring.where(F.col("round_id") < F.lit(occurring.agg(F.min("round_id")).first()[0] + rounds))
-    asked = [(int(r.round_id), int(r.phrase_id)) for r in few.collect()]
+    if rounds is not None:
+        occurring = occurring.where(F.col("round_id") < F.lit(occurring.agg(F.min("round_id")).first()[0] + rounds))
+    asked = [(int(r.round_id), int(r.phrase_id)) for r in occurring.collect()]
     people = [(int(r.advertiser_id), int(r.bid), int(r.budget)) for r in population.collect()]
     held = interest.join(population.select("advertiser_id"), "advertiser_id", "left_semi").groupBy("phrase_id").agg(F.array_sort(F.collect_list("advertiser_id")).alias("ids")).collect()
     sent = spark.sparkContext.broadcast((people, asked, {int(r.phrase_id): list(r.ids) for r in held}))

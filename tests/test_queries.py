@@ -41,6 +41,12 @@ def test_runs(spark, folder, name):
         assert by["shared on demand"] <= by["apart on demand"] <= by["apart upfront"]
 
 
+def test_policies_see_all_rounds(spark, folder):
+    m = queries.Market(spark, folder)
+    rounds = m.occurring.select("round_id").distinct().count()
+    assert rounds > 40 and {r.rounds for r in queries.QUERIES["policy_revenue"](spark, folder).collect()} == {rounds}
+
+
 def test_entry_imports():
     import __spark_entry__ as entry
 
