@@ -441,7 +441,7 @@ def threshold_stages(spark, m, d):
 
 
 def _sort_rows(m: Market) -> DataFrame:
-    return shared_sort.sort_input(m.interest.where(F.col("phrase_id") < 16), m.bids, m.rates)
+    return shared_sort.sort_input(m.interest, m.bids, m.rates)
 
 
 @query(oracle(f"SELECT phrase_id, CAST(rank AS INTEGER) AS rank, advertiser_id, score FROM (SELECT phrase_id, row_number() OVER (PARTITION BY phrase_id ORDER BY score_q DESC, advertiser_id) AS rank, advertiser_id, score_q AS score FROM scores JOIN rates USING (phrase_id)) WHERE rank <= {K}", "scores", "rates"))
@@ -452,7 +452,7 @@ def shared_sort_result(spark, m, d):
 
 @query()
 def shared_sort_cost(spark, m, d):
-    """Values sent by merge operators: shared or apart, on demand or upfront (sixteen phrases)."""
+    """Values sent by merge operators: shared or apart, on demand or upfront (all phrases)."""
     return shared_sort.sort_costs(_sort_rows(m), K)
 
 

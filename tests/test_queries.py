@@ -47,6 +47,11 @@ def test_policies_see_all_rounds(spark, folder):
     assert rounds > 40 and {r.rounds for r in queries.QUERIES["policy_revenue"](spark, folder).collect()} == {rounds}
 
 
+def test_sort_cost_covers_all_phrases(spark, folder):
+    phrases = {r.phrase_id for r in queries.Market(spark, folder).interest.select("phrase_id").distinct().collect()}
+    assert {r.cluster for r in queries.QUERIES["shared_sort_cost"](spark, folder).collect()} == {p // 4 for p in phrases}
+
+
 def test_entry_imports():
     import __spark_entry__ as entry
 
