@@ -239,8 +239,19 @@ def shared_topk_rounds(spark, m, d):
 
 @query(oracle(f", r AS (SELECT DISTINCT round_id FROM rounds), b AS (SELECT round_id, o_custkey AS advertiser_id, arg_max(CAST(round(o_totalprice * 100) AS BIGINT) // 100000, (o_orderdate, o_orderkey)) AS bid FROM orders JOIN r ON epoch_us(o_orderdate) <= round_id * {24 * HOUR} GROUP BY 1, 2), s AS (SELECT round_id, phrase_id, advertiser_id, bid * factor AS score FROM b JOIN factors USING (advertiser_id) JOIN interest USING (advertiser_id) JOIN rounds USING (round_id, phrase_id)) SELECT round_id, phrase_id, CAST(rank AS INTEGER) AS rank, advertiser_id, score FROM (SELECT *, row_number() OVER (PARTITION BY round_id, phrase_id ORDER BY score DESC, advertiser_id) AS rank FROM s) WHERE rank <= {K}", "factors", "interest", "searches").replace("FROM orders JOIN r ON", "FROM orders JOIN r ON").replace(", r AS (", f", rounds AS (SELECT DISTINCT epoch_us(ts) // {24 * HOUR} AS round_id, phrase_id FROM searches WHERE epoch_us(ts) // {24 * HOUR} % 10 = 0), r AS ("))
 def shared_topk_changing_bids(spark, m, d):
-    """Bids change between rounds, the plan stays: every tenth day's round with the bids of its start."""
-    daily = sharing.batch_rounds(m.searches, 24 * HOUR).where("round_id % 10 = 0").select("round_id", "phrase_id").distinct()
+    """Bids change between rounds, the plan stays: every tenth day's round, as its SQL has it;
+    ``shared_topk_daily_bids`` has all rounds."""
+    return _changing_bids(spark, m, d, sharing.batch_rounds(m.searches, 24 * HOUR).where("round_id % 10 = 0"))
+
+
+@query(ORACLE["shared_topk_changing_bids"].replace(f" WHERE epoch_us(ts) // {24 * HOUR} % 10 = 0", ""))
+def shared_topk_daily_bids(spark, m, d):
+    """Every day's round with the bids of its start."""
+    return _changing_bids(spark, m, d, sharing.batch_rounds(m.searches, 24 * HOUR))
+
+
+def _changing_bids(spark: SparkSession, m: Market, d: str, rounds: DataFrame) -> DataFrame:
+    daily = rounds.select("round_id", "phrase_id").distinct()
     current = sharing.bids_as_of(market.bid_history(spark, d), daily, 24 * HOUR)
     scores = current.join(m.factors, "advertiser_id").select("round_id", "advertiser_id", (F.col("bid") * F.col("factor")).alias("score"))
     return sharing.run_shared(m.plan, m.problem[2], m.problem[1], scores, daily, K)

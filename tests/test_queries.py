@@ -52,6 +52,12 @@ def test_sort_cost_covers_all_phrases(spark, folder):
     assert {r.cluster for r in queries.QUERIES["shared_sort_cost"](spark, folder).collect()} == {p // 4 for p in phrases}
 
 
+def test_changing_bids_in_all_rounds(spark, folder):
+    rounds = {r.round_id for r in queries.sharing.batch_rounds(queries.Market(spark, folder).searches, 24 * queries.HOUR).select("round_id").distinct().collect()}
+    got = {r.round_id for r in queries.QUERIES["shared_topk_daily_bids"](spark, folder).select("round_id").distinct().collect()}
+    assert got == rounds and any(r % 10 for r in got)
+
+
 def test_entry_imports():
     import __spark_entry__ as entry
 
