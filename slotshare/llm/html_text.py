@@ -61,31 +61,34 @@ def _boilerplate(name: str, attributes: str) -> bool:
     return False
 
 
-def lines_of(page: str) -> list[tuple[str, int, bool]]:
-    """(text, length outside links, inside an article or main element) of each block in page order.
+def lines_of(page: str) -> list[tuple[str, int, int]]:
+    """(text, length outside links, number of the innermost article or main element, 0: none) of each
+    block in page order.
     Stretches taken out by their element are ``GAP`` empty lines."""
-    lines: list[tuple[str, int, bool]] = []
+    lines: list[tuple[str, int, int]] = []
     stack: list[tuple[str, bool]] = []  # open elements that matter, and whether each is taken out
     text: list[str] = []
-    out = articles = links = linked = 0
+    articles: list[int] = []  # numbers of the open article and main elements
+    out = seen = links = linked = 0
     at = 0
 
     def flush():
         nonlocal linked
         line = _BLANK.sub(" ", html.unescape("".join(text))).strip()
         if line:
-            lines.append((line, max(0, len(line) - linked), articles > 0))
+            lines.append((line, max(0, len(line) - linked), articles[-1] if articles else 0))
         text.clear()
         linked = 0
 
     def close(k: int):
-        nonlocal out, articles, links
+        nonlocal out, links
         for name, taken in reversed(stack[k:]):
             if taken:
                 out -= 1
                 if not out:
-                    lines.extend([("", 0, False)] * GAP)
-            articles -= name in ("article", "main")
+                    lines.extend([("", 0, 0)] * GAP)
+            if name in ("article", "main"):
+                articles.pop()
             links -= name == "a"
         del stack[k:]
 
@@ -148,9 +151,11 @@ def lines_of(page: str) -> list[tuple[str, int, bool]]:
             if taken:
                 if not out:
                     flush()
-                    lines.extend([("", 0, False)] * GAP)
+                    lines.extend([("", 0, 0)] * GAP)
                 out += 1
-            articles += name in ("article", "main")
+            if name in ("article", "main"):
+                seen += 1
+                articles.append(seen)
             links += name == "a"
             stack.append((name, taken))
     if not out:
@@ -194,18 +199,17 @@ def text_regions(sizes: list[int], window: int = WINDOW, surge: int = SURGE) ->
 def main_text(page: str | None, window: int = WINDOW, surge: int = SURGE) -> str:
     """Article text of a page, its blocks joined by empty lines; empty if there is none.
 
-    When a page has article or main elements with text, they bound the article: only their lines
-    count, and any text in them is enough for a surge."""
+    Windows decide on all pages.  An article or main element is evidence only: where a region has
+    text of one, any further text of that element, links apart, is enough for a surge."""
     if not page:
         return ""
     lines = lines_of(page)
-    if any(text for text, _, inside in lines if inside):
-        lines = [(text, len(text), True) if inside else ("", 0, False) for text, _, inside in lines]
-        surge = 1
-    kept: list[str] = []
-    for begin, end in text_regions([size for _, size, _ in lines], window, surge):
-        kept.extend(line for line, _, _ in lines[begin:end] if line)
-    return "\n\n".join(kept)
+    sizes = [size for _, size, _ in lines]
+    regions = text_regions(sizes, window, surge)
+    found = {lines[i][2] for begin, end in regions for i in range(begin, end) if sizes[i]} - {0}
+    regions += text_regions([size if inside in found else 0 for _, size, inside in lines], window, 1)
+    kept = sorted({i for begin, end in regions for i in range(begin, end)})
+    return "\n\n".join(lines[i][0] for i in kept if lines[i][0])
 
 
 def _extract(at: int):

@@ -273,6 +273,15 @@ def test_html():
         html_text.main_text(broken)
 
 
+def test_html_windows_decide_beside_articles():
+    body = "words of the article go on and on here "
+    gap = "<nav>menu</nav>"
+    teaser = f"<div><p>{body * 4}</p><p>{body}</p></div>{gap}<article><p>More</p></article>"
+    assert html_text.main_text(teaser) == (body * 4).strip() + "\n\n" + body.strip()
+    links = f"<main><ul><li><a href=a>{body * 3}</a></ul>{gap}<article><p>{body * 4}</p>{gap}<p>End.</p></article></main>"
+    assert html_text.main_text(links) == (body * 4).strip() + "\n\nEnd."
+
+
 def test_html_table(spark):
     rows = [(1, "u", PAGE), (1, "u", PAGE), (None, None, None), (2, "v", "")]
     out = html_text.extract(spark.createDataFrame([(*r, "old") for r in rows], "page_id long, url string, html string, main_text string")).collect()
