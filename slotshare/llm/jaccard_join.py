@@ -9,11 +9,14 @@ Two texts link when the Jaccard similarity of their sets of word shingles is at
 2. A second pass emits the prefix of each representative's ordered set.  Sets that link share
    prefix shingles whatever the order; rare first keeps the shared prefix shingles few.  Prefixes
    are a little longer than needed for one shared shingle, so that several must be shared.
-3. Prefix shingles that only one set has go.  For the others, pairs are checked between different
-   components only: first each shingle's pivot with every other set (linear in the group, rounds
-   with other pivots while the remaining pairs are many), then all remaining pairs.  A pair passes
-   the length and the positional filter, is deduplicated, passes the suffix filter and is verified
-   once.  Skipping pairs of one component changes no component, so the result is exact.
+3. The sets with a common prefix shingle are a run, kept apart by length band, as a pair's sizes
+   are at most one band apart.  A short run's pairs are tried.  In a longer run, every set is
+   compared with one of them, the pivot, which tells what each set differs by from the pivot.  As
+   x ^ y = (x ^ pivot) ^ (y ^ pivot), a pair links only if its two differences are nearly equal:
+   so they have a prefix filter of their own, in which what a whole group shares (its common text, a
+   common passage) no longer occurs.  Their prefixes make new runs, and so on level by level.
+4. Pairs of one component are passed over, as they change no component.  Other pairs pass the length
+   and the positional filter, are deduplicated, pass the suffix filter and are verified once.
 
 Nothing grows on the driver: it sees counts, the fixed-size bucket table and one fixed-size filter.
 """
@@ -30,17 +33,22 @@ from pyspark.sql.window import Window
 
 from .components import connected
 from .wordblocks import SHINGLE, mix, shingles_of, text_slices, words_of
-from .workspace import removed, written
+from .workspace import batches_of, removed, written
 
 BUCKETS = 1 << 22
 PAGE = 4096
 #: Prefixes are longer by one in EXTRA shingles, so that linked sets share that many and one.
 EXTRA = 20
 FILTER_BITS = 1 << 24
+#: Rows of a shingle's run that one task counts together; the rest of the run is counted apart.
 HOT_RUN = 200_000
-PIVOT_ROUNDS = 6
-#: Pairs per index row that are few enough to be tried at once.
-FEW_PAIRS = 200
+#: Sets of a run whose pairs are tried without a pivot.  Sets that link share many shingles, and so many
+#: runs; differences share few.
+SHORT_RUN, SHORT_LATER = 16, 256
+#: After so many levels of pivots, the pairs of all runs that are left are tried.
+LEVELS = 3
+#: Sets of pairs that one batch of a task holds.
+PAIRS_AT_ONCE = 256
 
 
 def distinct_sets(column: pa.Array, size: int):
@@ -160,36 +168,74 @@ def suffix_bound(a: np.ndarray, b: np.ndarray, depth: int = 2) -> int:
     return suffix_bound(a[:mid], b[:at], depth - 1) + suffix_bound(a[mid + 1 :], b[at + same :], depth - 1) + (not same)
 
 
-def _verify(percent: int):
+def difference_prefix(of: np.ndarray, pivot: np.ndarray, linked: bool, percent: int, frequency: np.ndarray, size: int, top: int) -> tuple[int, int, np.ndarray]:
+    """Size of the difference of a set and its pivot; the prefix of it that holds the first common
+    shingle with the difference of any other set of the pivot's group that links with this one; and how
+    much of the prefix is enough for differences that are as large or larger.
+
+    With r = (100 - percent) / (100 + percent), sets x and y link if their difference has at most
+    r (|x| + |y|) shingles.  For differences of d and e shingles, that needs
+    (d + e - r (|x| + |y|)) / 2 common ones.  If x links with the pivot, only a y that does not is of
+    interest, as the others are in its component already: e > r (|y| + |pivot|).  If it does not, e is at
+    least the number of common ones, and |y| at most ``top``, the largest set of the group.
+
+    The pivot's own shingles are in the difference of each set that has not got them, so in the order
+    they count as frequent in a group of ``size`` sets; the others by their frequency."""
+    apart = np.setxor1d(of, pivot, assume_unique=True)
+    d = len(apart)
+    wide = (100 - percent) * (len(of) + min(100 * len(of) // percent, top)) // (100 + percent)
+    if linked:
+        need = core = (d * (100 + percent) + (len(pivot) - len(of)) * (100 - percent)) // (2 * (100 + percent)) + 1
+    else:
+        need, core = d - wide, d - wide // 2
+    at = np.searchsorted(pivot, apart)
+    at[at == len(pivot)] = 0
+    often = np.where(pivot[at] == apart, size // 8, frequency[_bucket_of(apart)])
+    return d, max(0, d - max(1, core) + 1), apart[np.lexsort((apart, often))][: max(0, d - max(1, need) + 1)]
+
+
+def _compare(percent: int, frequency):
+    """For pairs of sets: those that link, as (a, b).  For sets and their pivots, also the prefix of the
+    difference."""
+
     def run(batches):
+        freq = frequency.value
         for batch in batches:
-            left, right = batch.column(2), batch.column(3)
+            a, b, band, group, top = (batch.column(i).to_pylist() for i in range(5))
+            left, right = batch.column(5), batch.column(6)
             lo, ro = left.offsets.to_numpy(), right.offsets.to_numpy()
-            lv, rv = left.values.to_numpy(), right.values.to_numpy()
-            held = []
+            lv, rv = left.values.to_numpy().view(np.uint64), right.values.to_numpy().view(np.uint64)
+            links, apart, parts = [], [], []
             for i in range(batch.num_rows):
-                a, b = lv[lo[i] : lo[i + 1]], rv[ro[i] : ro[i + 1]]
-                need = -(-percent * (len(a) + len(b)) // (100 + percent))
-                if suffix_bound(a.view(np.uint64), b.view(np.uint64)) > len(a) + len(b) - 2 * need:
+                x, y = lv[lo[i] : lo[i + 1]], rv[ro[i] : ro[i + 1]]
+                need = -(-percent * (len(x) + len(y)) // (100 + percent))
+                if group[i] is None and suffix_bound(x, y) > len(x) + len(y) - 2 * need:
                     continue
-                both = len(np.intersect1d(a, b, assume_unique=True))
-                if 100 * both >= percent * (len(a) + len(b) - both):
-                    held.append(i)
-            yield batch.select([0, 1]).take(pa.array(held, pa.int64()))
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                linked = 100 * both >= percent * (len(x) + len(y) - both)
+                if linked:
+                    links.append((a[i], b[i]))
+                if group[i] is not None:
+                    d, core, prefix = difference_prefix(x, y, linked, percent, freq, group[i], top[i])
+                    apart.append((a[i], b[i], band[i], len(x), d, core))
+                    parts.append(prefix)
+            n, m = len(links), len(apart)
+            columns = [pa.array([*(x[0] for x in links), *(x[0] for x in apart)], pa.int64()), pa.array([*(x[1] for x in links), *(x[1] for x in apart)], pa.int64())]
+            columns += [pa.array([None] * n + [x[k] for x in apart], pa.int64()) for k in (2, 3, 4, 5)]
+            yield pa.RecordBatch.from_arrays([*columns, _list([np.zeros(0, np.uint64)] * n + parts)], names=["a", "b", "band", "n", "d", "core", "prefix"])
 
     return run
 
 
-def _candidates(percent: int):
-    """Length filter, then positional filter.
+def _could_link(percent: int, x, y, several):
+    """Length filter, then positional filter, for two places of a common shingle.
 
-    A pair of sizes n and n2 must share a = percent (n + n2) / (100 + percent) shingles.  Its first k
-    shared ones, in the common order, stand before place n - a + k in the one and n2 - a + k in the
-    other, as a - k more follow; so only such places count, and k of them are needed
-    (k = smaller size / EXTRA + 1)."""
-    need = F.ceil(F.lit(percent) * (F.col("n") + F.col("n2")) / (100 + percent))
-    several = F.expr(f"least(n, n2) div {EXTRA}") + 1
-    return (100 * F.least("n", "n2") >= percent * F.greatest("n", "n2")) & (F.col("p") < F.col("n") - need + several) & (F.col("p2") < F.col("n2") - need + several)
+    Sets of sizes n and n2 must share a = percent (n + n2) / (100 + percent) shingles, and so their
+    differences from one pivot (or the sets themselves, which are the differences from nothing) of sizes
+    d and d2 must share a - (n + n2 - d - d2) / 2.  The first ``several`` shared ones, in the common order,
+    stand where the rest of both has room for what is missing; only such places count."""
+    need = F.ceil((F.lit(2 * percent) * (x.n + y.n) / (100 + percent) - (x.n + y.n) + x.d + y.d) / 2 - 1e-6)
+    return (100 * F.least(x.n, y.n) >= percent * F.greatest(x.n, y.n)) & (F.least(x.d - x.p, y.d - y.p) + several > need)
 
 
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 75, size: int = SHINGLE) -> DataFrame:
@@ -252,40 +298,72 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     index, index_at = written(thin.join(shared_runs, "s", "left_semi").groupBy("node", "n").agg(F.collect_list(F.struct("s", "p")).alias("entries")), "index")
     removed(spark, thin_at)
 
+    # the rank decides which set of a run is its pivot: the more shingles it shares with others, the
+    # nearer it is to the middle of its family
+    rows = index.select("node", "n", F.col("n").alias("d"), (-F.size("entries")).alias("rank"), F.explode("entries").alias("e"))
+    rows = rows.select("node", "n", "d", "rank", "e.s", "e.p", F.explode(F.array(_band("n", percent), _band("n", percent) + 1)).alias("band"))
+    rows = rows.select(F.xxhash64("s", "band").alias("k"), "band", "node", "n", "d", "p", "rank", F.lit(True).alias("core"))
+    # the sets of all nodes of the index, for all levels
+    items, items_at = _items_of(texts, index.select("node"), size)
+
     links: list[DataFrame] = []
+    done: list[DataFrame] = []
+    spent = [index_at, items_at]
     labels = None
-    left = None
-    for turn in range(PIVOT_ROUNDS + 1):
-        live = index.withColumn("comp", F.col("node")) if labels is None else index.join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-        live = live.select("node", "n", "comp", F.explode("entries").alias("e")).select("node", "n", "comp", "e.s", "e.p")
-        by_comp = live.groupBy("s", "comp").agg(F.count("*").alias("c"), F.min(F.struct(F.xxhash64(F.lit(turn), "node").alias("o"), "node", "n", "p")).alias("pivot"))
-        groups = by_comp.groupBy("s").agg(F.sum("c").alias("g"), F.sum(F.col("c") * F.col("c")).alias("same"), F.count("*").alias("comps"), F.max_by("pivot", F.struct("c", "comp")).alias("pivot"), F.max_by("comp", F.struct("c", "comp")).alias("top"))
-        groups, groups_at = written(groups.where(F.col("comps") > 1), "groups")
-        pairs_left, in_groups = groups.agg(F.coalesce(F.sum((F.col("g") * F.col("g") - F.col("same")) / 2), F.lit(0)), F.coalesce(F.sum("g"), F.lit(0))).first()
-        if not pairs_left:
+    for level in range(LEVELS + 1):
+        brief = SHORT_LATER if level else SHORT_RUN
+        last, several = level == LEVELS, F.expr(f"least(x.n, y.n) div {EXTRA}") + 1 if not level else F.lit(1)
+        guest = _band("n", percent) != F.col("band")
+        live = rows.withColumn("comp", F.col("node")) if labels is None else rows.join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+        live = live.withColumn("guest", guest)
+        runs = live.groupBy("k", "band").agg(F.count("*").alias("g"), F.min("comp").alias("low"), F.max("comp").alias("high"), F.bool_and("guest").alias("guests"), F.bool_or("core").alias("core"), F.max("n").alias("top"), F.min(F.struct("rank", F.xxhash64("node").alias("o"), "node")).alias("pivot"))
+        # two guests of a band meet in their own; runs of one component hold nothing new; of two sets, the
+        # one with the smaller difference has the shared shingle in the core of its prefix
+        runs, runs_at = written(runs.where("low < high and not guests and core").select("k", "band", "g", "top", F.col("pivot.node").alias("pivot")), "runs")
+        spent.append(runs_at)
+        longest = runs.agg(F.max("g")).first()[0]
+        if not longest:
             break
-        last = turn == PIVOT_ROUNDS or pairs_left <= FEW_PAIRS * in_groups or (left is not None and pairs_left > 0.9 * left)
-        left = pairs_left
-        live = live.join(groups.select("s", "pivot", "top"), "s")
-        if last:
-            other = live.select("s", F.col("node").alias("node2"), F.col("n").alias("n2"), F.col("p").alias("p2"), F.col("comp").alias("comp2"))
-            pairs = live.join(other, "s").where((F.col("node") < F.col("node2")) & (F.col("comp") != F.col("comp2")))
+        member = F.struct("node", "n", "d", "p", "comp", "guest", "core")
+        short = live.join(runs.select("k", "g"), "k") if last else live.join(runs.where(F.col("g") <= brief).select("k", "g"), "k")
+        if last and longest > brief:
+            sides = short.select("k", member.alias("x"))
+            pairs = sides.join(sides.withColumnRenamed("x", "y"), "k")
         else:
-            pairs = live.where(F.col("comp") != F.col("top")).withColumn("node2", F.col("pivot.node")).withColumn("n2", F.col("pivot.n")).withColumn("p2", F.col("pivot.p"))
-        pairs = pairs.where(_candidates(percent)).groupBy(F.least("node", "node2").alias("a"), F.greatest("node", "node2").alias("b")).agg(F.count("*").alias("common"), F.min(F.least("n", "n2")).alias("n"))
-        # linked sets share more than n / EXTRA shingles of their prefixes; a pivot that stands for only
-        # some of them is left to the last turn
-        pairs = pairs.where(F.col("common") > F.expr(f"n div {EXTRA}"))
+            lists = short.groupBy("k").agg(F.collect_list(member).alias("m"))
+            pairs = lists.select(F.explode("m").alias("x"), "m").select("x", F.explode(F.filter("m", lambda y: y.node > F.col("x.node"))).alias("y"))
+        x, y = F.col("x"), F.col("y")
+        pairs = pairs.where((x.node < y.node) & (x.comp != y.comp) & ~(x.guest & y.guest) & (x.core | y.core) & _could_link(percent, x, y, several))
+        # linked sets that share no long run's shingle share as many short runs' shingles as they must
+        pairs = pairs.groupBy(x.node.alias("a"), y.node.alias("b")).agg(F.count("*").alias("common"), F.min(F.least(x.n, y.n)).alias("n"))
+        pairs = pairs.where(F.col("common") > F.expr(f"n div {EXTRA}")) if not level else pairs
+        for tested in done:
+            pairs = pairs.join(tested, ["a", "b"], "left_anti")
         pairs, pairs_at = written(pairs.select("a", "b"), "pairs")
-        items, items_at = _items_of(texts, pairs, size)
-        sides = pairs.join(items.select(F.col("node").alias("a"), F.col("items").alias("left")), "a").join(items.select(F.col("node").alias("b"), F.col("items").alias("right")), "b")
-        found, _ = written(sides.select("a", "b", "left", "right").mapInArrow(_verify(percent), "a long, b long"), "links")
-        removed(spark, pairs_at, items_at, groups_at)
-        links.append(found)
+        spent.append(pairs_at)
+        done.append(pairs)
+        none = F.lit(None).cast("long")
+        asked = pairs.select("a", "b", none.alias("band"), none.alias("size"), none.alias("top"))
+        if longest > brief and not last:
+            long = runs.where(F.col("g") > brief)
+            long, long_at = written(long.join(long.groupBy("pivot", "band").agg(F.max("g").alias("size"), F.max("top").alias("most")), ["pivot", "band"]).select("k", "band", "pivot", "size", "most"), "long-runs")
+            spent.append(long_at)
+            stars = live.select("k", "node").join(long, "k").where("node <> pivot").select("node", "pivot", "band", "size", "most").distinct()
+            asked = asked.unionAll(stars.toDF(*asked.columns))
+        sides = asked.join(items.select(F.col("node").alias("a"), F.col("items").alias("left")), "a").join(items.select(F.col("node").alias("b"), F.col("items").alias("right")), "b")
+        with batches_of(spark, PAIRS_AT_ONCE):
+            found, found_at = written(sides.select(*asked.columns, "left", "right").mapInArrow(_compare(percent, sent), "a long, b long, band long, n long, d long, core long, prefix array<long>"), "compared")
+        spent.append(found_at)
+        links.append(found.where("d is null").select("a", "b"))
+        if longest > brief and not last:
+            done.append(found.where("d is not null").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
         labels = connected(reduce(DataFrame.unionAll, links))
-        if last:
+        if last or longest <= brief:
             break
-    removed(spark, index_at)
+        rows = found.where("d is not null").select(F.col("a").alias("node"), "b", "band", "n", "d", "core", F.posexplode("prefix").alias("p", "s"))
+        rows = rows.select(F.xxhash64("b", "band", "s").alias("k"), "band", "node", "n", "d", "p", F.col("d").alias("rank"), (F.col("p") < F.col("core")).alias("core"))
+
+    removed(spark, *spent)
 
     members = shared.join(classes, ["k1", "k2", "n"]).select("node", "rep")
     if labels is not None:
@@ -307,12 +385,15 @@ def _filter_of(nodes: DataFrame) -> np.ndarray:
     return table
 
 
-def _items_of(texts: DataFrame, pairs: DataFrame, size: int) -> tuple[DataFrame, str]:
-    """Shingle sets of the nodes in the pairs.  The filter skips most other texts before anything is
-    shuffled; the join then decides."""
-    spark = texts.sparkSession
-    nodes = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
-    sent = spark.sparkContext.broadcast(_filter_of(nodes))
+def _band(n: str, percent: int):
+    """Length bands a little wider than the ratio of the sizes of sets that link."""
+    return F.floor(F.log(n) / float(np.log(100.0 / percent * 1.001)))
+
+
+def _items_of(texts: DataFrame, nodes: DataFrame, size: int) -> tuple[DataFrame, str]:
+    """Shingle sets of some nodes.  A filter skips most other texts before anything is shuffled; the
+    join then decides."""
+    sent = texts.sparkSession.sparkContext.broadcast(_filter_of(nodes))
     sets = texts.where(F.col("node").isNotNull()).withColumn("spot", _spot()).mapInArrow(_sets(size, sent), "node long, items array<long>")
     return written(sets.join(nodes, "node", "left_semi").dropDuplicates(["node"]), "items")
 

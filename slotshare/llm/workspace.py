@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import shutil
 import tempfile
 import uuid
@@ -47,6 +48,18 @@ def written(frame: DataFrame, name: str) -> tuple[DataFrame, str]:
     return spark.read.schema(frame.schema).parquet(path), path
 
 
+@contextlib.contextmanager
+def batches_of(spark: SparkSession, rows: int):
+    """Arrow batches of at most so many rows for what runs inside, for rows that can be long."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(min(rows, int(before)) if int(before) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def removed(spark: SparkSession, *paths: str) -> None:
     """Deletes work tables that nothing reads any more."""
     jvm = spark.sparkContext._jvm

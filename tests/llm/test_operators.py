@@ -77,9 +77,10 @@ def brute_components(rows):
     return {i: (len(sets[i]), find(i)) for i in ids}
 
 
-@pytest.mark.parametrize("few_pairs", [200, 0])
-def test_jaccard_components(spark, few_pairs, monkeypatch):
-    monkeypatch.setattr(jaccard_join, "FEW_PAIRS", few_pairs)
+@pytest.mark.parametrize("short, levels", [(16, 3), (2, 3), (2, 1), (2, 0)])
+def test_jaccard_components(spark, short, levels, monkeypatch):
+    for name, value in (("SHORT_RUN", short), ("SHORT_LATER", short), ("LEVELS", levels)):
+        monkeypatch.setattr(jaccard_join, name, value)
     rows = near_copies(1)
     got = jaccard_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == brute_components(rows)
@@ -100,6 +101,55 @@ def test_salted_runs(spark, monkeypatch):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == brute_components(rows)
 
 
+def test_difference_prefixes_meet():
+    """Sets that link, of which at most one links with the pivot, share a shingle of their prefixes, and
+    the one of the smaller difference has it in its core."""
+    rng = np.random.default_rng(9)
+    frequency = rng.integers(0, 50, jaccard_join.BUCKETS).astype(np.int32)
+    words, met = rng.integers(0, 1 << 63, 400, dtype=np.uint64), 0
+    linked = lambda a, b: 100 * len(np.intersect1d(a, b)) >= 75 * len(np.union1d(a, b))
+    for _ in range(150):
+        pivot = np.unique(rng.choice(words, rng.integers(20, 60), replace=False))
+        sets = [pivot]
+        for _ in range(12):
+            of = sets[rng.integers(len(sets))]
+            sets.append(np.unique(np.concatenate([rng.permutation(of)[: len(of) - rng.integers(0, len(of) // 5)], rng.choice(words, rng.integers(0, len(of) // 5))])))
+        top = max(map(len, sets))
+        found = [jaccard_join.difference_prefix(x, pivot, linked(x, pivot), 75, frequency, 13, top) for x in sets]
+        for i, x in enumerate(sets):
+            for k, y in enumerate(sets[:i]):
+                if linked(x, y) and not (linked(x, pivot) and linked(y, pivot)):
+                    small, large = sorted((found[i], found[k]), key=lambda f: f[0])
+                    assert len(np.intersect1d(small[2][: small[1]], large[2]))
+                    met += 1
+    assert met > 100
+
+
+def test_jaccard_work_follows_rows(spark, monkeypatch):
+    """One large family of near copies and one passage in many texts: five times the rows make far fewer
+    than the 25 times as many pairs of all sets with a common shingle."""
+    from slotshare.llm import workspace as space
+
+    def compared(n):
+        rng = random.Random(n)
+        base, passage = prose(rng, 150, 5000).split(), prose(rng, 60, 5000)
+        rows = []
+        for i in range(n):
+            w = list(base) if i % 2 else prose(rng, 90, 5000).split()
+            for _ in range(rng.randrange(1, 7)):
+                w[rng.randrange(len(w))] = f"x{rng.randrange(10**6)}"
+            rows.append((i, " ".join(w) + ("" if i % 2 else " " + passage)))
+        seen = []
+        monkeypatch.setattr(jaccard_join, "written", lambda frame, name: (out := space.written(frame, name), seen.append((name, out[0].count())))[0])
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+        if n <= 200:
+            assert got == brute_components(rows)
+        return sum(c for name, c in seen if name in ("pairs", "compared"))
+
+    few, many = compared(200), compared(1000)
+    assert many <= 12 * few
+
+
 def test_suffix_bound_is_lower_bound():
     rng = np.random.default_rng(0)
     for _ in range(300):
