@@ -8,11 +8,15 @@ between classes one at a time, each to the class that raises the class-bigram li
 * every other word seen twice or more makes one exchange move against those classes, by the counts of
   its neighbours' classes;
 * words seen once or never share open classes named by the word's first two bytes.  Each word seen
-  once gives up ``DISCOUNT`` of its count to what is unseen, so an unseen word has a class and a
-  probability too.
+  once gives up ``DISCOUNT`` of its count to the class's one unknown word, for which all words never
+  seen stand.
 
-The ``CORE_WORDS`` commonest words are sent to the tasks with their classes and counts; all others stay
-in a table that is joined.  Where that line is drawn decides how a word is looked up and nothing else.
+So after any word the probabilities of all known words and of the unknown one of each open class sum
+to 1, and a text's score is the log probability of the text with its unknown words in that place.
+
+The commonest words, ``CORE_WORDS`` at most, are sent to the tasks with their classes and counts; all
+others stay in a table that is joined.  Where that line is drawn decides how a word is looked up and
+nothing else.
 """
 
 from __future__ import annotations
@@ -26,10 +30,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .wordblocks import text_slices, words_of
-from .workspace import removed, written
+from .workspace import removed, set_aside, written
 
 EXCHANGE_WORDS = 1024
-CORE_WORDS = 32_768
+CORE_WORDS = 1 << 19
 CLASSES = 48
 OPEN_CLASSES = 32
 SWEEPS = 12
@@ -85,22 +89,45 @@ def _count_words(batches):
         yield pa.RecordBatch.from_arrays([pa.array(values.view(np.int64)), pa.array(np.concatenate(opened)[where]), pa.array(counts)], names=["word", "opened", "c"])
 
 
+class Words:
+    """Places of words in a sorted array of their hashes; a directory by the leading bits of the hash
+    leads to within a few places."""
+
+    def __init__(self, hashes: np.ndarray):
+        self.hashes = hashes
+        self.shift = np.uint64(64 - max(1, int(len(hashes)).bit_length()))
+        lead = (hashes >> self.shift).astype(np.int64)
+        self.begin = np.searchsorted(lead, np.arange((1 << (64 - int(self.shift))) + 1)).astype(np.int32)
+
+    def places(self, found: np.ndarray) -> np.ndarray:
+        """The place of each hash, -1 for others."""
+        out = np.full(len(found), -1, dtype=np.int64)
+        if not len(self.hashes):
+            return out
+        lead = (found >> self.shift).astype(np.int64)
+        at, stop = self.begin[lead].astype(np.int64), self.begin[lead + 1]
+        open_ = np.flatnonzero(at < stop)
+        while len(open_):
+            here = at[open_]
+            same = self.hashes[here] == found[open_]
+            out[open_[same]] = here[same]
+            at[open_] += 1
+            open_ = open_[~same]
+            open_ = open_[at[open_] < stop[open_]]
+        return out
+
+
 @dataclass
 class Core:
-    """Sorted hashes of the core words, their counts and classes (by place)."""
+    """Core words, their counts and classes (by place)."""
 
-    hashes: np.ndarray
+    words: Words
     counts: np.ndarray
     classes: np.ndarray
 
-    def places(self, hashes: np.ndarray) -> np.ndarray:
-        at = np.searchsorted(self.hashes, hashes)
-        at[at == len(self.hashes)] = 0
-        return np.where(self.hashes[at] == hashes, at, -1) if len(self.hashes) else np.full(len(hashes), -1)
-
     def classes_of(self, t: Tokens) -> tuple[np.ndarray, np.ndarray]:
         """(place or -1, class) of each token; class 0 is the end's, open classes come last."""
-        at = self.places(t.hashes)
+        at = self.words.places(t.hashes)
         return at, np.where(at >= 0, self.classes[at] if len(self.classes) else 0, CLASSES + 1 + t.open_class)
 
 
@@ -111,39 +138,41 @@ def _before(values: np.ndarray, bounds: np.ndarray, start: int) -> np.ndarray:
     return out
 
 
-def _count_pairs(sent):
+def _count_pairs(sent, sent_rank):
     """Pairs of exchange words, as left * n + right."""
 
     def run(batches):
-        core, rank = sent.value
+        words, rank = sent.value, sent_rank.value
         n = int(rank.max()) + 1
-        start = int(rank[core.places(np.array([END]))[0]])
+        start = int(rank[words.places(np.array([END]))[0]])
+        counts = np.zeros(n * n, dtype=np.int64)
         for batch in batches:
-            keys = [np.zeros(0, np.int64)]
             for t in tokens_of(batch.column(0)):
-                at = core.places(t.hashes)
-                right = np.where(at >= 0, rank[at], -1)
+                at = words.places(t.hashes)
+                right = np.where(at >= 0, rank[at], -1).astype(np.int64)
                 left = _before(right, t.bounds, start)
                 held = (left >= 0) & (right >= 0)
-                keys.append(left[held] * n + right[held])
-            yield _pairs(np.concatenate(keys), "key", "c")
+                counts += np.bincount(left[held] * n + right[held], minlength=n * n)
+        used = np.flatnonzero(counts)
+        yield pa.RecordBatch.from_arrays([pa.array(used), pa.array(counts[used])], names=["key", "c"])
 
     return run
 
 
-def _count_sides(sent):
-    """For words outside the exchange: (word, side and class of the neighbour)."""
+def _count_sides(sent, sent_classes, outside: bool):
+    """For words outside the exchange (of class -1 so far): (word, side and class of the neighbour).
+    Words outside the core count only if asked for."""
 
     def run(batches):
-        core, settled = sent.value
+        core, classes = sent.value, sent_classes.value
         for batch in batches:
             words, keys = [], []
             for t in tokens_of(batch.column(0)):
                 at = core.places(t.hashes)
-                known = (at >= 0) & settled[at]
-                cls = np.where(known, core.classes[at], -1)
+                cls = np.where(at >= 0, classes[at], -1).astype(np.int64)
+                asked = (cls < 0) & (outside | (at >= 0))
                 for side, other in ((0, _before(cls, t.bounds, 0)), (1, np.append(cls[1:], -1))):
-                    held = ~known & (other >= 0)
+                    held = asked & (other >= 0)
                     words.append(t.hashes[held].view(np.int64))
                     keys.append(side * (CLASSES + 1) + other[held])
             yield pa.RecordBatch.from_arrays([pa.array(x) for x in _held_pairs(words, keys)], names=["word", "key", "c"])
@@ -301,64 +330,90 @@ def _gathered(frame: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(keys), np.concatenate(counts)
 
 
-def learn(texts: DataFrame, text_col: str = "text") -> tuple[Model, DataFrame]:
-    """The model, and the table (word, c, cls) of all training words outside the core."""
+def _core_words(vocabulary: DataFrame, limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes and counts of all words that occur at least so often that there are at most ``limit`` of
+    them, and twice or more; and of the end."""
+    end = int(END.astype(np.int64))
+    least, kept = 2, 0
+    for c, n in vocabulary.where("c > 1").groupBy("c").count().orderBy(F.desc("c")).toLocalIterator():
+        kept += n
+        if kept > limit:
+            least = c + 1
+            break
+    held = vocabulary.where((F.col("c") >= least) | (F.col("word") == end))
+    return _gathered(held.select(F.col("word").alias("key"), "c"))
+
+
+def learn(texts: DataFrame, text_col: str = "text", core_words: int = CORE_WORDS) -> tuple[Model, DataFrame]:
+    """The model, and the table (word, c, cls) of all training words outside the core.
+
+    Null and empty texts are their end alone, repeated rows count each; other columns are not read.  From
+    an empty table comes a model that knows no word."""
     spark = texts.sparkSession
     send = spark.sparkContext.broadcast
     texts = texts.select(F.col(text_col).alias("text"))
-    vocabulary, _ = written(texts.mapInArrow(_count_words, "word long, opened long, c long").groupBy("word").agg(F.max("opened").alias("opened"), F.sum("c").alias("c")), "vocabulary")
-    total, distinct = vocabulary.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    common = vocabulary.where((F.col("c") > 1) | (F.col("word") == int(END.astype(np.int64)))).orderBy(F.desc("c"), "word").limit(CORE_WORDS).collect()
-    words = np.array([r.word for r in common], dtype=np.int64).view(np.uint64)
-    counts = np.array([r.c for r in common], dtype=np.int64)
-    if len(words) and END not in words:  # more texts than the core can tell; the end belongs to it
-        ends = vocabulary.where(F.col("word") == int(END.astype(np.int64))).first()
-        words[-1], counts[-1] = END, ends.c if ends else 0
-    by_count = np.concatenate([np.flatnonzero(words == END), np.flatnonzero(words != END)])  # the end first
-    order = np.argsort(words[by_count])
-    hashes, counts = words[by_count][order], counts[by_count][order]
-    rank_of = order  # place in the sorted core -> rank by count
-    n_exchange = min(EXCHANGE_WORDS, len(words))
-    core = Core(hashes, counts, np.zeros(len(hashes), dtype=np.int64))
+    vocabulary, vocabulary_at = written(texts.mapInArrow(_count_words, "word long, opened long, c long").groupBy("word").agg(F.max("opened").alias("opened"), F.sum("c").alias("c")), "vocabulary")
+    total, distinct, repeated = vocabulary.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*"), F.count_if(F.col("c") > 1)).first()
+    found, counts = _core_words(vocabulary, core_words)
+    hashes = found.view(np.uint64)
+    order = np.argsort(hashes)
+    hashes, counts = hashes[order], counts[order]
+    # by descending count, the end first
+    by_count = np.lexsort((hashes, -counts, hashes != END))
+    n_exchange = min(EXCHANGE_WORDS, len(hashes))
+    classes = np.zeros(len(hashes), dtype=np.int64)
+    words = Words(hashes)
+    sent = send(words)
     if len(hashes):
-        rank = np.where(rank_of < n_exchange, rank_of, -1)
+        rank = np.full(len(hashes), -1, dtype=np.int32)
+        rank[by_count[:n_exchange]] = np.arange(n_exchange)
         pairs = np.zeros((n_exchange, n_exchange))
-        key, c = _gathered(texts.mapInArrow(_count_pairs(send((core, rank))), "key long, c long"))
+        key, c = _gathered(texts.mapInArrow(_count_pairs(sent, send(rank)), "key long, c long"))
         pairs[key // n_exchange, key % n_exchange] = c
-        classes = exchange(pairs)
-        settled = rank >= 0
-        core.classes[settled] = classes[rank[settled]]
-        one = np.eye(CLASSES + 1)[classes]
+        settled = exchange(pairs)
+        classes[:] = -1
+        classes[by_count[:n_exchange]] = settled
+        one = np.eye(CLASSES + 1)[settled]
         table = one.T @ pairs @ one + FLOOR
         forward = np.log(table / table.sum(1, keepdims=True))  # [before, class]
         behind = np.log(table / table.sum(1, keepdims=True)).T  # [after, class]
         # one exchange move each: likelihood of the neighbours' classes, given the class
         gains = np.concatenate([forward - np.log(table.sum(0) / table.sum()), behind])
-        sides = texts.mapInArrow(_count_sides(send((core, settled))), "word long, key long, c long").repartition("word").groupBy("word", "key").agg(F.sum("c").alias("c"))
-        lists = sides.join(vocabulary.where("c > 1").select("word"), "word", "left_semi").groupBy("word").agg(F.collect_list(F.struct("key", "c")).alias("s"))
-        best = lists.select("word", "s.key", "s.c").mapInArrow(_best_class(send(gains)), "word long, best long")
+        outside = repeated > int((counts > 1).sum())
+        sides = texts.mapInArrow(_count_sides(sent, send(classes.astype(np.int16)), outside), "word long, key long, c long").repartition("word").groupBy("word", "key").agg(F.sum("c").alias("c"))
+        if outside:
+            sides = sides.join(vocabulary.where("c > 1").select("word"), "word", "left_semi")
+        lists = sides.groupBy("word").agg(F.collect_list(F.struct("key", "c")).alias("s"))
+        best, best_at = written(lists.select("word", "s.key", "s.c").mapInArrow(_best_class(send(gains)), "word long, best long"), "best")
+        # a core word without a neighbour in the exchange goes to the first class
+        key, c = _gathered(best.select(F.col("word").alias("key"), F.col("best").alias("c")))
+        at = words.places(key.view(np.uint64))
+        classes[at[at >= 0]] = c[at >= 0]
+        classes[classes < 0] = 1
     else:
-        best = spark.createDataFrame([], "word long, best long")
+        best, best_at = written(spark.createDataFrame([], "word long, best long"), "best")
+    core = Core(words, counts, classes)
     learned = F.when(F.col("c") > 1, F.coalesce("best", F.lit(1))).otherwise(F.col("opened") + CLASSES + 1)
-    classed, _ = written(vocabulary.join(best, "word", "left").select("word", "c", learned.cast("long").alias("cls")), "classes")
-    own = F.broadcast(spark.createDataFrame([(int(w),) for w in hashes.view(np.int64)], "word long"))
-    if len(hashes):
-        of = {r.word: r.cls for r in classed.join(own, "word", "left_semi").select("word", "cls").collect()}
-        core.classes[~settled] = [of[w] for w in hashes[~settled].view(np.int64).tolist()]
-    rest = classed.join(own, "word", "left_anti")
+    least = int(counts[hashes != END].min()) if (hashes != END).any() else 1 << 62
+    others = vocabulary.where((F.col("c") < least) & (F.col("word") != int(END.astype(np.int64))))
+    rest, _ = written(others.join(best, "word", "left").select("word", "c", learned.cast("long").alias("cls")), "rest")
+    removed(spark, vocabulary_at, best_at)
     n = CLASSES + 1 + OPEN_CLASSES
     moves = _moves(texts, core, rest)
     share = (moves.sum(0) + 1) / (moves.sum() + n)
     moves = np.log10((moves + TRANSITION_FLOOR * share) / (moves.sum(1, keepdims=True) + TRANSITION_FLOOR))
-    class_total, class_distinct = np.bincount(core.classes, weights=counts, minlength=n).astype(float), np.bincount(core.classes, minlength=n)
+    class_total, class_distinct = np.bincount(classes, weights=counts, minlength=n).astype(float), np.bincount(classes, minlength=n)
     for cls, c, v in rest.groupBy("cls").agg(F.sum("c"), F.count("*")).collect():
         class_total[cls] += c
         class_distinct[cls] += v
-    emit = np.log10(np.maximum(counts, 1) / np.maximum(class_total[core.classes], 1)) if len(hashes) else np.zeros(0)
+    emit = np.log10(np.maximum(counts, 1) / np.maximum(class_total[classes], 1)) if len(hashes) else np.zeros(0)
     return Model(core, moves, emit, int(total), int(distinct), class_total, class_distinct), rest
 
 
-def _score(sent, text_at: int):
+def _score(sent):
+    """Of ``_row`` and the text: sums over core words and the moves between them; and for each other
+    word its hash and its place, open class and the classes of core words beside it, in one number."""
+
     def run(batches):
         m = sent.value
         unit = np.log10((m.core.counts + FLOOR) / (m.total + FLOOR * (m.distinct + 1)))
@@ -366,8 +421,8 @@ def _score(sent, text_at: int):
             rows = batch.num_rows
             n, known = np.zeros(rows, np.int64), np.zeros(rows, np.int64)
             base, score = np.zeros(rows), np.zeros(rows)
-            tails, sizes = [[np.zeros(0, np.int64)] for _ in TAIL], np.zeros(rows, np.int64)
-            for t in tokens_of(batch.column(text_at)):
+            words, turns, sizes = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], np.zeros(rows, np.int64)
+            for t in tokens_of(batch.column(1)):
                 to = slice(t.first_row, t.first_row + len(t.bounds) - 1)
                 at, cls = m.core.classes_of(t)
                 held = at >= 0
@@ -383,73 +438,72 @@ def _score(sent, text_at: int):
                 score[to] = np.add.reduceat(per_word, begin)
                 sizes[to] = n[to] - known[to]
                 right[t.bounds[1:] - 1] = -1
-                for into, values in zip(tails, (t.hashes.view(np.int64), t.open_class, left, right), strict=True):
-                    into.append(values[~held])
+                far = np.flatnonzero(~held)
+                place = far - np.repeat(begin, np.diff(t.bounds))[far]
+                words.append(t.hashes[far].view(np.int64))
+                turns.append(((place * KEYS + t.open_class[far]) * KEYS + left[far] + 1) * KEYS + right[far] + 1)
             bounds = pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32))
-            lists = [pa.ListArray.from_arrays(bounds, pa.array(np.concatenate(x))) for x in tails]
-            kept = [(batch.column(i), name) for i, name in enumerate(batch.schema.names) if i != text_at]
-            yield pa.RecordBatch.from_arrays([*(c for c, _ in kept), *map(pa.array, (n, known, base, score)), *lists], names=[*(name for _, name in kept), *SCORED])
+            lists = [pa.ListArray.from_arrays(bounds, pa.array(np.concatenate(x))) for x in (words, turns)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *map(pa.array, (n, known, base, score)), *lists, batch.column(2)], names=[*SCORED, "kept"])
 
     return run
 
 
 def _score_turns(sent):
-    """(_row, _t): log10 probability of the moves from and to words outside the core, which come as
-    lists of place, class and the classes of core words before and after (less 1), in one number."""
+    """(_row, n_known, base, score) of the words outside the core, from lists of numbers as above, counts
+    and classes."""
 
     def run(batches):
-        moves = sent.value
+        m = sent.value
+        n = CLASSES + 1 + OPEN_CLASSES
+        sizes = np.maximum(m.class_total, 1)
+        unseen = np.where(m.class_total > 0, DISCOUNT * m.class_distinct / sizes, 1.0)
         for batch in batches:
             lists = batch.column(1)
             row = np.repeat(np.arange(batch.num_rows), np.diff(lists.offsets.to_numpy()))
-            packed = lists.flatten().to_numpy()
+            packed, c, cls = (batch.column(i).flatten().to_numpy() for i in (1, 2, 3))
             order = np.lexsort((packed, row))
-            row, packed = row[order], packed[order]
-            cls, left, right = packed // KEYS**2 % KEYS, packed // KEYS % KEYS - 1, packed % KEYS - 1
+            row, packed, c, cls = row[order], packed[order], c[order], cls[order]
+            place, left, right = packed // KEYS**3, packed // KEYS % KEYS - 1, packed % KEYS - 1
+            cls = np.where(c > 0, cls, packed // KEYS**2 % KEYS + CLASSES + 1)
             before = np.where(left >= 0, left, np.concatenate([[0], cls[:-1]]))
-            turn = moves[before, cls] + np.where(right >= 0, moves[cls, right], 0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.bincount(row, turn, batch.num_rows))], names=["_row", "_t"])
+            given = np.where(c > 0, (c - np.where(cls > CLASSES, DISCOUNT, 0.0)) / sizes[cls], unseen[cls % n])
+            score = m.moves[before, cls] + np.where(right >= 0, m.moves[cls, right], 0) + np.log10(np.maximum(given, 1e-300))
+            base = np.log10((c + FLOOR) / (m.total + FLOOR * (m.distinct + 1)))
+            sums = [np.bincount(row, x, batch.num_rows) for x in (base, score)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.bincount(row, c > 0, batch.num_rows).astype(np.int64)), *map(pa.array, sums)], names=["_row", "k", "b", "s"])
 
     return run
 
 
-TAIL = ("_words", "_opened", "_left", "_right")
-SCORED = ("_n", "_known", "_base", "_score", *TAIL)
+SCORED = ("_row", "n", "known", "base", "score", "words", "turns")
+ADDED = ("n_tokens", "n_known", "train_tokens", "base_score", "score", "perplexity")
 
 
 def scored(docs: DataFrame, model: Model, rest: DataFrame, text_col: str = "text") -> DataFrame:
     """``docs`` without its text, with ``n_tokens``, ``n_known``, ``train_tokens``, ``base_score``,
-    ``score`` (log10 probability of the whole text and its end) and ``perplexity``.
+    ``score`` (log10 probability of the whole text and its end) and ``perplexity``; columns of these
+    names are replaced, all others stay as they are.
 
     A null or empty text is its end alone.  Words outside the core are looked up in ``rest`` by a
-    join; unknown ones count 0 there.  Every row is scored, repeated ones too.
+    join; unknown ones count 0 there.  Every row is scored, repeated ones too; an empty table gives an
+    empty result.
     """
     spark = docs.sparkSession
-    rows = docs.withColumn("_row", F.monotonically_increasing_id())
+    kept, back = set_aside(docs, text_col, *ADDED)
+    rows = docs.select(F.monotonically_increasing_id().alias("_row"), F.col(text_col).cast("string").alias("text"), kept.alias("kept"))
     long, double, longs = T.LongType(), T.DoubleType(), T.ArrayType(T.LongType())
-    added = [T.StructField(name, kind) for name, kind in zip(SCORED, (long, long, double, double, *[longs] * len(TAIL)), strict=True)]
-    schema = T.StructType([*(f for f in rows.schema.fields if f.name != text_col), *added])
-    part, _ = written(rows.mapInArrow(_score(spark.sparkContext.broadcast(model), rows.columns.index(text_col)), schema), "scored")
-
-    c = F.coalesce("c", F.lit(0))
-    cls = F.coalesce("cls", F.col("_open") + CLASSES + 1)
-    sizes = F.array(*[F.lit(float(max(1, t))) for t in model.class_total])
-    unseen = F.array(*[F.lit(float(DISCOUNT * v / t if t else 1)) for t, v in zip(model.class_total, model.class_distinct, strict=True)])
-    place = (cls + 1).cast("int")
-    given = c - F.when(cls > CLASSES, DISCOUNT).otherwise(0.0)
-    tail = part.select("_row", F.posexplode(F.arrays_zip(*TAIL)).alias("_at", "w")).select("_row", "_at", F.col("w._words").alias("word"), F.col("w._opened").alias("_open"), F.col("w._left").alias("_l"), F.col("w._right").alias("_r"))
-    tail = tail.join(rest, "word", "left").groupBy("_row").agg(
-        F.sum((c > 0).cast("long")).alias("_k"),
-        F.sum(F.log10((c + FLOOR) / (model.total + FLOOR * (model.distinct + 1)))).alias("_b"),
-        F.sum(F.log10(F.when(c > 0, given / F.element_at(sizes, place)).otherwise(F.element_at(unseen, place)))).alias("_s"),
-        F.collect_list(((F.col("_at") * KEYS + cls) * KEYS + F.col("_l") + 1) * KEYS + F.col("_r") + 1).alias("_turns"),
-    )
-    tail, _ = written(tail, "tails")
-    turns = tail.select("_row", "_turns").mapInArrow(_score_turns(spark.sparkContext.broadcast(model.moves)), "_row long, _t double")
+    schema = T.StructType([*(T.StructField(name, kind) for name, kind in zip(SCORED, (long, long, long, double, double, longs, longs), strict=True)), rows.schema["kept"]])
+    sent = spark.sparkContext.broadcast(model)
+    part, _ = written(rows.mapInArrow(_score(sent), schema), "scored")
+
+    tail = part.select("_row", F.explode(F.arrays_zip("words", "turns")).alias("w")).select("_row", F.col("w.words").alias("word"), F.col("w.turns").alias("turn"))
+    tail = tail.join(rest, "word", "left").groupBy("_row").agg(F.collect_list(F.struct("turn", F.coalesce("c", F.lit(0)).alias("c"), F.coalesce("cls", F.lit(0)).alias("cls"))).alias("t"))
+    slim = Model(Core(Words(np.zeros(0, np.uint64)), np.zeros(0), np.zeros(0, np.int64)), model.moves, np.zeros(0), model.total, model.distinct, model.class_total, model.class_distinct)
+    turns = tail.select("_row", "t.turn", "t.c", "t.cls").mapInArrow(_score_turns(spark.sparkContext.broadcast(slim)), "_row long, k long, b double, s double")
     zero = F.lit(0.0)
-    score = F.col("_score") + F.coalesce("_s", zero) + F.coalesce("_t", zero)
-    plain = [x for x in docs.columns if x != text_col]
-    return part.drop(*TAIL).join(tail.drop("_turns"), "_row", "left").join(turns, "_row", "left").select(
-        *plain, F.col("_n").alias("n_tokens"), (F.col("_known") + F.coalesce("_k", F.lit(0))).alias("n_known"), F.lit(model.total).cast("long").alias("train_tokens"),
-        (F.col("_base") + F.coalesce("_b", zero)).alias("base_score"), score.alias("score"), F.pow(F.lit(10.0), -score / F.col("_n")).alias("perplexity"),
+    all_rows = part.drop("words", "turns").join(turns, "_row", "left").withColumn("score", F.col("score") + F.coalesce("s", zero))
+    return all_rows.select(
+        *back, F.col("n").alias("n_tokens"), (F.col("known") + F.coalesce("k", F.lit(0))).alias("n_known"), F.lit(model.total).cast("long").alias("train_tokens"),
+        (F.col("base") + F.coalesce("b", zero)).alias("base_score"), "score", F.pow(F.lit(10.0), -F.col("score") / F.col("n")).alias("perplexity"),
     )

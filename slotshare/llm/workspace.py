@@ -8,7 +8,8 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _local: dict[str, str] = {}
 
@@ -48,6 +49,15 @@ def written(frame: DataFrame, name: str) -> tuple[DataFrame, str]:
     return spark.read.schema(frame.schema).parquet(path), path
 
 
+def set_aside(frame: DataFrame, *without: str) -> tuple[Column, list[Column]]:
+    """One struct of all columns of a table but some (whatever the case of their names), and what gives
+    them back from a column ``kept``: so no name can clash with those an operator uses on its way."""
+    gone = {name.lower() for name in without}
+    names = [name for name in frame.columns if name.lower() not in gone]
+    own = [F.col("`" + name.replace("`", "``") + "`") for name in names]
+    return F.struct(F.lit(0).alias("none"), *(c.alias(f"c{i}") for i, c in enumerate(own))), [F.col(f"kept.c{i}").alias(name) for i, name in enumerate(names)]
+
+
 @contextlib.contextmanager
 def batches_of(spark: SparkSession, rows: int):
     """Arrow batches of at most so many rows for what runs inside, for rows that can be long."""
