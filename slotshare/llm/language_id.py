@@ -17,9 +17,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .wordblocks import _LOWER, _SPACE, text_slices
+from .workspace import removed, set_aside, written
 
 BUCKETS = 1 << 15
-MOST_LANGUAGES = 256
+#: A key of at least one in so many rows is looked up in a broadcast table, which has at most so many rows.
+HEAVY = 1000
+#: Languages whose evidence is summed at once.
+LANGUAGES_AT_ONCE = 8
 #: Trigrams after which more text adds no evidence.
 SATURATION = 60.0
 #: Weight of the mean of all languages in each trigram's probability: a text of two languages goes to
@@ -27,7 +31,7 @@ SATURATION = 60.0
 COMMON = 0.3
 PRIOR_WEIGHT = 8.0
 DECLARED_WEIGHT = 5.0
-EVIDENCE = "_language_evidence"
+RESULT = "struct<language:string,probability:double,text_language:string,declared:string>"
 
 
 def trigrams(column: pa.Array):
@@ -54,34 +58,37 @@ def _count(languages: list[str]):
     place = {name: i for i, name in enumerate(languages)}
 
     def run(batches):
-        counts = np.zeros((len(languages), BUCKETS), dtype=np.int64)
         for batch in batches:
             names = np.array([place.get(x, -1) for x in batch.column(1).to_pylist()], dtype=np.int64)
+            cells = [np.zeros(0, np.int64)]
             for first, codes, bounds in trigrams(batch.column(0)):
                 own = np.repeat(names[first : first + len(bounds) - 1], np.diff(bounds))
                 held = own >= 0
-                counts += np.bincount(own[held] * BUCKETS + codes[held], minlength=counts.size).reshape(counts.shape)
-        used = np.flatnonzero(counts)
-        for at in range(0, len(used), 1 << 16):
-            part = used[at : at + (1 << 16)]
-            yield pa.RecordBatch.from_arrays([pa.array(part), pa.array(counts.ravel()[part])], names=["cell", "n"])
+                cells.append(own[held] * BUCKETS + codes[held])
+            found, n = np.unique(np.concatenate(cells), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(found), pa.array(n)], names=["cell", "n"])
 
     return run
 
 
-def _evidence(sent, at: int):
+def _evidence(sent):
+    """The text's column becomes the log likelihoods of the languages; others stay."""
+
     def run(batches):
         table = sent.value
+        k = table.shape[1]
         for batch in batches:
-            out = np.zeros((batch.num_rows, table.shape[1]))
-            for first, codes, bounds in trigrams(batch.column(at)):
+            out = np.zeros((batch.num_rows, k))
+            for first, codes, bounds in trigrams(batch.column(0)):
                 n = np.diff(bounds)
                 held = np.flatnonzero(n)
                 if len(held):
-                    sums = np.add.reduceat(table[codes], bounds[held], axis=0)
-                    out[first + held] = sums * np.minimum(1.0, SATURATION / n[held])[:, None]
-            lists = pa.ListArray.from_arrays(pa.array(np.arange(batch.num_rows + 1, dtype=np.int32) * table.shape[1]), pa.array(out.ravel()))
-            yield pa.RecordBatch.from_arrays([*batch.columns, lists], names=[*batch.schema.names, EVIDENCE])
+                    much = np.minimum(1.0, SATURATION / n[held])[:, None]
+                    for at in range(0, k, LANGUAGES_AT_ONCE):
+                        part = slice(at, at + LANGUAGES_AT_ONCE)
+                        out[first + held, part] = np.add.reduceat(table[:, part][codes], bounds[held], axis=0) * much
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(batch.num_rows + 1, dtype=np.int32) * k), pa.array(out.ravel()))
+            yield pa.RecordBatch.from_arrays([lists, *batch.columns[1:]], names=["evidence", *batch.schema.names[1:]])
 
     return run
 
@@ -96,39 +103,56 @@ def suffix_of(host: Column) -> Column:
     return F.when(host.contains("."), F.lower(F.substring_index(host, ".", -1)))
 
 
-def identify(rows: DataFrame, text_col: str = "text", declared: Column | None = None, host: Column | None = None, suffix: Column | None = None) -> DataFrame:
-    """``rows`` with the struct ``_language``: ``language``, ``probability``, ``text_language`` (by
-    text alone) and ``declared``.
+def _looked_up(rows: DataFrame, table: DataFrame, key: str, weight: str) -> DataFrame:
+    """``rows`` with the columns of ``table``, null for keys that it has not got.
+
+    ``weight`` counts the rows of a key.  Keys of at least one in ``HEAVY`` of them are at most ``HEAVY``
+    and are broadcast; so in the shuffle, no key has more."""
+    mass = table.agg(F.sum(weight)).first()[0] or 0
+    heavy = F.col(weight) * HEAVY >= mass
+    table = table.withColumn("found", F.lit(True))
+    near = rows.join(F.broadcast(table.where(heavy)), key, "left")
+    missed = F.col("found").isNull() & F.col(key).isNotNull()
+    far = near.where(missed).select(*rows.columns).join(table.where(~heavy), key, "left")
+    return near.where(~missed).unionByName(far).drop("found", weight)
 
-    Languages are the declared values of the rows (the 256 commonest).  Rows with a null or empty
-    text are judged by the other evidence; where declaration, host or suffix is null, that evidence
-    is left out.  Without any declared value there is no language and the struct's fields are null.
-    Ties go to the language first by name.  Rows, repeated ones too, and columns stay as they are.
+
+def identify(rows: DataFrame, text_col: str = "text", declared: Column | None = None, host: Column | None = None, suffix: Column | None = None, keep: list[str] | None = None) -> DataFrame:
+    """``rows`` (all columns, or those in ``keep``) with the struct ``_language``: ``language``,
+    ``probability``, ``text_language`` (by text alone) and ``declared``.  A column of that name is
+    replaced.
+
+    Languages are the declared values of the rows; the table of their trigrams has 256 KB each.  Rows
+    with a null or empty text are judged by the other evidence; where declaration, host or suffix is
+    null, that evidence is left out.  Without any declared value there is no language and the struct's
+    fields are null.  Ties go to the language first by name.  Rows, repeated ones too, stay as they are;
+    an empty table gives an empty result.
     """
     spark = rows.sparkSession
     none = F.lit(None).cast("string")
     declared, host, suffix = (none if c is None else c.cast("string") for c in (declared, host, suffix))
-    base = rows.withColumn("_declared", declared).withColumn("_host", host).withColumn("_suffix", suffix)
-    named = base.where("_declared is not null").groupBy("_declared").count().orderBy(F.desc("count"), "_declared").limit(MOST_LANGUAGES).collect()
-    languages = sorted(r[0] for r in named)
+    kept, back = set_aside(rows if keep is None else rows.select(*keep), "_language")
+    base = rows.select(F.col(text_col).cast("string").alias("text"), declared.alias("declared"), host.alias("host"), suffix.alias("suffix"), kept.alias("kept"))
+    languages = sorted(r[0] for r in base.where("declared is not null").select("declared").distinct().collect())
     if not languages:
-        return rows.withColumn("_language", F.lit(None).cast("struct<language:string,probability:double,text_language:string,declared:string>"))
+        return base.select(*back, F.lit(None).cast(RESULT).alias("_language"))
     k = len(languages)
 
     counts = np.zeros(k * BUCKETS)
-    cells = base.select(text_col, "_declared").mapInArrow(_count(languages), "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n"))
+    cells = base.select("text", "declared").mapInArrow(_count(languages), "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n"))
     for cell, n in cells.toLocalIterator():  # at most languages x buckets rows
         counts[cell] = n
     counts = counts.reshape(k, BUCKETS) + 0.5
     shares = counts / counts.sum(axis=1, keepdims=True)
     table = np.ascontiguousarray(np.log((1 - COMMON) * shares + COMMON * shares.mean(axis=0)).T)
-    schema = T.StructType([*base.schema.fields, T.StructField(EVIDENCE, T.ArrayType(T.DoubleType()))])
-    judged = base.mapInArrow(_evidence(spark.sparkContext.broadcast(table), base.columns.index(text_col)), schema)
+    schema = T.StructType([T.StructField("evidence", T.ArrayType(T.DoubleType())), *base.schema.fields[1:]])
+    # texts are read once more and judged once; a host and its suffix make one key, null ones too
+    judged, _ = written(base.mapInArrow(_evidence(spark.sparkContext.broadcast(table)), schema).withColumn("key", F.to_json(F.struct("host", "suffix"))), "judged")
 
     # by grouped aggregation over all rows: agreement of declarations, and counts of each host
-    place = F.when(F.exists(EVIDENCE, lambda x: x != 0), _best(F.col(EVIDENCE)).cast("int"))
-    seen = judged.select("_declared", "_host", "_suffix", place.alias("l")).where("l is not null").groupBy("_declared", "_host", "_suffix", "l").count()
-    by_declared = seen.where(F.col("_declared").isin(languages)).groupBy("_declared", "l").agg(F.sum("count").alias("n")).collect()
+    place = F.when(F.exists("evidence", lambda x: x != 0), _best(F.col("evidence")).cast("int"))
+    seen, seen_at = written(judged.groupBy("declared", "key", "host", "suffix", place.alias("l")).count(), "seen")
+    by_declared = seen.where("declared is not null and l is not null").groupBy("declared", "l").agg(F.sum("count").alias("n")).collect()
     agree = np.full((k, k), 0.05 * DECLARED_WEIGHT / k) + np.eye(k) * 0.95 * DECLARED_WEIGHT
     for name, l, n in by_declared:
         agree[languages.index(name), l] += n
@@ -145,26 +169,29 @@ def identify(rows: DataFrame, text_col: str = "text", declared: Column | None =
         return F.zip_with(own, on, lambda n, p: (n + PRIOR_WEIGHT * p) / (size + PRIOR_WEIGHT))
 
     every = F.array(*[F.lit(float(x)) for x in world])
-    suffixes = seen.where("_suffix is not null").groupBy("_suffix").agg(*cells).select("_suffix", lean(total, every).alias("_by_suffix"))
-    # a host's suffix is part of its name, so the largest of equal ones stands for it
-    hosts = seen.where("_host is not null").groupBy("_host").agg(*cells, F.max("_suffix").alias("_suffix")).select("_host", "_suffix", total.alias("_n"))
-    hosts = hosts.join(suffixes, "_suffix", "left").select("_host", lean(F.col("_n"), F.coalesce("_by_suffix", every)).alias("_by_host"))
-
-    fused = judged.join(suffixes, "_suffix", "left").join(hosts, "_host", "left")
-    prior = F.transform(F.coalesce("_by_host", "_by_suffix", every), lambda x: F.log(x))
+    keys = seen.groupBy("key", "host", "suffix").agg(F.sum("count").alias("rows"))
+    suffixes = seen.where("suffix is not null").groupBy("suffix").agg(*cells, F.countDistinct("key").alias("keys")).select("suffix", lean(total, every).alias("by_suffix"), "keys")
+    hosts = seen.where("host is not null").groupBy("host").agg(*cells, F.countDistinct("key").alias("keys")).select("host", total.alias("own"), "keys")
+    priors = _looked_up(_looked_up(keys, suffixes, "suffix", "keys"), hosts, "host", "keys")
+    below = F.coalesce("by_suffix", every)
+    priors, _ = written(priors.select("key", "rows", F.when(F.col("own").isNull(), below).otherwise(lean(F.col("own"), below)).alias("prior")), "priors")
+    removed(spark, seen_at)
+
+    fused = _looked_up(judged, priors, "key", "rows")
+    prior = F.transform("prior", lambda x: F.log(x))
     said = F.create_map(*[x for i, name in enumerate(languages) for x in (F.lit(name), F.array(*[F.lit(float(v)) for v in agree[i]]))])
     nothing = F.array(*[F.lit(0.0)] * k)
-    told = F.when(F.col("_declared").isin(languages), F.element_at(said, F.col("_declared"))).otherwise(nothing)
-    joint = F.zip_with(F.zip_with(EVIDENCE, prior, lambda a, b: a + b), told, lambda a, b: a + b)
-    fused = fused.withColumn("_joint", joint)
-    top = F.array_max("_joint")
+    told = F.when(F.col("declared").isNotNull(), F.element_at(said, F.col("declared"))).otherwise(nothing)
+    joint = F.zip_with(F.zip_with("evidence", prior, lambda a, b: a + b), told, lambda a, b: a + b)
+    fused = fused.withColumn("joint", joint)
+    top = F.array_max("joint")
     names = F.array(*map(F.lit, languages))
-    sure = 1 / F.aggregate("_joint", F.lit(0.0), lambda s, x: s + F.exp(x - top))
+    sure = 1 / F.aggregate("joint", F.lit(0.0), lambda s, x: s + F.exp(x - top))
     chosen = F.struct(
-        F.element_at(names, (_best(F.col("_joint")) + 1).cast("int")).alias("language"), sure.alias("probability"),
-        F.when(F.exists(EVIDENCE, lambda x: x != 0), F.element_at(names, (_best(F.col(EVIDENCE)) + 1).cast("int"))).alias("text_language"), F.col("_declared").alias("declared"),
+        F.element_at(names, (_best(F.col("joint")) + 1).cast("int")).alias("language"), sure.alias("probability"),
+        F.when(F.exists("evidence", lambda x: x != 0), F.element_at(names, (_best(F.col("evidence")) + 1).cast("int"))).alias("text_language"), F.col("declared").alias("declared"),
     )
-    return fused.select(*rows.columns, chosen.alias("_language"))
+    return fused.select(*back, chosen.alias("_language"))
 
 
 def accepted(min_probability: float = 0.5) -> Column:

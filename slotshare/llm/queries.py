@@ -39,7 +39,7 @@ def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_bayesian_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
-    found = language_id.identify(docs, declared=F.col("lang"), host=F.col("source"), suffix=language_id.suffix_of(F.col("source")))
+    found = language_id.identify(docs, declared=F.col("lang"), host=F.col("source"), suffix=language_id.suffix_of(F.col("source")), keep=["doc_id"])
     return found.select("doc_id", "_language.*", language_id.accepted().alias("accepted"))
 
 
@@ -49,7 +49,7 @@ def language_id_of_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     markup = F.nullif(F.regexp_extract("html", r"(?i)<html[^>]*\slang\s*=\s*[\"']?([a-zA-Z]{2,3})", 1), F.lit(""))
     host = F.lower(F.expr("try_parse_url(url, 'HOST')"))
     rows = pages.select("page_id", F.col(html_text.MAIN).alias("text"), F.lower(markup).alias("markup"), host.alias("host"))
-    found = language_id.identify(rows, declared=F.col("markup"), host=F.col("host"), suffix=language_id.suffix_of(F.col("host")))
+    found = language_id.identify(rows, declared=F.col("markup"), host=F.col("host"), suffix=language_id.suffix_of(F.col("host")), keep=["page_id"])
     return found.select("page_id", "_language.*", language_id.accepted().alias("accepted"))
 
 
