@@ -14,8 +14,11 @@ import re
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .workspace import set_aside
+
 WINDOW = 3
 SURGE = 80
 GAP = WINDOW
@@ -212,13 +215,10 @@ def main_text(page: str | None, window: int = WINDOW, surge: int = SURGE) -> str
     return "\n\n".join(lines[i][0] for i in kept if lines[i][0])
 
 
-def _extract(at: int):
-    def run(batches):
-        for batch in batches:
-            texts = [main_text(page) for page in batch.column(at).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=[*batch.schema.names, MAIN, LENGTH])
-
-    return run
+def _extract(batches):
+    for batch in batches:
+        texts = [main_text(page) for page in batch.column(0).to_pylist()]
+        yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=["kept", MAIN, LENGTH])
 
 
 MAIN, LENGTH = "main_text", "main_chars"
@@ -226,8 +226,10 @@ MAIN, LENGTH = "main_text", "main_chars"
 
 def extract(pages: DataFrame, html_col: str = "html") -> DataFrame:
     """``pages`` with ``main_text`` (null or empty html: empty) and its length in code points,
-    ``main_chars``.  Columns of those names are replaced.  Rows stay as they are; whole pages count.
+    ``main_chars``.  Columns of those names are replaced, all others stay.  Rows stay as they are,
+    repeated ones too; whole pages count; an empty table gives an empty result.
     """
-    pages = pages.drop(MAIN, LENGTH)
-    schema = T.StructType([*pages.schema.fields, T.StructField(MAIN, T.StringType()), T.StructField(LENGTH, T.LongType())])
-    return pages.mapInArrow(_extract(pages.columns.index(html_col)), schema)
+    kept, back = set_aside(pages, MAIN, LENGTH)
+    rows = pages.select(F.col(html_col).cast("string").alias("html"), kept.alias("kept"))
+    schema = T.StructType([rows.schema["kept"], T.StructField(MAIN, T.StringType()), T.StructField(LENGTH, T.LongType())])
+    return rows.mapInArrow(_extract, schema).select(*back, MAIN, LENGTH)

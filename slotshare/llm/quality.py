@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .wordblocks import text_slices, words_of
+from .workspace import set_aside
 
 SAMPLE_DOCS = 20_000
 PAIRS = 50_000
@@ -139,10 +140,10 @@ def _measure(batches):
         yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(list(x), pa.list_(pa.float64()))], names=["better", "x"])
 
 
-def _scorer(sent, at: int):
+def _scorer(sent):
     def run(batches):
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(sent.value.score(features(batch.column(at))))], names=[*batch.schema.names, SCORE])
+            yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(sent.value.score(features(batch.column(0))))], names=["kept", SCORE])
 
     return run
 
@@ -174,6 +175,9 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
 def scored(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
     """``docs`` with a score between 0 and 1 in the column ``_quality_score``; a null text scores as
-    an empty one.  All rows and columns stay as they are."""
-    schema = T.StructType([*docs.schema.fields, T.StructField(SCORE, T.DoubleType())])
-    return docs.mapInArrow(_scorer(docs.sparkSession.sparkContext.broadcast(model), docs.columns.index(text_col)), schema)
+    an empty one.  All rows and columns stay as they are, but for a column of that name, which is
+    replaced; an empty table gives an empty result."""
+    kept, back = set_aside(docs, SCORE)
+    rows = docs.select(F.col(text_col).cast("string").alias("text"), kept.alias("kept"))
+    schema = T.StructType([rows.schema["kept"], T.StructField(SCORE, T.DoubleType())])
+    return rows.mapInArrow(_scorer(docs.sparkSession.sparkContext.broadcast(model)), schema).select(*back, SCORE)

@@ -444,19 +444,136 @@ def test_class_model_odd(spark, odd, none):
     assert class_model.scored(odd, model, rest).where("n_known > 0").count() == 0 and class_model.scored(none, model, rest).count() == 0
 
 
-def test_class_model_is_a_distribution(spark):
-    """Probabilities of all words after a text's begin sum to less than 1 by what is left for unseen
-    words."""
-    texts = spark.createDataFrame([("a b a c",), ("b a",), ("c c b",)], "text string")
-    model, rest = class_model.learn(texts)
-    asked = spark.createDataFrame([(w,) for w in ("a", "b", "c", "zz", "")], "text string")
+def plain_scores(texts, asked, model, rest):
+    """The score by the model's definition, word by word; classes are taken from the model."""
     n = class_model.CLASSES + 1 + class_model.OPEN_CLASSES
-    assert abs((10 ** model.moves).sum(axis=1) - 1).max() < 1e-9 and model.moves.shape == (n, n)
-    by_class = collections.defaultdict(float)
-    for c, e in zip(model.core.classes, model.emit, strict=True):
-        by_class[c] += 10**e
-    assert all(abs(x - 1) < 1e-9 for x in by_class.values())
-    assert class_model.scored(asked.withColumn("id", F.lit(1)), model, rest).count() == 5
+    counts = collections.Counter(int(h) for t in class_model.tokens_of(pa.array(texts, pa.string())) for h in t.hashes)
+    cls = dict(zip(model.core.words.hashes.tolist(), model.core.classes.tolist(), strict=True))
+    cls |= {r.word & (2**64 - 1): r.cls for r in rest.collect()}
+    assert set(cls) == set(counts) and all(cls[w] > class_model.CLASSES for w, c in counts.items() if c == 1 and w != int(class_model.END))
+    moves, emitted = np.zeros((n, n)), collections.defaultdict(float)
+    for t in class_model.tokens_of(pa.array(texts, pa.string())):
+        for b, e in zip(t.bounds, t.bounds[1:], strict=False):
+            before = 0
+            for h in t.hashes[b:e].tolist():
+                moves[before, cls[h]] += 1
+                before = cls[h]
+    share = (moves.sum(0) + 1) / (moves.sum() + n)
+    moves = (moves + class_model.TRANSITION_FLOOR * share) / (moves.sum(1, keepdims=True) + class_model.TRANSITION_FLOOR)
+    of_class = collections.defaultdict(list)
+    for w, c in counts.items():
+        of_class[cls[w]].append(c)
+    for w, c in counts.items():
+        emitted[w] = (c - class_model.DISCOUNT * (cls[w] > class_model.CLASSES)) / sum(of_class[cls[w]])
+    unknown = {k: class_model.DISCOUNT * len(of_class[k]) / sum(of_class[k]) if of_class[k] else 1.0 for k in range(class_model.CLASSES + 1, n)}
+    out = []
+    for t in class_model.tokens_of(pa.array(asked, pa.string())):
+        for b, e in zip(t.bounds, t.bounds[1:], strict=False):
+            before, total = 0, 0.0
+            for h, o in zip(t.hashes[b:e].tolist(), t.open_class[b:e].tolist(), strict=True):
+                now = cls.get(h, o + class_model.CLASSES + 1)
+                total += np.log10(moves[before, now]) + np.log10(emitted[h] if h in counts else unknown[now])
+                before = now
+            out.append(total)
+    return out, moves, emitted, unknown, cls
+
+
+@pytest.mark.parametrize("core_words", [class_model.CORE_WORDS, 40, 0])
+def test_class_model_equals_plain_scores(spark, core_words):
+    rng = random.Random(8)
+    texts = [" ".join(f"{'abc'[rng.randrange(3)]}{int(rng.expovariate(0.02))}" for _ in range(rng.randrange(0, 40))) for _ in range(60)]
+    asked = [*texts[:20], "", "zz unknown a1 words", "a1", "never seen before", *(f"q{i} a{i}" for i in range(30))]
+    model, rest = class_model.learn(spark.createDataFrame([(t,) for t in texts], "text string"), core_words=core_words)
+    want, moves, emitted, unknown, cls = plain_scores(texts, asked, model, rest)
+    got = class_model.scored(spark.createDataFrame(list(enumerate(asked)), "i long, text string"), model, rest).orderBy("i").collect()
+    assert np.allclose([r.score for r in got], want)
+    # after any word, all known words and one unknown word of each open class make 1
+    for before in (0, 1, class_model.CLASSES + 2):
+        whole = sum(moves[before, cls[w]] * p for w, p in emitted.items()) + sum(moves[before, k] * p for k, p in unknown.items())
+        empty = sum(moves[before, k] for k in range(class_model.CLASSES + 1) if k not in cls.values())
+        assert abs(whole + empty - 1) < 1e-9
+
+
+def test_directory_of_words():
+    rng = np.random.default_rng(6)
+    for n in (0, 1, 2, 1000):
+        hashes = np.unique(np.concatenate([rng.integers(0, 1 << 63, n, dtype=np.uint64) * np.uint64(2), np.arange(min(n, 9), dtype=np.uint64)]))
+        words = class_model.Words(hashes)
+        assert words.places(hashes).tolist() == list(range(len(hashes)))
+        others = np.setdiff1d(rng.integers(0, 1 << 63, 500, dtype=np.uint64), hashes)
+        assert (words.places(others) == -1).all()
+
+
+CLASHING = "doc_id long, text string, lang string, source string, _n long, _row string, kept string, n_tokens string, score string, _host string, _declared string, _language string, _language_evidence long, evidence string, key string, rows long, prior string, _quality_score string, `a.b` long"
+
+
+def test_clashing_columns(spark):
+    rows = [(i, f"some words of text {i} and more", "en", "a.org", i, "r", "k", "x", "y", "h", "d", "l", 5, "e", "key", 7, "p", "q", 3) for i in range(6)]
+    frame = spark.createDataFrame(rows, CLASHING)
+    model, rest = class_model.learn(frame)
+    out = class_model.scored(frame, model, rest)
+    assert {r["_n"] for r in out.collect()} == set(range(6)) and out.where("kept = 'k' and _row = 'r' and score < 0 and n_tokens = 8 and `a.b` = 3").count() == 6
+    assert [c for c in out.columns if c not in class_model.ADDED] == [c for c in frame.columns if c not in (*class_model.ADDED, "text")]
+    out = language_id.identify(frame, declared=F.col("lang"), host=F.col("source"))
+    assert out.columns == [*(c for c in frame.columns if c != "_language"), "_language"] and out.where("_host = 'h' and _declared = 'd' and evidence = 'e' and prior = 'p' and rows = 7 and _language.language = 'en'").count() == 6
+    out = quality.scored(frame, quality.learn(frame, frame.select("doc_id", (F.col("doc_id") % 2).alias("quality"))))
+    assert out.where("_quality_score between 0 and 1 and _n >= 0").count() == 6 and sorted(out.columns) == sorted(frame.columns)
+
+
+def plain_languages(rows):
+    """(language, probability, text language) of each (text, declared, host, suffix) by the definition."""
+    names = sorted({r[1] for r in rows if r[1] is not None})
+    k, size = len(names), language_id.BUCKETS
+
+    def grams(text):
+        data = [32 if b in (32, 9, 10, 11, 12, 13) else b + 32 * (65 <= b <= 90) for b in (text or "").encode()]
+        n = len(data)
+        data += [32, 32]
+        return [(((data[i] << 16 | data[i + 1] << 8 | data[i + 2]) * 0x9E3779B1) >> 12) & (size - 1) for i in range(max(n - 2, min(n, 1)))]
+
+    counts = np.full((k, size), 0.5)
+    for text, told, _, _ in rows:
+        if told is not None:
+            for g in grams(text):
+                counts[names.index(told), g] += 1
+    shares = counts / counts.sum(1, keepdims=True)
+    logs = np.log((1 - language_id.COMMON) * shares + language_id.COMMON * shares.mean(0))
+    evidence = [sum((logs[:, g] for g in gs), np.zeros(k)) * min(1, language_id.SATURATION / max(1, len(gs))) for gs in (grams(r[0]) for r in rows)]
+    place = [int(np.argmax(e)) if e.any() else None for e in evidence]
+    agree = np.full((k, k), 0.05 * language_id.DECLARED_WEIGHT / k) + np.eye(k) * 0.95 * language_id.DECLARED_WEIGHT
+    tally = lambda at, value: np.array([sum(p == i and (at is None or r[at] == value) for r, p in zip(rows, place, strict=True)) for i in range(k)], float)
+    for r, p in zip(rows, place, strict=True):
+        if r[1] is not None and p is not None:
+            agree[names.index(r[1]), p] += 1
+    agree = np.log(agree / agree.sum(0, keepdims=True))
+    lean = lambda own, on: (own + language_id.PRIOR_WEIGHT * on) / (own.sum() + language_id.PRIOR_WEIGHT)
+    out = []
+    for r, e, p in zip(rows, evidence, place, strict=True):
+        prior = tally(None, None)
+        prior = (prior + 1) / (prior.sum() + k)
+        prior = lean(tally(3, r[3]), prior) if r[3] is not None else prior
+        prior = lean(tally(2, r[2]), prior) if r[2] is not None else prior
+        joint = e + np.log(prior) + (agree[names.index(r[1])] if r[1] is not None else 0)
+        best = int(np.argmax(joint))
+        out.append((names[best], 1 / np.exp(joint - joint.max()).sum(), names[p] if p is not None else None))
+    return out
+
+
+@pytest.mark.parametrize("heavy", [1000, 3])
+def test_language_equals_plain_version(spark, heavy, monkeypatch):
+    monkeypatch.setattr(language_id, "HEAVY", heavy)
+    rng = random.Random(12)
+    stock = {"en": "the cat and dog are in this house with all of them".split(), "fr": "le chat et chien sont dans cette maison avec tous les autres".split(), "de": "die katze und der hund sind in diesem haus mit allen anderen".split()}
+    rows = [("", None, None, None), (None, "en", "x.org", "org"), ("a", "fr", None, "fr"), ("cat", None, "q", None)]
+    for i in range(150):
+        lang = rng.choice(list(stock))
+        text = " ".join(rng.choice(stock[lang if rng.random() < 0.9 else rng.choice(list(stock))]) for _ in range(rng.randrange(0, 30)))
+        host = rng.choice([None, "big.org", "big.org", "big.org", f"h{i % 9}.{lang}", "plain"])
+        rows.append((text, rng.choice([lang, lang, None, "en"]), host, None if host is None or "." not in host else host.rsplit(".", 1)[1]))
+    frame = spark.createDataFrame([(i, *r) for i, r in enumerate(rows)], "i long, text string, lang string, host string, suffix string").repartition(3)
+    got = language_id.identify(frame, declared=F.col("lang"), host=F.col("host"), suffix=F.col("suffix")).orderBy("i").collect()
+    for r, (language, sure, by_text) in zip(got, plain_languages(rows), strict=True):
+        assert (r["_language"].language, r["_language"].text_language) == (language, by_text) and abs(r["_language"].probability - sure) < 1e-9
 
 
 def test_class_of_a_word_does_not_depend_on_where_it_is_kept(spark, folder, monkeypatch):
