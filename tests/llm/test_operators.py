@@ -265,7 +265,7 @@ def test_pack_balances_cost():
 
 def test_decontamination_equals_brute_force(spark):
     rng = random.Random(6)
-    items = [(i, prose(rng, rng.randrange(8, 50), 3000)) for i in range(12)] + [(90, "too short"), (91, None), (92, "")]
+    items = [(i, prose(rng, rng.randrange(8, 50), 3000)) for i in range(12)] + [(90, "too short"), (91, None), (92, ""), (93, "W12"), (None, prose(rng, 9, 3000))]
     rows = []
     for i in range(60):
         w = prose(rng, rng.randrange(0, 150), 3000).split()
@@ -276,8 +276,8 @@ def test_decontamination_equals_brute_force(spark):
             at = rng.randrange(len(w) + 1)
             w[at:at] = [x.upper() + "," for x in leak]
         rows.append((i, " ".join(w)))
-    rows += [(100, None), (101, ""), (102, items[0][1]), (102, items[0][1])]
-    clean = lambda t: [x.strip(",") for x in words(t)]
+    rows += [(100, None), (101, ""), (102, items[0][1]), (102, items[0][1]), (103, "this is Too, short."), (None, items[3][1] + " " + items[-1][1]), (104, f"{prose(rng, 30_000, 3000)} {items[4][1]} {prose(rng, 30_000, 3000)}")]
+    clean = lambda t: [x.strip(",.") for x in words(t)]
     bag = lambda w: collections.Counter(tuple(w[i : i + 5]) for i in range(len(w) - 4))
     want = collections.Counter()
     for doc, text in rows:
@@ -285,6 +285,8 @@ def test_decontamination_equals_brute_force(spark):
         for item, t in items:
             v = clean(t)
             n = min(len(v), len(w))
+            if v and len(v) < 5:  # the whole sequence, somewhere
+                want[(doc, item, 1.0)] += any(w[k : k + len(v)] == v for k in range(len(w)))
             if len(v) < 5 or n < 5:
                 continue
             b = bag(v)
@@ -294,16 +296,24 @@ def test_decontamination_equals_brute_force(spark):
     docs, asked = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
     for block in (20_000, 4):
         found = collections.Counter((r.doc_id, r.item_id, round(r.similarity, 9)) for r in decontamination.contaminated(docs, asked, block_items=block).collect())
-        assert found == want
+        assert found == +want
+        # rows are judged by themselves, whatever their ids; other columns stay
+        wide = docs.selectExpr("doc_id", "text", "'a' AS kept", "1 AS `x.y`")
+        left = decontamination.clean(wide, asked, block_items=block)
+        guilty = {k[0] for k, n in want.items() if n}
+        assert left.columns == wide.columns and sorted(r.doc_id for r in left.collect()) == sorted(d for d, _ in rows if d not in guilty)
+    assert decontamination.clean(wide.limit(0), asked).count() == 0 and decontamination.clean(wide, asked.limit(0)).count() == len(rows)
     assert len(want) > 10 and decontamination.contaminated(docs.limit(0), asked).count() == 0 and decontamination.contaminated(docs, asked.limit(0)).count() == 0
 
 
 def test_blocks_find_all_within_radius():
     rng = np.random.default_rng(3)
     prints = rng.integers(0, 1 << 63, 40, dtype=np.uint64)
-    of = decontamination.LengthClass(1, 5, np.arange(40), prints, decontamination.block_tables(prints), [])
+    of = decontamination.LengthClass(1, 5, list(range(40)), prints, decontamination.block_tables(prints), [])
     windows = prints[rng.integers(0, 40, 200)] ^ (rng.integers(0, 1 << 63, 200, dtype=np.uint64) & rng.integers(0, 1 << 63, 200, dtype=np.uint64))
     got = set(zip(*(x.tolist() for x in decontamination.near_pairs(windows, of)), strict=True))
+    for radius in range(65):
+        assert sum(decontamination.tolerances(radius)) + decontamination.BLOCKS == radius + 1
     near = np.bitwise_count(windows[:, None] ^ prints[None, :]) <= decontamination.RADIUS
     assert got == set(zip(*(x.tolist() for x in np.nonzero(near)), strict=True))
 
@@ -602,31 +612,62 @@ def test_exchange_raises_likelihood():
     assert found[0] == 0 and set(found[1:]) <= set(range(1, k + 1))
 
 
+def licence_rows(frame):
+    return collections.Counter((r.doc_id, r.first_word, r.n_words, r.template, round(r.dice, 9)) for r in frame.collect())
+
+
 def test_licences(spark, duck, folder, odd, none):
-    got = queries.op10_licence_scan(spark, folder).toPandas().sort_values(["doc_id", "line"]).reset_index(drop=True)
-    want = duck.execute(queries.oracle_sql()["op10_licence_scan"]).df().sort_values(["doc_id", "line"]).reset_index(drop=True)
-    pd.testing.assert_frame_equal(got, want[list(got.columns)], check_dtype=False)
-    lines = [(1, "x\nReleased under the MIT License.\ny", "l"), (2, "licensed under the\napache license version 2.0", "l"), (3, "released under the permissive licence", "l"), (4, None, "l"), (5, "", "l"), (1, "x\nReleased under the MIT License.\ny", "l")]
-    rows = licences.scan(spark.createDataFrame(lines, "doc_id long, text string, licence string")).collect()
-    assert collections.Counter((r.doc_id, r.line, r.licence) for r in rows) == {(1, 1, "MIT"): 2, (1, -1, "MIT"): 2, (2, -1, "Apache-2.0"): 1}
-    assert licences.scan(odd).count() == 0 and licences.scan(none).count() == 0
+    want = duck.execute(queries.oracle_sql()["op10_licence_scan"]).df()
+    assert licence_rows(queries.op10_licence_scan(spark, folder)) == collections.Counter((r.doc_id, r.first_word, r.n_words, r.template, round(r.dice, 9)) for r in want.itertuples()) and len(want)
+    gpl = next(t for name, t in licences.TEMPLATES if name == "GPL-3.0" and t.startswith("This program"))
+    wrapped = "\n".join(f" * {gpl[i : i + 70]}" if i else f"/*\n * {gpl[:70]}" for i in range(0, len(gpl), 70) if gpl[i : i + 70])
+    wrapped = re.sub(r"(\w)\n \* (\w)", r"\1\2", wrapped)
+    full = next(t for name, t in licences.TEMPLATES if name == "MIT" and "CONTRACT" in t)
+    texts = [
+        (1, "x\nReleased under the MIT License.\ny", "old"), (2, "licensed under the\napache license version 2.0", None), (3, "released under the permissive licence", "l"), (4, None, "l"), (5, "", "l"),
+        (1, "x\nReleased under the MIT License.\ny", "old"), (6, "Licensed under the\n" + "=" * 5000 + "\nApache License, Version 2.0.", "l"), (7, "int main() {\n" + wrapped + "\n return 0; }" * 300, "l"),
+        (8, "one line of prose that says Licensed under CC BY-SA 4.0 in the middle of it", "l"), (9, f"Copyright me\n\n{full}\n", "l"), (10, "mit", "l"), (11, "the mit", "l"),
+    ]
+    frame = spark.createDataFrame(texts, "doc_id long, text string, licence string")
+    rows = licences.scan(frame).collect()
+    assert collections.Counter((r.doc_id, r.first_word, r.licence) for r in rows) == {(1, 1, "MIT"): 2, (2, 0, "Apache-2.0"): 1, (6, 0, "Apache-2.0"): 1, (7, 2, "GPL-3.0"): 1, (8, 6, "CC-BY-SA-4.0"): 1, (9, 2, "MIT"): 1}
+    assert next(r for r in rows if r.doc_id == 9).n_words > 150
+    assert licences.scan(odd).count() == 0 and licences.scan(none).count() == 0 and licences.scan(frame, templates=[("x", "one")]).count() == 0
     assert "Python" not in licences.scan(odd)._jdf.queryExecution().executedPlan().toString()
 
 
+def test_licences_equal_sql_on_edited_texts(spark, duck):
+    rng = random.Random(7)
+    vocabulary = sorted({w for _, t in licences.TEMPLATES for w in licences.words_of(t)})
+    rows = []
+    for i in range(300):
+        w = []
+        for _ in range(rng.randrange(0, 4)):
+            w += [rng.choice(vocabulary) for _ in range(rng.randrange(0, 30))]
+            part = rng.choice(licences.TEMPLATES)[1].split()
+            for _ in range(rng.choice([0, 0, 1, 2, 4])):
+                at = rng.randrange(len(part))
+                part[at : at + rng.randrange(0, 2)] = rng.choice([[], [rng.choice(vocabulary)], ["--"]])
+            w += part
+        rows.append((i, rng.choice([" ", "\n", " \n// "]).join(w)))
+    duck.register("edited", pd.DataFrame(rows, columns=["doc_id", "text"]))
+    want = duck.execute(licences.oracle("edited")).df()
+    got = licence_rows(licences.scan(spark.createDataFrame(rows, "doc_id long, text string")))
+    assert got == collections.Counter((r.doc_id, r.first_word, r.n_words, r.template, round(r.dice, 9)) for r in want.itertuples()) and len(want) > 200
+
+
 def test_licence_pivots_lose_nothing(spark):
+    """Whole texts: each that reaches the value with some template, all compared, has a match."""
     rng = random.Random(7)
-    vocabulary = sorted({w for _, t in licences.TEMPLATES for g in licences.bigrams_of(t) for w in g.split()})
+    vocabulary = sorted({w for _, t in licences.TEMPLATES for w in licences.words_of(t)})
     rows = []
     for i in range(400):
         w = rng.choice(licences.TEMPLATES)[1].split()
         for _ in range(rng.randrange(0, 5)):
             w[rng.randrange(len(w))] = rng.choice(vocabulary)
         rows.append((i, " ".join(w)))
-    got = {r.doc_id: (r.template, round(r.dice, 9)) for r in licences.scan(spark.createDataFrame(rows, "doc_id long, text string")).where("line = 0").collect()}
-    want = {}
+    got = {r.doc_id for r in licences.scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     for i, t in rows:
-        a = set(licences.bigrams_of(t))
-        best = max(((2 * len(a & set(b)) / (len(a) + len(b)), -k) for k, (_, x) in enumerate(licences.TEMPLATES) if a and (b := licences.bigrams_of(x))), default=(0, 0))
-        if best[0] >= 0.8:
-            want[i] = (-best[1], round(best[0], 9))
-    assert got == want
+        a = set(licences.bigrams_of(licences.words_of(t)))
+        if any(2 * len(a & set(b)) / (len(a) + len(b)) >= 0.8 for _, x in licences.TEMPLATES if a and (b := licences.bigrams_of(licences.words_of(x)))):
+            assert i in got
