@@ -24,6 +24,8 @@ BUCKETS = 1 << 15
 HEAVY = 1000
 #: Languages whose evidence is summed at once.
 LANGUAGES_AT_ONCE = 8
+#: Languages whose counts a task holds before it hands them on.
+LANGUAGES_HELD = 64
 #: Trigrams after which more text adds no evidence.
 SATURATION = 60.0
 #: Weight of the mean of all languages in each trigram's probability: a text of two languages goes to
@@ -57,16 +59,24 @@ def trigrams(column: pa.Array):
 def _count(languages: list[str]):
     place = {name: i for i, name in enumerate(languages)}
 
+    def cells(counts):
+        for at, of in counts.items():
+            used = np.flatnonzero(of)
+            yield pa.RecordBatch.from_arrays([pa.array(at * BUCKETS + used), pa.array(of[used])], names=["cell", "n"])
+
     def run(batches):
+        counts: dict[int, np.ndarray] = {}
         for batch in batches:
             names = np.array([place.get(x, -1) for x in batch.column(1).to_pylist()], dtype=np.int64)
-            cells = [np.zeros(0, np.int64)]
             for first, codes, bounds in trigrams(batch.column(0)):
-                own = np.repeat(names[first : first + len(bounds) - 1], np.diff(bounds))
-                held = own >= 0
-                cells.append(own[held] * BUCKETS + codes[held])
-            found, n = np.unique(np.concatenate(cells), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(found), pa.array(n)], names=["cell", "n"])
+                own = names[first : first + len(bounds) - 1]
+                for at in np.unique(own[own >= 0]).tolist():
+                    held = codes[np.repeat(own == at, np.diff(bounds))]
+                    counts[at] = counts.get(at, 0) + np.bincount(held, minlength=BUCKETS)
+                if len(counts) > LANGUAGES_HELD:
+                    yield from cells(counts)
+                    counts.clear()
+        yield from cells(counts)
 
     return run
 
@@ -196,6 +206,6 @@ def identify(rows: DataFrame, text_col: str = "text", declared: Column | None =
 
 def accepted(min_probability: float = 0.5) -> Column:
     """Is the language that all evidence favours the declared one (or none is declared), and its
-    probability high enough?"""
+    probability high enough?  Where no language is known at all, there is nothing to reject by."""
     same = F.col("_language.declared").isNull() | (F.col("_language.declared") == F.col("_language.language"))
-    return F.coalesce(same & (F.col("_language.probability") >= min_probability), F.lit(False))
+    return F.col("_language.language").isNull() | F.coalesce(same & (F.col("_language.probability") >= min_probability), F.lit(False))
