@@ -28,7 +28,7 @@ def remaining_budget(budgets: DataFrame, charges: DataFrame) -> DataFrame:
 
 def auction_counts(occurring: DataFrame, interest: DataFrame) -> DataFrame:
     """(round_id, advertiser_id, m)."""
-    return interest.select("phrase_id", "advertiser_id").join(F.broadcast(occurring), "phrase_id").groupBy("round_id", "advertiser_id").agg(F.count("*").alias("m"))
+    return interest.select("phrase_id", "advertiser_id").join(occurring, "phrase_id").groupBy("round_id", "advertiser_id").agg(F.count("*").alias("m"))
 
 
 def decay_ctr(age_micros: Column, limit_days: int = 10, base: float = 0.6, shape: str = "linear", scale_days: float = 3.0) -> Column:

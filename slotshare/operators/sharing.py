@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..functions.klist import top_k
 from ..plans import planner
@@ -102,16 +103,18 @@ def round_tradeoff(searches: DataFrame, widths: list[int]) -> DataFrame:
 def bids_as_of(history: DataFrame, rounds: DataFrame, width_micros: int) -> DataFrame:
     """(round_id, advertiser_id, bid): the last bid before each round begins.
 
-    Changes and round starts are merged per advertiser and the last bid is carried on, so no change is
-    paired with every round."""
-    changes = history.select("advertiser_id", micros(F.col("ts")).alias("at"), "change_id", "bid", F.lit(None).cast("long").alias("round_id"))
-    asked = history.select("advertiser_id").distinct().crossJoin(F.broadcast(rounds.select("round_id").distinct()))
-    probes = asked.select("advertiser_id", (F.col("round_id") * width_micros).alias("at"), F.lit((1 << 62)).alias("change_id"), F.lit(None).cast("long").alias("bid"), "round_id")
-    from pyspark.sql.window import Window
-
-    before = Window.partitionBy("advertiser_id").orderBy("at", "change_id").rowsBetween(Window.unboundedPreceding, 0)
-    carried = changes.unionAll(probes).withColumn("bid", F.last("bid", ignorenulls=True).over(before))
-    return carried.where("round_id is not null and bid is not null").select("round_id", "advertiser_id", "bid")
+    Each change is spread over the rounds until the advertiser's next one, so no change is paired with a
+    round that it does not hold for, and nothing is sent to all tasks."""
+    at, width = micros(F.col("ts")), F.lit(width_micros)
+    span = rounds.agg(F.min("round_id").alias("first"), F.max("round_id").alias("last")).first()
+    after = Window.partitionBy("advertiser_id").orderBy("at", "change_id")
+    held = history.select("advertiser_id", at.alias("at"), "change_id", "bid").withColumn("next", F.lead("at").over(after))
+    # a bid holds for the rounds that begin from its change on and before the next one
+    begin = F.greatest(F.ceil(F.col("at") / width), F.lit(span["first"]))
+    end = F.least(F.coalesce(F.ceil(F.col("next") / width) - 1, F.lit(span["last"])), F.lit(span["last"]))
+    spread = held.select("advertiser_id", "bid", begin.alias("begin"), end.alias("end")).where("begin <= end")
+    spread = spread.select(F.explode(F.sequence("begin", "end")).alias("round_id"), "advertiser_id", "bid")
+    return spread.join(rounds.select("round_id").distinct(), "round_id", "left_semi")
 
 
 def leaf_klists(member_masks: DataFrame, scores: DataFrame, k: int, salt: int = 0) -> DataFrame:
@@ -137,47 +140,89 @@ def _merge(a: list, b: list, k: int) -> list:
     return out
 
 
-def _run(k: int):
-    def run(key, leaves: pd.DataFrame, nodes: pd.DataFrame) -> pd.DataFrame:
-        rows = []
-        if len(nodes) and len(leaves):
-            nodes = nodes.sort_values("node_id")
-            fragment = {m: i for i, m in enumerate(sorted(int(x) for x in nodes["masks"].iloc[0]))}
-            for round_id, own in leaves.groupby("round_id"):
-                asked = set(int(x) for x in own["occurring"].iloc[0])
-                lists: dict[int, list] = {}
-                for mask, part in own.groupby("mask"):
-                    lists[fragment[int(mask)]] = sorted((-int(s), int(i)) for s, i in zip(part["score"], part["advertiser_id"], strict=True))
-                for n in nodes.itertuples():
-                    wanted = asked.intersection(n.phrases)
-                    if not wanted:
-                        continue
-                    if n.kind == "inner":
-                        lists[n.node_id] = _merge(lists.get(int(n.left_child), []), lists.get(int(n.right_child), []), k)
-                    for phrase in sorted(asked.intersection(n.answers)):
-                        rows.extend((round_id, phrase, r + 1, i, -s) for r, (s, i) in enumerate(lists.get(n.node_id, [])))
-        return pd.DataFrame(rows, columns=["round_id", "phrase_id", "rank", "advertiser_id", "score"])
+class _Network:
+    """A cluster's plan, and the lists of its nodes as far as asked for."""
+
+    def __init__(self, nodes: list, masks: list, k: int):
+        self.k = k
+        self.children = {n["node_id"]: (n["left_child"], n["right_child"]) for n in nodes if n["left_child"] is not None}
+        self.answers = {p: n["node_id"] for n in nodes for p in n["answers"]}
+        self.fragment = {m: i for i, m in enumerate(sorted(masks))}
+        self.lists: dict[int, list] = {}
+
+    def fill(self, leaves: list) -> None:
+        self.lists = {}
+        for e in leaves:
+            self.lists.setdefault(self.fragment[e["mask"]], []).append((-e["score"], e["advertiser_id"]))
+        for entries in self.lists.values():
+            entries.sort()
+
+    def best(self, phrase: int) -> list:
+        """Top k of a phrase; a node is merged when first asked for."""
+        root = self.answers.get(phrase)
+        stack = [] if root is None else [root]
+        while stack:
+            at = stack[-1]
+            if at in self.lists or at not in self.children:
+                stack.pop()
+                continue
+            left, right = self.children[at]
+            missing = [c for c in (left, right) if c not in self.lists and c in self.children]
+            if missing:
+                stack.extend(missing)
+                continue
+            self.lists[at] = _merge(self.lists.get(left, []), self.lists.get(right, []), self.k)
+            stack.pop()
+        return self.lists.get(root, [])
+
+
+def _run(k: int, fixed: bool):
+    """Rows of (round_id, cluster, occurring, leaves, plan, masks): a cluster's plan is read once a task,
+    and with the same bids in all rounds, so are its lists."""
+
+    def run(batches):
+        networks: dict[int, _Network] = {}
+        for batch in batches:
+            rounds, clusters, rows = batch.column(0).to_pylist(), batch.column(1).to_pylist(), []
+            for i, cluster in enumerate(clusters):
+                fresh = cluster not in networks
+                if fresh:
+                    networks[cluster] = _Network(batch.column(4)[i].as_py(), batch.column(5)[i].as_py(), k)
+                network = networks[cluster]
+                if fresh or not fixed:
+                    network.fill(batch.column(3)[i].as_py())
+                for phrase in batch.column(2)[i].as_py():
+                    rows.extend((rounds[i], phrase, r + 1, a, -score) for r, (score, a) in enumerate(network.best(phrase)))
+            columns = list(zip(*rows, strict=True)) if rows else [[]] * 5
+            kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(columns, kinds, strict=True)], names=["round_id", "phrase_id", "rank", "advertiser_id", "score"])
 
     return run
 
 
+#: Entries of plans and leaf lists up to which they are broadcast: some 50 MB.  Larger ones are joined.
+SENT_ENTRIES = 500_000
+
+
 def run_shared(nodes: DataFrame, member_masks: DataFrame, clusters: DataFrame, scores: DataFrame, occurring: DataFrame, k: int, salt: int = 0) -> DataFrame:
     """(round_id, phrase_id, rank, advertiser_id, score) of the phrases that occur in each round.
 
-    Top-k lists of the active fragments come from one pre-aggregated shuffle; the plan's merges run
-    over these short lists, one task per cluster, in the plan's order.  Only nodes that an occurring
-    phrase reaches are computed.
+    Top-k lists of the fragments come from one pre-aggregated shuffle.  A cluster's lists and its plan are
+    one row each, bounded by the planner; every (round, cluster) is a row of its own, so rounds run side
+    by side.  Only nodes that an occurring phrase reaches are merged.
     """
-    asked = occurring.join(F.broadcast(clusters.select("phrase_id", "cluster", "bit")), "phrase_id")
-    per_round = asked.groupBy("round_id", "cluster").agg(F.collect_set("phrase_id").alias("occurring"), F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))).alias("bits"))
-    if "round_id" in scores.columns:
-        leaves = leaf_klists(member_masks, scores, k, salt).join(F.broadcast(per_round), ["round_id", "cluster"])
-    else:  # bids stay for all rounds: one leaf stage serves them
-        leaves = leaf_klists(member_masks, scores, k, salt).drop("round_id").join(F.broadcast(per_round), "cluster")
-    leaves = leaves.where(F.col("mask").bitwiseAND(F.col("bits")) != 0).select("round_id", "cluster", "mask", "advertiser_id", "score", "occurring")
-    known = member_masks.groupBy("cluster").agg(F.collect_set("mask").alias("masks"))
-    plan = nodes.join(known, "cluster")
-    return leaves.groupBy("cluster").cogroup(plan.groupBy("cluster")).applyInPandas(_run(k), RESULT)
+    fixed = "round_id" not in scores.columns
+    placed = clusters.select("phrase_id", "cluster")
+    asked = occurring.join(placed, "phrase_id").groupBy("round_id", "cluster").agg(F.collect_set("phrase_id").alias("occurring"))
+    entry = F.struct("mask", "score", "advertiser_id")
+    keys = ["cluster"] if fixed else ["round_id", "cluster"]
+    leaves = leaf_klists(member_masks, scores, k, salt).groupBy(*keys).agg(F.collect_list(entry).alias("leaves"))
+    plan = nodes.groupBy("cluster").agg(F.collect_list(F.struct("node_id", "left_child", "right_child", "answers")).alias("plan"))
+    plan = plan.join(member_masks.groupBy("cluster").agg(F.collect_set("mask").alias("masks")), "cluster")
+    size, pieces = nodes.agg(F.count("*"), F.count_if(F.col("kind") == "fragment")).first()
+    small = size + pieces * k <= SENT_ENTRIES
+    rows = asked.join(F.broadcast(leaves) if small and fixed else leaves, keys).join(F.broadcast(plan) if small else plan, "cluster")
+    return rows.select("round_id", "cluster", "occurring", "leaves", "plan", "masks").mapInArrow(_run(k, fixed), RESULT)
 
 
 def fragment_cost(member_masks: DataFrame, clusters: DataFrame) -> DataFrame:

@@ -8,6 +8,7 @@ top k.  With ``ties='exact'`` they must exceed it, so that equal scores are rank
 from __future__ import annotations
 
 import heapq
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -15,6 +16,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions.klist import top_k
+from ..sources import store
 
 TRACE = "phrase_id int, rank int, advertiser_id long, score long, stop_stage long, sorted_accesses long, random_accesses long"
 
@@ -56,13 +58,18 @@ def stages(interest: DataFrame, bids: DataFrame, k: int, ties: str = "plain") ->
     rows = rows.withColumn("rb", F.row_number().over(by_bid)).withColumn("rc", F.row_number().over(by_factor)).withColumn("seen", F.least("rb", "rc"))
     at = rows.select("phrase_id", F.explode(F.array(F.struct(F.col("rb").alias("stage"), F.col("bid").alias("b"), F.lit(None).cast("long").alias("c")), F.struct(F.col("rc").alias("stage"), F.lit(None).cast("long").alias("b"), F.col("factor_q").alias("c")))).alias("x"))
     limits = at.groupBy("phrase_id", "x.stage").agg((F.max("x.b") * F.max("x.c")).alias("threshold"))
-    # the k-th best of the scores seen by each stage: it enters at the largest stage among the k best
-    # rows whose own stage and score do; the limit falls with the stage, so the first stage where k
-    # scores reach it is the k-th smallest of max(own stage, first stage with limit <= score)
-    enter = rows.join(limits, "phrase_id").where(F.col("score") > F.col("threshold") if ties == "exact" else F.col("score") >= F.col("threshold"))
-    first = enter.groupBy("phrase_id", "advertiser_id", "seen").agg(F.min("stage").alias("reached")).select("phrase_id", F.greatest("seen", "reached").alias("ready"))
+    # a row counts from the stage at which it is seen and its score reaches the limit.  Limits fall with
+    # the stage, so the number of limits above the score tells that stage: one window over rows and
+    # limits in the order of their values, and no pair of them.  The k-th row to count stops the phrase
+    late = 1 if ties == "exact" else -1  # of equal values, limits stand before or after rows
+    marks = limits.select("phrase_id", F.col("threshold").alias("value"), F.lit(0).alias("kind"), F.lit(None).cast("long").alias("seen"), F.lit(1).alias("limit"))
+    entries = rows.select("phrase_id", F.col("score").alias("value"), F.lit(late).alias("kind"), F.col("seen").cast("long").alias("seen"), F.lit(0).alias("limit"))
+    falling = Window.partitionBy("phrase_id").orderBy(F.desc("value"), "kind").rowsBetween(Window.unboundedPreceding, 0)
+    reached = marks.unionAll(entries).withColumn("above", F.sum("limit").over(falling)).where("limit = 0")
+    first = reached.select("phrase_id", F.greatest("seen", F.col("above") + 1).alias("ready"))
     size = rows.groupBy("phrase_id").agg(F.count("*").alias("n"))
-    kth = first.withColumn("r", F.row_number().over(Window.partitionBy("phrase_id").orderBy("ready"))).where(F.col("r") == k).select("phrase_id", F.col("ready").alias("stop"))
+    first = first.withColumn("r", F.row_number().over(Window.partitionBy("phrase_id").orderBy("ready"))).where(F.col("r") <= k)
+    kth = first.where(F.col("r") == k).join(size, "phrase_id").where("ready <= n").select("phrase_id", F.col("ready").alias("stop"))
     stop = size.join(kth, "phrase_id", "left").select("phrase_id", F.coalesce("stop", "n").cast("long").alias("stop_stage"), "n")
     return rows, stop
 
@@ -116,27 +123,35 @@ def threshold_pulled(interest: DataFrame, bids: DataFrame, k: int, ties: str = "
     return rows.groupBy("phrase_id").applyInPandas(_pull_phrase(k, ties), TRACE)
 
 
-def threshold_blocks(interest: DataFrame, bids: DataFrame, k: int, first: int = 64) -> DataFrame:
-    """The same in blocks: prefixes of both orders double until every phrase has stopped, so a round
-    takes about log2 of the largest stop stage in steps and reads at most twice as far.
-
-    (phrase_id, rank, advertiser_id, score, prefix)."""
+def write_orders(interest: DataFrame, bids: DataFrame, first: int = 64) -> DataFrame:
+    """Edges with their places in both orders, written once: the rows that the first ``first`` places of
+    either order name, then those of twice as many, and so on, each block a partition of its own."""
     by_bid = Window.partitionBy("phrase_id").orderBy(F.desc("bid"), "advertiser_id")
     by_factor = Window.partitionBy("phrase_id").orderBy(F.desc("factor_q"), "advertiser_id")
     rows = interest.join(bids, "advertiser_id").select("phrase_id", "advertiser_id", "bid", "factor_q", (F.col("bid") * F.col("factor_q")).alias("score"))
-    rows = rows.withColumn("rb", F.row_number().over(by_bid)).withColumn("rc", F.row_number().over(by_factor)).persist()
-    done: DataFrame | None = None
-    live = rows
-    prefix = first
+    rows = rows.withColumn("rb", F.row_number().over(by_bid)).withColumn("rc", F.row_number().over(by_factor))
+    block = F.greatest(F.lit(0), F.ceil(F.log2(F.least("rb", "rc") / F.lit(float(first))))).cast("int")
+    return store.written(rows.withColumn("block", block), by=["block"])[0]
+
+
+def threshold_blocks(orders: DataFrame, k: int, first: int = 64) -> DataFrame:
+    """The same over stored orders: prefixes of both double until every phrase has stopped, so a round
+    takes about log2 of the largest stop stage in steps and reads at most twice as far.  Each step
+    reads only the blocks of its prefix, and writes what it has found.
+
+    (phrase_id, rank, advertiser_id, score, prefix)."""
+    found, stopped, prefix, block = [], None, first, 0
     while True:
-        part = live.where((F.col("rb") <= prefix) | (F.col("rc") <= prefix))
+        part = orders.where(F.col("block") <= block)
+        part = part if stopped is None else part.join(stopped, "phrase_id", "left_anti")
         limit = part.groupBy("phrase_id").agg((F.max(F.when(F.col("rb") == prefix, F.col("bid"))) * F.max(F.when(F.col("rc") == prefix, F.col("factor_q")))).alias("limit"))
         best = top_k(part, ["phrase_id"], "score", k)
-        state = best.groupBy("phrase_id").agg(F.count("*").alias("have"), F.min("score").alias("kth")).join(limit, "phrase_id")
-        stopped = state.where(F.col("limit").isNull() | ((F.col("have") == k) & (F.col("kth") > F.col("limit")))).select("phrase_id")
-        found = best.join(stopped, "phrase_id", "left_semi").select("phrase_id", "rank", "advertiser_id", "score", F.lit(prefix).alias("prefix"))
-        done = found if done is None else done.unionAll(found)
-        live = live.join(stopped, "phrase_id", "left_anti")
-        if live.isEmpty():
-            return done
-        prefix *= 2
+        of = Window.partitionBy("phrase_id")
+        state = best.withColumn("have", F.count("*").over(of)).withColumn("kth", F.min("score").over(of)).join(limit, "phrase_id")
+        step, _ = store.written(state.select("phrase_id", "rank", "advertiser_id", "score", F.lit(prefix).alias("prefix"), (F.col("limit").isNull() | ((F.col("have") == k) & (F.col("kth") > F.col("limit")))).alias("over")))
+        found.append(step.where("over").drop("over"))
+        over = step.where("over").select("phrase_id").distinct()
+        stopped = over if stopped is None else stopped.unionAll(over)
+        if step.where("not over").isEmpty():
+            return reduce(DataFrame.unionAll, found)
+        prefix, block = prefix * 2, block + 1

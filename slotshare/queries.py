@@ -443,7 +443,7 @@ def threshold_pulled(spark, m, d):
 
 @query(oracle(_TA.replace("SELECT * FROM top", "SELECT phrase_id, rank, advertiser_id, score FROM top"), "scores"))
 def threshold_blocks(spark, m, d):
-    return threshold.threshold_blocks(m.interest, m.bids, K).drop("prefix")
+    return threshold.threshold_blocks(threshold.write_orders(m.interest, m.bids), K).drop("prefix")
 
 
 @query(oracle(_TA.replace("score_q > lim", "score_q >= lim").replace(f"SELECT * FROM top WHERE rank <= {K}", "SELECT DISTINCT phrase_id, stop_stage FROM top"), "scores"))

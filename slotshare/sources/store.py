@@ -25,11 +25,12 @@ def shared_folder(spark: SparkSession) -> str:
     return f"file://{_local['base']}"
 
 
-def written(frame: DataFrame, path: str | None = None) -> tuple[DataFrame, str]:
-    """Writes a table and reads it again: cuts lineage, and survives lost executors."""
+def written(frame: DataFrame, path: str | None = None, by: list[str] | None = None) -> tuple[DataFrame, str]:
+    """Writes a table, ``by`` columns that become partitions, and reads it again: cuts lineage, and
+    survives lost executors."""
     spark = frame.sparkSession
     path = path or f"{shared_folder(spark)}/market/{uuid.uuid4().hex}"
-    frame.write.parquet(path)
+    (frame.write.partitionBy(*by) if by else frame.write).parquet(path)
     return spark.read.schema(frame.schema).parquet(path), path
 
 
