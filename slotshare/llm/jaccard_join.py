@@ -47,6 +47,8 @@ HOT_RUN = 200_000
 SHORT_RUN, SHORT_LATER = 16, 256
 #: After so many levels of pivots, the pairs of all runs that are left are tried.
 LEVELS = 3
+#: Texts that one batch of a task holds.
+ROWS_AT_ONCE = 1024
 #: Sets of pairs that one batch of a task holds.
 PAIRS_AT_ONCE = 256
 
@@ -247,6 +249,11 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     id gets a null component and takes no part.  Other columns of ``docs`` are not read.  An empty
     table gives an empty result.
     """
+    with batches_of(docs.sparkSession, ROWS_AT_ONCE):
+        return _components(docs, id_col, text_col, percent, size)
+
+
+def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size: int) -> DataFrame:
     spark = docs.sparkSession
     texts = docs.select(F.col(id_col).cast("long").alias("node"), F.col(text_col).alias("text"))
 

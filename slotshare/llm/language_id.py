@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .wordblocks import _LOWER, _SPACE, text_slices
-from .workspace import removed, set_aside, written
+from .workspace import batches_of, removed, set_aside, written
 
 BUCKETS = 1 << 15
 #: A key of at least one in so many rows is looked up in a broadcast table, which has at most so many rows.
@@ -26,6 +26,8 @@ HEAVY = 1000
 LANGUAGES_AT_ONCE = 8
 #: Languages whose counts a task holds before it hands them on.
 LANGUAGES_HELD = 64
+#: Texts that one batch of a task holds.
+ROWS_AT_ONCE = 1024
 #: Trigrams after which more text adds no evidence.
 SATURATION = 60.0
 #: Weight of the mean of all languages in each trigram's probability: a text of two languages goes to
@@ -150,14 +152,17 @@ def identify(rows: DataFrame, text_col: str = "text", declared: Column | None =
 
     counts = np.zeros(k * BUCKETS)
     cells = base.select("text", "declared").mapInArrow(_count(languages), "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n"))
-    for cell, n in cells.toLocalIterator():  # at most languages x buckets rows
-        counts[cell] = n
+    with batches_of(spark, ROWS_AT_ONCE):
+        for cell, n in cells.toLocalIterator():  # at most languages x buckets rows
+            counts[cell] = n
     counts = counts.reshape(k, BUCKETS) + 0.5
     shares = counts / counts.sum(axis=1, keepdims=True)
     table = np.ascontiguousarray(np.log((1 - COMMON) * shares + COMMON * shares.mean(axis=0)).T)
     schema = T.StructType([T.StructField("evidence", T.ArrayType(T.DoubleType())), *base.schema.fields[1:]])
     # texts are read once more and judged once; a host and its suffix make one key, null ones too
-    judged, _ = written(base.mapInArrow(_evidence(spark.sparkContext.broadcast(table)), schema).withColumn("key", F.to_json(F.struct("host", "suffix"))), "judged")
+    judged = base.mapInArrow(_evidence(spark.sparkContext.broadcast(table)), schema).withColumn("key", F.to_json(F.struct("host", "suffix")))
+    with batches_of(spark, ROWS_AT_ONCE):
+        judged, _ = written(judged, "judged")
 
     # by grouped aggregation over all rows: agreement of declarations, and counts of each host
     place = F.when(F.exists("evidence", lambda x: x != 0), _best(F.col("evidence")).cast("int"))
