@@ -6,7 +6,7 @@ import itertools
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -117,7 +117,13 @@ def assign_general(rates: DataFrame, bids: DataFrame, k: int, auction: list[str]
     values = rates.join(bids, "advertiser_id").withColumn("value", F.col("ctr") * F.col("bid"))
     marked = top_k(values, [*keys, "slot"], "value", k)
     few = values.join(marked.select(*keys, "advertiser_id").distinct(), [*keys, "advertiser_id"], "left_semi")
-    kinds = dict(rates.dtypes)
+    return solved(few, keys)
+
+
+def solved(few: DataFrame, keys: list[str]) -> DataFrame:
+    """Best assignment of each auction's rows [auction columns], advertiser_id, slot, value, one auction a
+    task: the caller bounds the advertisers of an auction."""
+    kinds = dict(few.dtypes)
     schema = ", ".join([*(f"{c} {kinds[c]}" for c in keys), "slot int, advertiser_id long, value double"])
 
     def solve(frame: pd.DataFrame) -> pd.DataFrame:
@@ -136,6 +142,14 @@ def assign_general(rates: DataFrame, bids: DataFrame, k: int, auction: list[str]
     return few.groupBy(*keys_used).applyInPandas(solve, schema)
 
 
+def winners_general_shared(lists: DataFrame, values: DataFrame) -> DataFrame:
+    """Sharing without separability.  ``lists``: the shared plan run once per slot with the values of that
+    slot, (slot, phrase_id, advertiser_id) of the k best; ``values``: advertiser_id, slot, value.  Each
+    phrase is solved on the union of its lists, at most k * k advertisers."""
+    union = lists.select("phrase_id", "advertiser_id").distinct()
+    return solved(union.join(values, "advertiser_id").select("phrase_id", "advertiser_id", "slot", F.col("value").cast("double").alias("value")), ["phrase_id"])
+
+
 def brute_assignment(values: np.ndarray) -> float:
     """Largest total over all placements; for tests."""
     n, k = values.shape
@@ -162,8 +176,3 @@ def match_by_centroid(queries: DataFrame, items: DataFrame, dims: int = 64) -> D
     length = F.sqrt(dot(F.col("centroid"), F.col("centroid")))
     near = queries.crossJoin(F.broadcast(centroids)).select("query_id", "label", (dot(F.col("embedding"), F.col("centroid")) / length).alias("closeness"))
     return near.groupBy("query_id").agg(F.max_by("label", F.struct("closeness", -F.col("label"))).alias("phrase_id"))
-
-
-def rate_share(column: Column) -> Column:
-    """Basis points as a share."""
-    return column / F.lit(10_000.0)

@@ -155,7 +155,7 @@ def throttled_topk(rows: DataFrame, interest: DataFrame, k: int, step: int = 2,
     while True:
         keyed = edges.join(state.select("advertiser_id", "lo", "hi", "depth", "need"), "advertiser_id").withColumn("klo", F.col("lo") * F.col("factor")).withColumn("khi", F.col("hi") * F.col("factor"))
         cut = keyed.withColumn("r", F.row_number().over(kth)).where(F.col("r") <= k).groupBy("phrase_id").agg(F.when(F.count("*") == k, F.min("klo")).alias("cutoff"))
-        alive = keyed.join(F.broadcast(cut), "phrase_id").where(F.col("cutoff").isNull() | (F.col("khi") >= F.col("cutoff")))
+        alive = keyed.join(cut, "phrase_id").where(F.col("cutoff").isNull() | (F.col("khi") >= F.col("cutoff")))
         if depth >= most:
             break
         if resolve == "set":

@@ -57,6 +57,33 @@ def check_envy_free(priced: DataFrame, keys: tuple[str, ...] = ("phrase_id",)) -
     return tested.where((F.col("_up") > here + slack) | (F.col("_down") > here + slack)).drop("_up", "_down", "_paid")
 
 
+def check_truthful(ranked: DataFrame, slots: DataFrame, k: int, rule: str = "externality", percents: tuple[int, ...] = (50, 90, 110, 200)) -> DataFrame:
+    """(phrase_id, advertiser_id, percent): another bid, in percent of the value, that would serve an
+    advertiser better than the value itself.  ``ranked`` has k + 2 rows of each phrase, by true values.
+
+    The auction is resolved anew for each of them: the place among the others, the price there, and what
+    is left of the value of the clicks, all in units of score."""
+    d = [r.factor for r in slots.orderBy("slot").limit(k).collect()] + [0]
+    entry = F.struct("rank", "advertiser_id", "score")
+    lists = ranked.groupBy("phrase_id").agg(F.array_sort(F.collect_list(entry)).alias("all"))
+    rows = lists.select("phrase_id", "all", F.explode("all").alias("x"))
+    rows = rows.withColumn("others", F.filter("all", lambda y: y.advertiser_id != F.col("x.advertiser_id")))
+    factors = F.lit(d)
+
+    def gain(percent) -> F.Column:
+        mine = F.col("x.score") * percent
+        ahead = F.size(F.filter("others", lambda y: (y.score * 100 > mine) | (y.score * 100 == mine) & (y.advertiser_id < F.col("x.advertiser_id"))))
+        after = lambda j: F.coalesce(F.get("others", j)["score"], F.lit(0))
+        if rule == "externality":
+            pays = F.aggregate(F.sequence(ahead, F.lit(k - 1)), F.lit(0).cast("long"), lambda s, j: s + (F.get(factors, j) - F.get(factors, j + 1)) * after(j))
+        else:
+            pays = F.get(factors, ahead) * after(ahead)
+        return F.when(ahead < k, F.get(factors, ahead) * F.col("x.score") - pays).otherwise(0)
+
+    tried = rows.withColumn("percent", F.explode(F.array(*map(F.lit, percents))))
+    return tried.where(gain(F.col("percent")) > gain(F.lit(100))).select("phrase_id", "x.advertiser_id", "percent")
+
+
 def charge(clicks: DataFrame, budgets: DataFrame) -> DataFrame:
     """What each click is charged: its price as far as the budget goes, in click order.
 

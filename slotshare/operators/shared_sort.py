@@ -20,8 +20,8 @@ def sort_clusters(interest: DataFrame, size: int = CLUSTER) -> DataFrame:
 
 
 def sort_input(interest: DataFrame, bids: DataFrame, rates: DataFrame, size: int = CLUSTER) -> DataFrame:
-    rows = interest.join(bids, "advertiser_id").join(F.broadcast(sort_clusters(interest, size)), "phrase_id")
-    return rows.join(F.broadcast(rates), "phrase_id").select("cluster", "phrase_id", "advertiser_id", "bid", "factor_q", "sr")
+    rows = interest.join(bids, "advertiser_id").join(sort_clusters(interest, size), "phrase_id")
+    return rows.join(rates, "phrase_id").select("cluster", "phrase_id", "advertiser_id", "bid", "factor_q", "sr")
 
 
 def _tables(frame: pd.DataFrame):

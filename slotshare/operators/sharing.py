@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -68,7 +69,7 @@ def validate_plan(nodes: DataFrame, interest: DataFrame) -> DataFrame:
 def node_probability(nodes: DataFrame, rates: DataFrame) -> DataFrame:
     """(cluster, node_id, merges, used): the chance that a node is used in a round; a fragment counts
     the merges inside it."""
-    chance = plan_reach(nodes).join(F.broadcast(rates), "phrase_id").groupBy("cluster", "node_id").agg((1 - F.product(1 - F.col("sr"))).alias("used"))
+    chance = plan_reach(nodes).join(rates, "phrase_id").groupBy("cluster", "node_id").agg((1 - F.product(1 - F.col("sr"))).alias("used"))
     merges = F.when(F.col("kind") == "inner", F.lit(1)).otherwise(F.col("n_advertisers") - 1)
     return nodes.select("cluster", "node_id", merges.cast("long").alias("merges")).join(chance, ["cluster", "node_id"])
 
@@ -229,7 +230,7 @@ def fragment_cost(member_masks: DataFrame, clusters: DataFrame) -> DataFrame:
     """Merges of the plan that shares fragments only: inside fragments, and across them per phrase."""
     pieces = cluster_fragments(member_masks)
     inside = pieces.agg(F.sum(F.col("size") - 1).alias("inside"))
-    uses = pieces.join(F.broadcast(clusters), "cluster").where(F.col("mask").bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))) != 0)
+    uses = pieces.join(clusters, "cluster").where(F.col("mask").bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))) != 0)
     across = uses.groupBy("phrase_id").agg((F.count("*") - 1).alias("c")).agg(F.sum("c").alias("across"))
     return inside.crossJoin(across).select("inside", "across", (F.col("inside") + F.col("across")).alias("total_cost"))
 
@@ -246,10 +247,86 @@ def unshared_cost(interest: DataFrame, rates: DataFrame | None = None) -> DataFr
 
 
 def shared_aggregate(member_masks: DataFrame, clusters: DataFrame, values: DataFrame, value: str, kind: str) -> DataFrame:
-    """(phrase_id, result) of sum, count, max, min or mean over each phrase's advertisers, from the
+    """(phrase_id, result) of sum, count, max, min, mean, variance or product over each phrase's advertisers, from the
     partial aggregate of each fragment: fragments partition every phrase, so nothing counts twice."""
-    rows = member_masks.join(values.select("advertiser_id", value), "advertiser_id")
-    parts = rows.groupBy("cluster", "mask").agg(F.sum(value).alias("s"), F.count(value).alias("c"), F.max(value).alias("hi"), F.min(value).alias("lo"))
-    uses = parts.join(F.broadcast(clusters), "cluster").where(F.col("mask").bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))) != 0)
-    final = {"sum": F.sum("s"), "count": F.sum("c"), "max": F.max("hi"), "min": F.min("lo"), "mean": F.round(F.sum("s") / F.sum("c"), 6)}[kind]
+    rows = member_masks.join(values.select("advertiser_id", F.col(value).alias("v")), "advertiser_id")
+    x = F.col("v").cast("double")
+    parts = rows.groupBy("cluster", "mask").agg(F.sum("v").alias("s"), F.count("v").alias("c"), F.max("v").alias("hi"), F.min("v").alias("lo"), F.sum(x * x).alias("q"), F.product(x).alias("p"))
+    uses = parts.join(clusters, "cluster").where(F.col("mask").bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))) != 0)
+    mean = F.sum("s") / F.sum("c")
+    final = {
+        "sum": F.sum("s"), "count": F.sum("c"), "max": F.max("hi"), "min": F.min("lo"), "mean": F.round(mean, 6), "product": F.product("p"),
+        "variance": F.round(F.sum("q") / F.sum("c") - mean * mean, 4),
+    }[kind]
     return uses.groupBy("phrase_id").agg(final.alias("result"))
+
+
+BLOOM_BITS = 4096
+
+
+def bloom_union(member_masks: DataFrame, clusters: DataFrame, bits: int = BLOOM_BITS) -> DataFrame:
+    """(phrase_id, word, bits): a Bloom filter of one hash of each phrase's advertisers, 32 bits a word,
+    as the union of its fragments' filters."""
+    place = F.pmod(F.col("advertiser_id") * F.lit(2_654_435_761), F.lit(bits))
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), (place % 32).cast("int"))
+    parts = member_masks.groupBy("cluster", "mask", F.floor(place / 32).cast("int").alias("word")).agg(F.bit_or(bit).alias("bits"))
+    uses = parts.join(clusters, "cluster").where(F.col("mask").bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))) != 0)
+    return uses.groupBy("phrase_id", "word").agg(F.bit_or("bits").alias("bits"))
+
+
+def bloom_intersection(filters: DataFrame) -> DataFrame:
+    """(a, b, common): set bits that the filters of two phrases share, word by word."""
+    other = filters.select(F.col("phrase_id").alias("b"), "word", F.col("bits").alias("other"))
+    pairs = filters.withColumnRenamed("phrase_id", "a").join(other, "word").where("a < b")
+    return pairs.groupBy("a", "b").agg(F.sum(F.bit_count(F.col("bits").bitwiseAND(F.col("other")))).alias("common"))
+
+
+def _along(frame_nodes: pd.DataFrame, frame_parts: pd.DataFrame) -> pd.DataFrame:
+    nodes = frame_nodes.sort_values("node_id")
+    parts = dict(zip(frame_parts["mask"].astype("int64"), frame_parts["v"].astype("int64"), strict=True))
+    values = [parts[m] for m in sorted(parts)]
+    rows = []
+    for n in nodes.itertuples():
+        if n.kind == "inner":
+            values.append(values[int(n.left_child)] + int(n.sign) * values[int(n.right_child)])
+        rows.extend((int(p), int(values[n.node_id])) for p in n.answers)
+    return pd.DataFrame(rows, columns=["phrase_id", "result"])
+
+
+def run_sum_plan(nodes: DataFrame, member_masks: DataFrame, values: DataFrame, value: str) -> DataFrame:
+    """(phrase_id, result): sums along a plan whose covers are disjoint and that may subtract.  Fragment
+    sums are one aggregation; what a task gets is one cluster's plan and fragments."""
+    parts = member_masks.join(values.select("advertiser_id", F.col(value).alias("v")), "advertiser_id", "left").groupBy("cluster", "mask").agg(F.coalesce(F.sum("v"), F.lit(0)).alias("v"))
+    return nodes.groupBy("cluster").cogroup(parts.groupBy("cluster")).applyInPandas(_along, "phrase_id int, result long")
+
+
+def _replan(frame: pd.DataFrame) -> pd.DataFrame:
+    first = frame.iloc[0]
+    bits = {int(b): int(p) for b, p in zip(first["bits"], first["asked"], strict=True)}
+    held = sum(1 << b for b in bits)
+    sizes: dict[int, int] = {}
+    for mask, size in zip(frame["mask"], frame["size"], strict=True):
+        if int(mask) & held:
+            sizes[int(mask) & held] = sizes.get(int(mask) & held, 0) + int(size)
+    order = sorted(sizes)
+    queries = {p: sum(1 << i for i, m in enumerate(order) if m >> b & 1) for b, p in bits.items()}
+    few, _, _ = planner.canonical({q: t for q, t in queries.items() if t}, dict.fromkeys(queries, 1.0))
+    plan = planner.plan_shared(few, len(order), dict.fromkeys(few, 1.0), mode="certain")
+    return pd.DataFrame([(int(first["cluster"]), int(first["set_bits"]), planner.total_cost(plan, [sizes[m] for m in order]))], columns=["cluster", "set_bits", "merges"])
+
+
+def replanned_cost(member_masks: DataFrame, clusters: DataFrame, occurring: DataFrame) -> DataFrame:
+    """(round_id, merges) if each round were planned for exactly the phrases that occur in it: what a plan
+    made offline gives away.  Rounds with the same phrases of a cluster are planned once."""
+    entry = F.array_sort(F.collect_set(F.struct("bit", "phrase_id")))
+    own = F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))).alias("set_bits")
+    rounds = occurring.join(clusters, "phrase_id").groupBy("round_id", "cluster").agg(own, entry.alias("e"))
+    sets = rounds.groupBy("cluster", "set_bits").agg(F.first("e").alias("e")).select("cluster", "set_bits", F.col("e.bit").alias("bits"), F.col("e.phrase_id").alias("asked"))
+    planned = sets.join(cluster_fragments(member_masks), "cluster").groupBy("cluster", "set_bits").applyInPandas(_replan, "cluster int, set_bits long, merges long")
+    return rounds.join(planned, ["cluster", "set_bits"]).groupBy("round_id").agg(F.sum("merges").alias("merges"))
+
+
+def scans(interest: DataFrame, member_masks: DataFrame) -> DataFrame:
+    """Advertisers scanned by all phrases apart, and by a plan that scans each once a cluster."""
+    apart = interest.groupBy().agg(F.count("*").alias("apart"))
+    return apart.crossJoin(member_masks.groupBy().agg(F.count("*").alias("shared"))).select("apart", "shared", F.round(100 * (1 - F.col("shared") / F.col("apart")), 2).alias("saved_percent"))

@@ -10,8 +10,8 @@ def phrase_set_stats(phrase_sets: DataFrame, interest: DataFrame, bids: DataFram
     """(set_name, phrases, advertisers, max_bid, mean_bid, searches, searchers) for named sets of
     phrases; an advertiser or a user in several phrases of a set counts once.
 
-    Sets are few and broadcast; distinct members come from one aggregation before any statistics."""
-    sets = F.broadcast(phrase_sets)
+    Distinct members come from one aggregation before any statistics."""
+    sets = phrase_sets
     members = interest.select("phrase_id", "advertiser_id").join(sets, "phrase_id").select("set_name", "advertiser_id").distinct()
     by_bid = members.join(bids, "advertiser_id").groupBy("set_name").agg(F.count("*").alias("advertisers"), F.max("bid").alias("max_bid"), F.round(F.avg("bid"), 6).alias("mean_bid"))
     by_search = searches.join(sets, "phrase_id").groupBy("set_name").agg(F.count("*").alias("searches"), F.countDistinct("user_id").alias("searchers"))
@@ -23,7 +23,7 @@ def approximate_searchers(phrase_sets: DataFrame, searches: DataFrame) -> DataFr
     """(set_name, searchers): from one mergeable sketch per phrase, so any set of phrases is answered
     without reading searches again."""
     sketches = searches.groupBy("phrase_id").agg(F.hll_sketch_agg("user_id").alias("sketch"))
-    return sketches.join(F.broadcast(phrase_sets), "phrase_id").groupBy("set_name").agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("searchers"))
+    return sketches.join(phrase_sets, "phrase_id").groupBy("set_name").agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("searchers"))
 
 
 def rollup_bids(customers: DataFrame, nations: DataFrame, bids: DataFrame) -> DataFrame:
@@ -42,6 +42,6 @@ def overlap_pairs(interest: DataFrame) -> DataFrame:
     classes = fragments(interest)
     left = classes.select("signature", "size", F.explode("signature").alias("a"))
     pairs = left.select("a", "size", F.explode("signature").alias("b")).where("a < b").groupBy("a", "b").agg(F.sum("size").alias("common"))
-    sizes = F.broadcast(interest.groupBy("phrase_id").agg(F.count("*").alias("n")))
+    sizes = interest.groupBy("phrase_id").agg(F.count("*").alias("n"))
     both = pairs.join(sizes.select(F.col("phrase_id").alias("a"), F.col("n").alias("na")), "a").join(sizes.select(F.col("phrase_id").alias("b"), F.col("n").alias("nb")), "b")
     return both.select("a", "b", "common", F.round(F.col("common") / (F.col("na") + F.col("nb") - F.col("common")), 6).alias("jaccard"))

@@ -45,6 +45,19 @@ def shared_bid_order(bids: DataFrame, partitions: int | None = None) -> DataFram
     return spread.sortWithinPartitions(F.desc("bid"), "advertiser_id")
 
 
+def shared_positions(interest: DataFrame, bids: DataFrame) -> DataFrame:
+    """(phrase_id, pos, advertiser_id, bid) for all phrases from one order of all bids: each bid gets its
+    place among all once, and phrases sort places only.  Places are numbers within the parts of the
+    shared order, after the rows of the parts before; only the parts' sizes come together."""
+    parts, _ = store.written(shared_bid_order(bids).withColumn("part", F.spark_partition_id()))
+    within = Window.partitionBy("part").orderBy(F.desc("bid"), "advertiser_id")
+    sizes = parts.groupBy("part").agg(F.count("*").alias("n"))
+    before = sizes.withColumn("before", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("part", "before")
+    placed = parts.withColumn("at", F.row_number().over(within)).join(before, "part").select("advertiser_id", "bid", (F.col("before") + F.col("at")).alias("place"))
+    order = Window.partitionBy("phrase_id").orderBy("place")
+    return interest.select("phrase_id", "advertiser_id").join(placed, "advertiser_id").select("phrase_id", F.row_number().over(order).alias("pos"), "advertiser_id", "bid")
+
+
 def assert_bid_global(bids: DataFrame) -> DataFrame:
     """Advertisers with several bids: sorting cannot be shared over phrases then."""
     return bids.groupBy("advertiser_id").agg(F.countDistinct("bid").alias("bids")).where("bids > 1")

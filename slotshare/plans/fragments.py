@@ -33,7 +33,7 @@ def phrase_clusters(interest: DataFrame, size: int = CLUSTER) -> DataFrame:
 
 def masks(interest: DataFrame, clusters: DataFrame) -> DataFrame:
     """(cluster, mask, advertiser_id): membership strings as bits; one aggregation on the edges."""
-    edges = interest.select("phrase_id", "advertiser_id").join(F.broadcast(clusters.select("phrase_id", "cluster", "bit")), "phrase_id")
+    edges = interest.select("phrase_id", "advertiser_id").join(clusters.select("phrase_id", "cluster", "bit"), "phrase_id")
     return edges.groupBy("cluster", "advertiser_id").agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))).alias("mask"))
 
 

@@ -125,18 +125,43 @@ def plan_shared(queries: dict[int, int], n_fragments: int, rates: dict[int, floa
     renews greedy covers each time; ``'pruned'`` tries pairs of one current cover and replaces them in
     the covers that have both, which any cover allows.  ``unit='expected'`` divides the gain by the
     node's probability of being used.  ``disjoint`` keeps covers partitions, for aggregates that are
-    not idempotent; ``invertible`` also allows one subtraction per query.
+    not idempotent; ``invertible`` also allows one subtraction per query.  Queries are distinct sets.
     """
-    weight = {q: 1.0 for q in queries} if mode == "certain" else rates
+    weight = {q: 1.0 for q in queries} if mode == "certain" else dict(rates)
+    options = (mode, search, unit, disjoint)
     plan = start(queries, n_fragments)
     known = {s: i for i, s in enumerate(plan.sets)}
-    if invertible:
-        _subtract(plan, queries, known)
-    if search == "full":
-        _full(plan, queries, weight, known, unit, disjoint)
-    else:
-        _pruned(plan, queries, weight, known, unit, disjoint)
-    return plan
+    (_full if search == "full" else _pruned)(plan, queries, weight, known, unit, disjoint)
+    taken = differences(queries) if invertible else {}
+    if not taken:
+        return plan
+    # what is subtracted is a query of its own; the plan that subtracts is taken if it is cheaper
+    asked = {q: t for q, t in queries.items() if q not in taken}
+    for small, (_, extra) in taken.items():
+        if extra not in asked.values():
+            asked[("less", small)] = extra
+    other = plan_shared(asked, n_fragments, {q: rates[q if q in rates else q[1]] for q in asked}, *options)
+    at = {t: other.answers[q] for q, t in asked.items()}
+    other.answers = {q: node for q, node in other.answers.items() if q in queries}
+    for small, (large, extra) in taken.items():
+        other.answers[small] = other.add(at[queries[large]], at[extra], -1)
+    return min(plan, other, key=lambda p: expected_cost(p, weight))
+
+
+def differences(queries: dict[int, int]) -> dict[int, tuple[int, int]]:
+    """For an invertible aggregate: queries that are a larger one but for few fragments, with the larger
+    one and what it has more, where one subtraction takes fewer merges.  The larger one is not such a
+    query itself."""
+    taken: dict[int, tuple[int, int]] = {}
+    order = sorted(queries, key=lambda q: (-queries[q].bit_count(), q))
+    for small in order:
+        around = [(queries[q] & ~queries[small]).bit_count() for q in order]
+        for extra, large in sorted(zip(around, order, strict=True)):
+            fits = large != small and large not in taken and not queries[small] & ~queries[large] and extra
+            if fits and extra < queries[small].bit_count() - 1:
+                taken[small] = large, queries[large] & ~queries[small]
+                break
+    return taken
 
 
 def _answer(plan: Plan, queries: dict[int, int], known: dict[int, int]) -> None:
@@ -245,19 +270,6 @@ def _pruned(plan: Plan, queries, weight, known, unit, disjoint) -> None:
         plan.trace.append((u, v, -gain, bool(makes), left))
 
 
-def _subtract(plan: Plan, queries: dict[int, int], known: dict[int, int]) -> None:
-    """For an invertible aggregate: a query that is a larger one but for few fragments is the larger
-    one minus those; taken where that needs fewer joins."""
-    order = sorted(queries, key=lambda q: -queries[q].bit_count())
-    for small in order:
-        for large in order:
-            extra = queries[large] & ~queries[small]
-            if small in plan.answers or queries[small] & ~queries[large] or not extra or large == small:
-                continue
-            if extra.bit_count() < queries[small].bit_count() - 1 and queries[large] in known and extra in known:
-                plan.answers[small] = known[queries[small]] = plan.add(known[queries[large]], known[extra], -1)
-
-
 def plan_optimal(queries: dict[int, int], n_fragments: int, most: int = 12) -> Plan:
     """A plan of least cost by iterative deepening; tiny instances only."""
     wanted = {t for t in queries.values() if t & (t - 1)}

@@ -659,3 +659,6 @@ def host_market(spark, m, d):
     rows = pages.select(F.expr("parse_url(url, 'HOST')").alias("host"), F.regexp_extract("url", "^https?://[^/?#]+/([^/?#]*)", 1).alias("phrase")).groupBy("phrase", "host").agg(F.count("*").alias("bid"))
     best = Window.partitionBy("phrase").orderBy(F.desc("bid"), "host")
     return rows.withColumn("r", F.row_number().over(best)).where("r <= 4").drop("r")
+
+
+from . import experiments  # noqa: E402, F401  registers its queries

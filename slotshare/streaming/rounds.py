@@ -54,6 +54,9 @@ def late_rows(searches: DataFrame, width_micros: int, lateness_micros: int) -> D
 
 
 def deduplicated(searches: DataFrame, lateness: str) -> DataFrame:
+    """Searches once each; a stream keeps their ids for the lateness."""
+    if not searches.isStreaming:
+        return searches.dropDuplicates(["search_id"])
     return _timed(searches, lateness).dropDuplicatesWithinWatermark(["search_id"])
 
 
