@@ -38,9 +38,12 @@ _WORDS = re.compile(
     r"footer|header|masthead|copyright|legal|toolbar|pagination|pager|login|search|skip)(?=$|[\s_\d-])",
     re.IGNORECASE,
 )
+#: Words that name a part of the page on a container, but may as well say what a paragraph is about.
+_PARTS = re.compile(r"(?:^|[\s_-])(?:search|legal|side|rail|header|skip|login|social|widget)(?=$|[\s_\d-])", re.IGNORECASE)
+PARAGRAPHS = frozenset("p h1 h2 h3 h4 h5 h6 blockquote pre li dd dt figcaption".split())
 _ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar toolbar".split())
 _TOKEN = re.compile(
-    r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)",
+    r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>=]++|=\s*+(?:\"[^\"]*+\"|'[^']*+')?+)*+)(?:>|\Z)",
     re.DOTALL,
 )
 _RAW_END = {name: re.compile(rf"</{name}[\s/>]", re.IGNORECASE) for name in ("script", "style", "textarea", "title", "noscript", "iframe", "template")}
@@ -55,7 +58,7 @@ def _boilerplate(name: str, attributes: str) -> bool:
         return False
     for key, a, b, c in _ATTRIBUTE.findall(attributes):
         key, value = key.lower(), a or b or c
-        if key in ("class", "id") and _WORDS.search(value):
+        if key in ("class", "id") and _WORDS.search(_PARTS.sub(" ", value) if name in PARAGRAPHS else value):
             return True
         if key == "role" and value.lower() in _ROLES or key == "hidden" or key == "aria-hidden" and value.lower() == "true":
             return True
@@ -64,11 +67,11 @@ def _boilerplate(name: str, attributes: str) -> bool:
     return False
 
 
-def lines_of(page: str) -> list[tuple[str, int, int]]:
-    """(text, length outside links, number of the innermost article or main element, 0: none) of each
-    block in page order.
+def lines_of(page: str) -> list[tuple[str, int, int, bool]]:
+    """(text, length outside links, number of the innermost article or main element, 0: none, whether it
+    stands in a paragraph or heading) of each block in page order.
     Stretches taken out by their element are ``GAP`` empty lines."""
-    lines: list[tuple[str, int, int]] = []
+    lines: list[tuple[str, int, int, bool]] = []
     stack: list[tuple[str, bool]] = []  # open elements that matter, and whether each is taken out
     text: list[str] = []
     articles: list[int] = []  # numbers of the open article and main elements
@@ -79,7 +82,8 @@ def lines_of(page: str) -> list[tuple[str, int, int]]:
         nonlocal linked
         line = _BLANK.sub(" ", html.unescape("".join(text))).strip()
         if line:
-            lines.append((line, max(0, len(line) - linked), articles[-1] if articles else 0))
+            inner = next((name for name, _ in reversed(stack) if name in BLOCK), "")
+            lines.append((line, max(0, len(line) - linked), articles[-1] if articles else 0, inner in PARAGRAPHS))
         text.clear()
         linked = 0
 
@@ -89,7 +93,7 @@ def lines_of(page: str) -> list[tuple[str, int, int]]:
             if taken:
                 out -= 1
                 if not out:
-                    lines.extend([("", 0, 0)] * GAP)
+                    lines.extend([("", 0, 0, False)] * GAP)
             if name in ("article", "main"):
                 articles.pop()
             links -= name == "a"
@@ -154,7 +158,7 @@ def lines_of(page: str) -> list[tuple[str, int, int]]:
             if taken:
                 if not out:
                     flush()
-                    lines.extend([("", 0, 0)] * GAP)
+                    lines.extend([("", 0, 0, False)] * GAP)
                 out += 1
             if name in ("article", "main"):
                 seen += 1
@@ -170,14 +174,9 @@ def text_regions(sizes: list[int], window: int = WINDOW, surge: int = SURGE) ->
     """Line ranges between surge and dive points.
 
     A window's sum reaching ``surge`` starts a region, which reaches back over the non-empty lines
-    before it and on until a window without text.  When no window reaches ``surge``, the largest sum
-    stands for it."""
+    before it and on until a window without text."""
     n = len(sizes)
     sums = [sum(sizes[i : i + window]) for i in range(n)]
-    top = max(sums, default=0)
-    if not top:
-        return []
-    surge = min(surge, top)
     regions = []
     i = 0
     while i < n:
@@ -203,14 +202,21 @@ def main_text(page: str | None, window: int = WINDOW, surge: int = SURGE) -> str
     """Article text of a page, its blocks joined by empty lines; empty if there is none.
 
     Windows decide on all pages.  An article or main element is evidence only: where a region has
-    text of one, any further text of that element, links apart, is enough for a surge."""
+    text of one, any further text of that element, links apart, is enough for a surge.  On a page without
+    a surge, the largest window of article elements, or else of paragraphs and headings, stands for one;
+    without those there is no article."""
     if not page:
         return ""
     lines = lines_of(page)
-    sizes = [size for _, size, _ in lines]
+    sizes = [line[1] for line in lines]
     regions = text_regions(sizes, window, surge)
+    if not regions:
+        for held in ([line[1] if line[2] else 0 for line in lines], [line[1] if line[3] else 0 for line in lines]):
+            if top := max((sum(held[i : i + window]) for i in range(len(held))), default=0):
+                regions = text_regions(held, window, top)
+                break
     found = {lines[i][2] for begin, end in regions for i in range(begin, end) if sizes[i]} - {0}
-    regions += text_regions([size if inside in found else 0 for _, size, inside in lines], window, 1)
+    regions += text_regions([line[1] if line[2] in found else 0 for line in lines], window, 1)
     kept = sorted({i for begin, end in regions for i in range(begin, end)})
     return "\n\n".join(lines[i][0] for i in kept if lines[i][0])
 

@@ -342,9 +342,53 @@ def test_html_windows_decide_beside_articles():
     assert html_text.main_text(links) == (body * 4).strip() + "\n\nEnd."
 
 
+def test_html_odd_markup():
+    body = "words of the article go on and on here "
+    # quotes only matter after an equals sign
+    assert html_text.main_text(f'<article><p title=it"s>tail text</p><p data-x="a > b" title=\'c > d\'>{body}</p></article>') == "tail text\n\n" + body.strip()
+    # a word of a paragraph's class may say what it is about, that of a container names a part of the page
+    assert html_text.main_text(f'<article><p>{body * 3}</p><p class="search">We search for truth</p><div class="search">Find</div><p class="advert">Buy</p></article>') == (body * 3).strip() + "\n\nWe search for truth"
+    assert html_text.main_text("<div>Loading...</div>") == "" and html_text.main_text("<div><p>A short story.</p></div>") == "A short story."
+    assert html_text.main_text("<article>Two words</article><div>ok</div>") == "Two words"
+    deep = "<div>" * 5000 + f"<p>{body * 4}</p>"
+    assert html_text.main_text(deep) == (body * 4).strip() and html_text.main_text("<p " + 'a="' * 20_000) == ""
+
+
+def plain_regions(sizes, window, surge):
+    """The same line by line: a line is kept if a run of windows with text that holds a surge covers it or
+    joins it."""
+    n = len(sizes)
+    sums = [sum(sizes[i : i + window]) for i in range(n)]
+    kept = set()
+    for i in range(n):
+        if sums[i] < surge:
+            continue
+        end = i
+        while end < n and sums[end]:
+            end += 1
+        begin = i
+        while begin > 0 and any(sizes[max(0, begin - window + 1) : begin]):
+            begin -= 1
+        held = [k for k in range(begin, end) if sizes[k]]
+        if held:
+            kept.update(range(held[0], held[-1] + 1))
+    return {k for k in kept if sizes[k]}
+
+
+def test_html_windows_equal_plain_version():
+    rng = random.Random(21)
+    for _ in range(400):
+        sizes = [rng.choice([0, 0, 0, 5, 20, 60, 200]) for _ in range(rng.randrange(0, 40))]
+        for window, surge in ((3, 80), (2, 50), (4, 200)):
+            got = {i for begin, end in html_text.text_regions(sizes, window, surge) for i in range(begin, end) if sizes[i]}
+            assert got == plain_regions(sizes, window, surge)
+
+
 def test_html_table(spark):
     rows = [(1, "u", PAGE), (1, "u", PAGE), (None, None, None), (2, "v", "")]
     out = html_text.extract(spark.createDataFrame([(*r, "old") for r in rows], "page_id long, url string, html string, main_text string")).collect()
+    wide = spark.createDataFrame([(1, PAGE * 300, 5, "b")], "page_id long, html string, kept long, `x.y` string")
+    assert [(r.kept, r["x.y"], r.main_chars) for r in html_text.extract(wide).collect()] == [(5, "b", len(html_text.main_text(PAGE * 300)))] and html_text.extract(wide.limit(0)).count() == 0
     assert collections.Counter((r.page_id, r.main_chars) for r in out) == {(1, len(html_text.main_text(PAGE))): 2, (None, 0): 1, (2, 0): 1}
 
 
