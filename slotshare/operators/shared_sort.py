@@ -6,7 +6,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.sort_plan import MergeNetwork, full_sort_cost, plan_shared_sort, sort_saving
+from ..plans.sort_plan import MergeNetwork, full_sort_cost, full_sort_reads, plan_shared_sort, sort_saving
 from .threshold import pull
 
 CLUSTER = 4
@@ -58,16 +58,16 @@ def _costs(k: int):
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         interest, rates, bids, factors = _tables(frame)
         cluster, rows = int(frame["cluster"].iloc[0]), []
+        plans = {share: plan_shared_sort(interest, rates, share) for share in (True, False)}
         for method, share, lazy in (("shared on demand", True, True), ("apart on demand", False, True), ("shared upfront", True, False), ("apart upfront", False, False)):
-            plan = plan_shared_sort(interest, rates, share)
+            plan = plans[share]
             network = MergeNetwork(plan, bids)
             if lazy:
                 list(_resolve(network, interest, bids, factors, k))
+                sent = network.invocations(), network.hits
             else:
-                for q in plan.roots:
-                    for _ in network.order(q):
-                        pass
-            rows.append((cluster, method, *full_sort_cost(plan, rates), network.invocations(), network.hits))
+                sent = full_sort_reads(plan)
+            rows.append((cluster, method, *full_sort_cost(plan, rates), *sent))
         return pd.DataFrame(rows, columns=[c.split()[0] for c in COST.split(", ")])
 
     return run

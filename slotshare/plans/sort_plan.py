@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import heapq
 import math
+from collections import deque
 from dataclasses import dataclass, field
 
 
@@ -16,109 +18,133 @@ def sort_saving(rates: list[float]) -> float:
 class SortPlan:
     """Nodes over leaves (advertisers); ``serves[i]`` are the phrases whose tree has node i."""
 
-    members: list[tuple[int, ...]] = field(default_factory=list)
+    sizes: list[int] = field(default_factory=list)
+    leaves: list[int] = field(default_factory=list)
     serves: list[frozenset[int]] = field(default_factory=list)
     children: dict[int, tuple[int, int]] = field(default_factory=dict)
     roots: dict[int, int] = field(default_factory=dict)
     savings: dict[int, float] = field(default_factory=dict)
 
-    def add(self, members, serves, children=None) -> int:
-        self.members.append(members)
+    def leaf(self, advertiser: int, serves: frozenset[int]) -> int:
+        self.sizes.append(1)
+        self.leaves.append(advertiser)
         self.serves.append(serves)
-        if children:
-            self.children[len(self.members) - 1] = children
-        return len(self.members) - 1
+        return len(self.sizes) - 1
+
+    def merge(self, left: int, right: int, serves: frozenset[int]) -> int:
+        self.sizes.append(self.sizes[left] + self.sizes[right])
+        self.serves.append(serves)
+        self.children[len(self.sizes) - 1] = (left, right)
+        return len(self.sizes) - 1
+
+    def members(self, node: int) -> list[int]:
+        """Advertisers below a node."""
+        found, stack = [], [node]
+        while stack:
+            at = stack.pop()
+            if at in self.children:
+                stack.extend(self.children[at])
+            else:
+                found.append(self.leaves[at])
+        return sorted(found)
 
 
 def plan_shared_sort(interest: dict[int, set[int]], rates: dict[int, float], share: bool = True) -> SortPlan:
-    """Bottom-up: merge the two roots of equal size and disjoint members whose node saves most in
-    expectation, as long as any saves; then close each phrase's tree, smallest roots first.
+    """Bottom-up: merge the two roots of equal size that have phrases in common and whose node saves
+    most in expectation, as long as any saves; then close each phrase's tree, smallest roots first.
 
     A node is open for the phrases in which it still is a root; a merge takes its phrases from both
-    sides.  Roots with the same open phrases and size are alike, so the search runs over such classes
-    and not over pairs of advertisers.
+    sides.  The roots open for a phrase hold each of its advertisers once, so two that share a phrase
+    are disjoint.  Roots with the same open phrases and size are alike: the search runs over such
+    classes, kept in a heap, and looks again only at those that a merge has changed.
     """
     plan = SortPlan()
-    open_: dict[int, frozenset[int]] = {}
-    classes: dict[tuple[int, frozenset[int]], list[int]] = {}
+    members: dict[int, list[int]] = {}
+    for q in sorted(interest):
+        for a in interest[q]:
+            members.setdefault(a, []).append(q)
+    classes: dict[tuple[int, frozenset[int]], deque[int]] = {}
+    by_size: dict[int, set[frozenset[int]]] = {}
+    heap: list[tuple] = []
+    saving: dict[frozenset[int], float] = {}
+    changed: set[tuple[int, frozenset[int]]] = set()
 
     def put(node: int, phrases: frozenset[int]) -> None:
         if phrases:
-            open_[node] = phrases
-            classes.setdefault((len(plan.members[node]), phrases), []).append(node)
-
-    everyone = sorted(set().union(*interest.values())) if interest else []
-    for a in everyone:
-        phrases = frozenset(q for q, ids in interest.items() if a in ids)
-        put(plan.add((a,), phrases), phrases)
-    saving = {}
-
-    def value(size: int, phrases: frozenset[int]) -> float:
-        if phrases not in saving:
-            saving[phrases] = sort_saving([rates[q] for q in phrases])
-        return 2 * size * saving[phrases]
-
+            key = (plan.sizes[node], phrases)
+            classes.setdefault(key, deque()).append(node)
+            by_size.setdefault(key[0], set()).add(phrases)
+            changed.add(key)
+
+    def offer(size: int, p: frozenset[int], r: frozenset[int]) -> None:
+        both = p & r
+        left, right = classes.get((size, p)), classes.get((size, r))
+        if len(both) < 2 or not left or not right or p == r and len(left) < 2:
+            return
+        if both not in saving:
+            saving[both] = sort_saving([rates[q] for q in both])
+        u, v = left[0], left[1] if p == r else right[0]
+        if u > v:
+            u, v, p, r = v, u, r, p
+        heapq.heappush(heap, (-2 * size * saving[both], -size, u, v, tuple(sorted(p)), tuple(sorted(r))))
+
+    for a in sorted(members):
+        phrases = frozenset(members[a])
+        put(plan.leaf(a, phrases), phrases)
     while share:
-        best = None
-        keys = [k for k, nodes in classes.items() if nodes]
-        by_size: dict[int, list] = {}
-        for size, phrases in keys:
-            by_size.setdefault(size, []).append(phrases)
-        for size, sets in by_size.items():
-            for i, p in enumerate(sets):
-                for r in sets[i:]:
-                    both = p & r
-                    nodes = classes[(size, p)]
-                    if len(both) < 2 or p == r and len(nodes) < 2:
-                        continue
-                    pair = _first_pair(plan, nodes, classes[(size, r)], p == r)
-                    if pair is None:
-                        continue
-                    key = (value(size, both), size, -pair[0], -pair[1])
-                    if best is None or key > best[0]:
-                        best = (key, size, p, r, both, pair)
-        if best is None or best[0][0] <= 1e-12:
+        for size, p in changed:
+            for r in by_size[size]:
+                offer(size, p, r)
+        changed.clear()
+        if not heap or -heap[0][0] <= 1e-12:
             break
-        key, size, p, r, both, (u, v) = best
-        classes[(size, p)].remove(u)
-        classes[(size, r)].remove(v)
-        node = plan.add(tuple(sorted(plan.members[u] + plan.members[v])), both, (u, v))
-        plan.savings[node] = key[0]
-        put(node, both)
-        for x, phrases in ((u, p), (v, r)):
-            del open_[x]
-            put(x, phrases - both)
+        value, size, u, v, p, r = heapq.heappop(heap)
+        p, r = frozenset(p), frozenset(r)
+        left, right = classes[(-size, p)], classes[(-size, r)]
+        second = (left[1] if len(left) > 1 else None) if p == r else (right[0] if right else None)
+        if not left or left[0] != u or second != v:  # an older offer; the newer ones are in the heap
+            continue
+        left.popleft()
+        right.popleft()
+        changed.update({(-size, p), (-size, r)})
+        node = plan.merge(u, v, p & r)
+        plan.savings[node] = -value
+        put(node, p & r)
+        put(u, p - r)
+        put(v, r - p)
     for q in sorted(interest):
-        roots = [n for n, phrases in open_.items() if q in phrases]
+        roots = [(plan.sizes[n], n) for (_, phrases), nodes in classes.items() if q in phrases for n in nodes]
+        heapq.heapify(roots)
         while len(roots) > 1:
-            roots.sort(key=lambda n: (len(plan.members[n]), n))
-            u, v = roots[:2]
-            roots = [*roots[2:], plan.add(tuple(sorted(plan.members[u] + plan.members[v])), frozenset([q]), (u, v))]
+            (_, u), (_, v) = heapq.heappop(roots), heapq.heappop(roots)
+            node = plan.merge(u, v, frozenset([q]))
+            heapq.heappush(roots, (plan.sizes[node], node))
         if roots:
-            plan.roots[q] = roots[0]
+            plan.roots[q] = roots[0][1]
     return plan
 
 
-def _first_pair(plan: SortPlan, left: list[int], right: list[int], same: bool) -> tuple[int, int] | None:
-    """The first two disjoint nodes of two classes."""
-    for i, u in enumerate(left):
-        for v in left[i + 1 :] if same else right:
-            if len(plan.members[u]) == 1 or not set(plan.members[u]) & set(plan.members[v]):
-                return (u, v) if u < v or not same else (v, u)
-    return None
-
-
 def full_sort_cost(plan: SortPlan, rates: dict[int, float]) -> tuple[int, float]:
     """Values sent by all merge operators when every phrase is sorted to the end: worst case, and in
     expectation over the phrases that occur."""
     worst, expected = 0, 0.0
     for node in plan.children:
-        size = len(plan.members[node])
+        size = plan.sizes[node]
         worst += size
         expected += size * (1 - math.prod(1 - rates[q] for q in plan.serves[node]))
     return worst, expected
 
 
+def full_sort_reads(plan: SortPlan) -> tuple[int, int]:
+    """Values that operators produce, and those read again, when every phrase is sorted to the end: each
+    reader of a node reads all of it, and only the first has it produced."""
+    readers = dict.fromkeys(plan.children, 0)
+    for node in [*plan.roots.values(), *(c for pair in plan.children.values() for c in pair)]:
+        if node in readers:
+            readers[node] += 1
+    return sum(plan.sizes[n] for n, k in readers.items() if k), sum(plan.sizes[n] * max(0, k - 1) for n, k in readers.items())
+
+
 class MergeNetwork:
     """The plan's operators on demand: each keeps what it has sent, fills an empty register from its
     child and sends the larger register's value, so no value is merged before someone asks."""
@@ -134,7 +160,7 @@ class MergeNetwork:
         """The i-th value (negated bid, id) that the node sends, or None past its end."""
         plan = self.plan
         if node not in plan.children:
-            a = plan.members[node][0]
+            a = plan.leaves[node]
             return (-self.bids[a], a) if i == 0 else None
         sent = self.sent.setdefault(node, [])
         if i < len(sent):

@@ -118,14 +118,15 @@ def test_merge_network_sorts(seed, share):
     network = sort_plan.MergeNetwork(plan, bids)
     for q, ids in interest.items():
         assert list(network.order(q)) == sorted(ids, key=lambda a: (-bids[a], a))
-        assert set(plan.members[plan.roots[q]]) == ids
+        assert set(plan.members(plan.roots[q])) == ids
     for node, sent in network.sent.items():
-        assert len(sent) <= len(plan.members[node])
+        assert len(sent) <= plan.sizes[node]
     for u, v in plan.children.values():
-        assert not set(plan.members[u]) & set(plan.members[v])
+        assert not set(plan.members(u)) & set(plan.members(v))
     worst, expected = sort_plan.full_sort_cost(plan, rates)
     alone = sort_plan.full_sort_cost(sort_plan.plan_shared_sort(interest, rates, False), rates)
     assert network.invocations() == worst and expected <= worst
+    assert (network.invocations(), network.hits) == sort_plan.full_sort_reads(plan)
     if share:
         assert expected <= alone[1] + sum(len(s) for s in interest.values())
 
