@@ -137,31 +137,33 @@ def nearest(vectors: DataFrame, queries: DataFrame, id_col: str = "vec_id", vect
     ``query_id``, ``rank`` (from 1), ``vec_id``, ``score``; ties go to the smaller id and a row is no
     neighbour of its own id.
 
-    Vectors null, empty, all zero, or with null or non-finite components take no part, nor do
-    vectors whose length is not the most common one (the longer of equals).  Every other row is
-    coded.  The queries are a stated set, used in blocks of at most about ``query_block``; each block
-    is one pass over the codes that keeps k rows a task, so the shuffle does not grow with the
-    vectors' size.  The centre is the mean of a bounded sample: it affects speed, not results.
+    Vectors null, empty, all zero, or with null or non-finite components take no part; vectors of different
+    lengths have no distance, so each length among the queries is a search of its own.  Repeated
+    queries count once; repeated candidates each.  Other columns are not read; an empty table on either
+    side gives an empty result.  The queries are a stated set, used in blocks of at most about
+    ``query_block``; each block is one pass over the codes that keeps k rows a task, so the shuffle does
+    not grow with the vectors' size.  The centre is the mean of a bounded sample: it affects speed, not
+    results.
     """
     spark = vectors.sparkSession
-    rows = usable(vectors, id_col, vector_col)
-    sizes = rows.groupBy(F.size("vector").alias("d")).count().orderBy(F.desc("count"), F.desc("d")).limit(1).collect()
+    everything = usable(vectors, id_col, vector_col)
+    wanted = usable(queries, id_col, vector_col).dropDuplicates(["vec_id"])
     out = "query_id long, vec_id long, score double"
-    if not sizes:
-        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    dims = sizes[0].d
-    rows = rows.where(F.size("vector") == dims)
-    sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(CENTRE_SAMPLE).collect()
-    centre, turn = np.mean([r.vector for r in sample], axis=0), rotation(dims)
-    coded, _ = written(rows.mapInArrow(_coder(spark.sparkContext.broadcast((centre, turn))), CODED), "codes")
-    asked = usable(queries, id_col, vector_col).where(F.size("vector") == dims).dropDuplicates(["vec_id"])
-    blocks = max(1, -(-asked.count() // query_block))
     found = []
-    for b in range(blocks):
-        part = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).collect()
-        if part:
-            block = Queries(np.array([r.vec_id for r in part]), np.array([r.vector for r in part]), centre, turn)
-            found.append(coded.mapInArrow(_searcher(spark.sparkContext.broadcast(block), k, eps), out))
+    for dims, n in wanted.groupBy(F.size("vector").alias("d")).count().orderBy("d").collect():
+        rows = everything.where(F.size("vector") == dims)
+        sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(CENTRE_SAMPLE).collect()
+        if not sample:
+            continue
+        centre, turn = np.mean([r.vector for r in sample], axis=0), rotation(dims)
+        coded, _ = written(rows.mapInArrow(_coder(spark.sparkContext.broadcast((centre, turn))), CODED), "codes")
+        asked = wanted.where(F.size("vector") == dims)
+        blocks = max(1, -(-n // query_block))
+        for b in range(blocks):
+            part = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).collect()
+            if part:
+                block = Queries(np.array([r.vec_id for r in part]), np.array([r.vector for r in part]), centre, turn)
+                found.append(coded.mapInArrow(_searcher(spark.sparkContext.broadcast(block), k, eps), out))
     if not found:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     best = reduce(DataFrame.unionAll, found).withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id")))

@@ -216,11 +216,38 @@ def test_elias_fano():
     for n, top in ((1, 1), (5, 5), (300, 10**6), (1000, 1100), (200, 199)):
         values = np.sort(rng.integers(0, top + 1, n))
         code = token_store.EliasFano.of(values)
-        assert code.values().tolist() == values.tolist() and [code.select(i) for i in range(n)] == values.tolist()
+        assert code.selected(np.arange(n)).tolist() == values.tolist() and [code.select(i) for i in range(n)] == values.tolist()
+        some = rng.integers(0, n, 50)
+        again, stop = token_store.EliasFano.read(b"xyz" + code.tobytes(), 3)
+        assert again.selected(some).tolist() == values[some].tolist() and stop == 3 + len(code.tobytes())
         bits = 8 * (len(code.low) + len(code.high) + code.samples.nbytes)
         assert bits <= n * (3 + np.log2(max(2, (top + 1) / n))) + 64
 
 
+def test_shard_reads_single_documents():
+    rng = np.random.default_rng(8)
+    for names in ([None, None, -5, -5, 7, 2**60], list(range(100, 900, 3)), [None], [3], []):
+        sizes = rng.integers(1, 40, len(names))
+        ids = rng.integers(0, 60_000, int(sizes.sum()))
+        payload = token_store.shard_bytes(np.cumsum(sizes), names, ids, 2)
+        shard = token_store.read_shard(payload)
+        for i, name in enumerate(names):
+            start, stop = (int(x[0]) for x in shard.bounds(np.array([i])))
+            assert shard.ids[start:stop].tolist() == ids[sizes[:i].sum() : sizes[: i + 1].sum()].tolist()
+            assert shard.doc_ids(np.array([i])).tolist() == [name]
+        if len(names) > 100:  # near-minimal: under two bytes a document for both codes
+            assert len(payload) - 2 * len(ids) < 2 * len(names) + 150
+
+
+def test_token_store_of_far_ids(spark):
+    ids = [None, -(2**63), -(2**63) + 1, -7, 0, 5, 2**62, 2**63 - 1, 2**63 - 1]
+    frame = spark.createDataFrame([(i, f"text {k} here", "x", 1) for k, i in enumerate(ids)], "doc_id long, text string, ids string, `x.y` long")
+    target = workspace.work_path(spark, "store")
+    token_store.write_store(frame, target)
+    rows = token_store.read_store(spark, target).orderBy("start").collect()
+    assert [r.doc_id for r in rows] == ids and [r.start for r in rows] == np.cumsum([0, *(r.n_tokens for r in rows)])[:-1].tolist()
+
+
 def test_token_store(spark, odd, none, library):
     target = workspace.work_path(spark, "store")
     token_store.write_store(odd.repartition(3), target)
@@ -411,6 +438,10 @@ def test_nearest(spark):
             assert (np.diff(part.score) >= 0).all()
             hits += len(set(want) & set(part.vec_id))
         assert got.query_id.nunique() == 41 and hits >= 0.97 * 410
+    # other lengths are searches of their own
+    mixed = spark.createDataFrame([(i, [float(i + 1)] * (2 + i % 2), "x") for i in range(12)], "vec_id long, embedding array<float>, rank string")
+    got = nearest.nearest(mixed, mixed).toPandas()
+    assert len(got) == 60 and (got.query_id % 2 == got.vec_id % 2).all()
     few = frame.where("vec_id < 4")
     assert nearest.nearest(few, few).count() == 12 and nearest.nearest(few.limit(0), few).count() == 0
 
