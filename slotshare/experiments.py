@@ -10,7 +10,7 @@ from .functions import algebra
 from .operators import auction, budget, pricing, sharing, statistics, threshold
 from .plans import fragments as frag
 from .plans import planner
-from .queries import _AGG, _CLUSTERED, _DIST, _SETS, ORACLE, QUERIES, K, WIDTH, _ledger, _sets, query
+from .queries import _AGG, _CLUSTERED, _DIST, _SETS, ORACLE, QUERIES, K, WIDTH, _ads, _ledger, _sets, query
 from .sources import market, store
 from .sources.market import DAY, HOUR, oracle
 from .streaming import rounds as stream
@@ -73,6 +73,16 @@ def base_cost(spark, m, d):
     return frag.normalise_queries(m.interest).groupBy().agg(F.count("*").alias("phrases"), F.countDistinct("canonical_phrase_id").alias("base_cost"))
 
 
+@query(oracle(", f AS (SELECT signature, count(*) AS n FROM (SELECT advertiser_id, list_sort(list(phrase_id)) AS signature FROM interest GROUP BY 1) GROUP BY 1) SELECT (SELECT CAST(sum(n - 1) AS BIGINT) FROM f) AS inside, (SELECT CAST(sum(k - 1) AS BIGINT) FROM (SELECT q, count(*) AS k FROM (SELECT unnest(signature) AS q FROM f) GROUP BY 1)) AS across", "interest"))
+def joint_fragment_cost(spark, m, d):
+    """Fragments of all phrases at once, shared and nothing else: merges inside them and across.  With
+    many phrases, nearly every advertiser is a fragment; clusters of phrases have fewer and share more."""
+    pieces, _ = store.written(frag.fragments(m.interest))
+    inside = pieces.groupBy().agg(F.sum(F.col("size") - 1).alias("inside"))
+    across = pieces.select(F.explode("signature").alias("q")).groupBy("q").agg((F.count("*") - 1).alias("k")).groupBy().agg(F.sum("k").alias("across"))
+    return inside.crossJoin(across)
+
+
 # --- general rates --------------------------------------------------------------------------------------
 
 _BEST_OF_FOUR = """, c AS (SELECT * FROM v QUALIFY row_number() OVER (PARTITION BY phrase_id, slot ORDER BY v DESC, advertiser_id) <= 4)
@@ -401,6 +411,16 @@ ORACLE["shared_topk_throttled"] = ORACLE.pop("shared_topk_throttled_check")
 QUERIES.pop("shared_topk_throttled_check")
 
 
+@query(oracle(", r AS (SELECT phrase_id FROM rounds WHERE round_id = (SELECT max(round_id) FROM rounds)), c AS (SELECT advertiser_id, count(*) AS k FROM interest JOIN r USING (phrase_id) GROUP BY 1) SELECT advertiser_id, k AS m, round(least(bid, greatest(0, budget) / k), 6) AS throttled FROM ledger JOIN c USING (advertiser_id)", "ledger", "rounds", "interest"))
+def throttle_last_round(spark, m, d):
+    """Bids by the remaining budget in the last round, over the auctions that each advertiser is in."""
+    last = m.occurring.agg(F.max("round_id").alias("round_id"))
+    counts = budget.auction_counts(m.occurring.join(last, "round_id", "left_semi"), m.interest)
+    users = market.table(spark, d, "events").select(F.col("user_id").cast("bigint").alias("advertiser_id")).distinct()
+    rows = budget.ledger(market.advertisers(spark, d).join(users, "advertiser_id", "left_semi"), m.bids, _ads(spark, d), counts)
+    return rows.select("advertiser_id", "m", F.round(budget.throttle_simple(), 6).alias("throttled"))
+
+
 @query(oracle(_DIST + ", n AS (SELECT advertiser_id, count(*) AS l FROM ads GROUP BY 1) SELECT advertiser_id, count(DISTINCT least(spent, greatest(0, budget))) AS support, CAST(least(2 ** least(coalesce(any_value(l), 0), 40), any_value(greatest(0, budget)) + 1) AS BIGINT) AS most FROM fin JOIN ledger USING (advertiser_id) LEFT JOIN n USING (advertiser_id) GROUP BY 1", "ledger", "ads"))
 def spend_support(spark, m, d):
     """How many amounts the spend can have, and the bound: two to the number of ads, or the budget's

@@ -189,6 +189,7 @@ def forgiven(rows: DataFrame) -> DataFrame:
 
 
 POLICIES = ("ignore", "hard cut", "worst case", "mean", "expected")
+SIMULATED = 2_000_000
 POLICY = "policy string, rounds long, shown long, clicks long, revenue long, forgiven long"
 
 
@@ -234,13 +235,19 @@ def simulate(policy: str, population: list[tuple[int, int, int]], rounds: list[t
 
 def policy_revenue(population: DataFrame, occurring: DataFrame, interest: DataFrame, k: int = 2, rounds: int | None = None) -> DataFrame:
     """The policies side by side over all rounds, or the first ``rounds``, one per task.  The rounds depend on one
-    another, so a policy is sequential; the population is that of one market, sent once."""
+    another, so a policy is sequential; the population is that of one market, sent once.  A market of
+    more than ``SIMULATED`` advertisers, interests or auctions is refused: its phrases' markets can be
+    simulated one by one."""
     spark = population.sparkSession
+    held = interest.join(population.select("advertiser_id"), "advertiser_id", "left_semi")
+    for name, frame in (("advertisers", population), ("interests", held), ("auctions", occurring)):
+        if (n := frame.count()) > SIMULATED:
+            raise ValueError(f"{n} {name} are too many for a sequential simulation")
     if rounds is not None:
         occurring = occurring.where(F.col("round_id") < F.lit(occurring.agg(F.min("round_id")).first()[0] + rounds))
     asked = [(int(r.round_id), int(r.phrase_id)) for r in occurring.collect()]
     people = [(int(r.advertiser_id), int(r.bid), int(r.budget)) for r in population.collect()]
-    held = interest.join(population.select("advertiser_id"), "advertiser_id", "left_semi").groupBy("phrase_id").agg(F.array_sort(F.collect_list("advertiser_id")).alias("ids")).collect()
+    held = held.groupBy("phrase_id").agg(F.array_sort(F.collect_list("advertiser_id")).alias("ids")).collect()
     sent = spark.sparkContext.broadcast((people, asked, {int(r.phrase_id): list(r.ids) for r in held}))
 
     def run(batches):
