@@ -22,11 +22,6 @@ def merge_klists(a: Column, b: Column, k: int) -> Column:
     return F.slice(_sorted(F.array_distinct(F.concat(a, b))), 1, k)
 
 
-def klist_agg(score: Column, advertiser: Column) -> Column:
-    """The k-list of rows already cut to rank k."""
-    return _sorted(F.collect_list(F.struct(score.alias("score"), advertiser.alias("advertiser_id"))))
-
-
 def empty_klist() -> Column:
     return F.array().cast("array<struct<score:bigint,advertiser_id:bigint>>")
 

@@ -15,6 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..functions import ranks
 from ..functions.klist import top_k
 from ..sources import store
 
@@ -23,8 +24,8 @@ TRACE = "phrase_id int, rank int, advertiser_id long, score long, stop_stage lon
 
 def ctr_order(interest: DataFrame) -> DataFrame:
     """(phrase_id, pos, advertiser_id, factor_q): the fixed order by factor, made once offline."""
-    order = Window.partitionBy("phrase_id").orderBy(F.desc("factor_q"), "advertiser_id")
-    return interest.select("phrase_id", F.row_number().over(order).alias("pos"), "advertiser_id", "factor_q")
+    rows = interest.select("phrase_id", "advertiser_id", "factor_q")
+    return ranks.ranked(rows, ["phrase_id"], [F.desc("factor_q"), F.asc("advertiser_id")]).select("phrase_id", "pos", "advertiser_id", "factor_q")
 
 
 def write_ctr_order(interest: DataFrame, name: str, buckets: int = 64) -> None:
@@ -38,22 +39,11 @@ def bid_order(interest: DataFrame, bids: DataFrame) -> DataFrame:
     return interest.select("phrase_id", "advertiser_id").join(bids, "advertiser_id").select("phrase_id", F.row_number().over(order).alias("pos"), "advertiser_id", "bid")
 
 
-def shared_bid_order(bids: DataFrame, partitions: int | None = None) -> DataFrame:
-    """One order of all bids that every phrase uses: a range-partitioned sort of n rows instead of a
-    sort per phrase."""
-    spread = bids.repartitionByRange(partitions, F.desc("bid"), "advertiser_id") if partitions else bids.repartitionByRange(F.desc("bid"), "advertiser_id")
-    return spread.sortWithinPartitions(F.desc("bid"), "advertiser_id")
-
-
 def shared_positions(interest: DataFrame, bids: DataFrame) -> DataFrame:
     """(phrase_id, pos, advertiser_id, bid) for all phrases from one order of all bids: each bid gets its
-    place among all once, and phrases sort places only.  Places are numbers within the parts of the
-    shared order, after the rows of the parts before; only the parts' sizes come together."""
-    parts, _ = store.written(shared_bid_order(bids).withColumn("part", F.spark_partition_id()))
-    within = Window.partitionBy("part").orderBy(F.desc("bid"), "advertiser_id")
-    sizes = parts.groupBy("part").agg(F.count("*").alias("n"))
-    before = sizes.withColumn("before", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("part", "before")
-    placed = parts.withColumn("at", F.row_number().over(within)).join(before, "part").select("advertiser_id", "bid", (F.col("before") + F.col("at")).alias("place"))
+    place among all once, and phrases sort places only."""
+    one = F.lit(0).alias("market")
+    placed = ranks.ranked(bids.select(one, "advertiser_id", "bid"), ["market"], [F.desc("bid"), F.asc("advertiser_id")], "place").select("advertiser_id", "bid", "place")
     order = Window.partitionBy("phrase_id").orderBy("place")
     return interest.select("phrase_id", "advertiser_id").join(placed, "advertiser_id").select("phrase_id", F.row_number().over(order).alias("pos"), "advertiser_id", "bid")
 

@@ -45,7 +45,3 @@ def read(spark: SparkSession, path: str, kind: str = "parquet", schema: str | No
 def write_plan(nodes: DataFrame, path: str) -> None:
     """The plan store: nodes partitioned by cluster, so that rounds read the clusters they need."""
     nodes.write.mode("overwrite").partitionBy("cluster").parquet(path)
-
-
-def write_by_phrase(rows: DataFrame, path: str) -> None:
-    rows.repartition("phrase_id").sortWithinPartitions("phrase_id").write.mode("overwrite").partitionBy("phrase_id").parquet(path)

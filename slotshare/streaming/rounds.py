@@ -8,7 +8,9 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.window import Window
 
+from ..functions import ranks
 from ..sources.market import micros
 
 
@@ -46,11 +48,14 @@ def user_sessions(searches: DataFrame, gap: str, lateness: str) -> DataFrame:
 def late_rows(searches: DataFrame, width_micros: int, lateness_micros: int) -> DataFrame:
     """Searches that a watermark would drop when rows come in id order: rows older than the latest
     before them by more than the lateness, after their round closed."""
-    from pyspark.sql.window import Window
-
-    seen = F.max(micros(F.col("ts"))).over(Window.orderBy("search_id").rowsBetween(Window.unboundedPreceding, -1))
-    end = (F.floor(micros(F.col("ts")) / width_micros) + 1) * width_micros
-    return searches.withColumn("_seen", seen).where(F.col("_seen") - lateness_micros > end).drop("_seen")
+    parts = ranks.spread(searches.withColumn("at", micros(F.col("ts"))), [], [F.asc("search_id")])
+    back = lambda w: w.rowsBetween(Window.unboundedPreceding, -1)
+    tops = parts.groupBy("part").agg(F.max("at").alias("top"))
+    before = tops.select("part", F.max("top").over(back(Window.orderBy("part"))).alias("before"))  # one row a part
+    seen = F.greatest("before", F.max("at").over(back(Window.partitionBy("part").orderBy("search_id"))))
+    end = (F.floor(F.col("at") / width_micros) + 1) * width_micros
+    late = parts.join(before, "part").withColumn("seen", seen).where(F.col("seen") - lateness_micros > end)
+    return late.select(*searches.columns)
 
 
 def deduplicated(searches: DataFrame, lateness: str) -> DataFrame:

@@ -5,10 +5,8 @@ import pytest
 from slotshare import queries
 from tests.conftest import plain
 
-SLOW = {"shared_topk_rounds", "shared_topk_changing_bids"}
 
-
-@pytest.mark.parametrize("name", [n for n in queries.ORACLE if n not in SLOW])
+@pytest.mark.parametrize("name", list(queries.ORACLE))
 def test_equals_sql(spark, duck, folder, name):
     frame = queries.QUERIES[name](spark, folder)
     rel = duck.execute(queries.ORACLE[name])
