@@ -746,3 +746,24 @@ def test_licence_pivots_lose_nothing(spark):
         a = set(licences.bigrams_of(licences.words_of(t)))
         if any(2 * len(a & set(b)) / (len(a) + len(b)) >= 0.8 for _, x in licences.TEMPLATES if a and (b := licences.bigrams_of(licences.words_of(x)))):
             assert i in got
+
+
+def test_packing_long_text_and_other_columns(spark, library):
+    text = " ".join(f"word{i}" for i in range(30_000))
+    frame = spark.createDataFrame([(1, text, "x", 2), (2, "short", "y", 3)], "doc_id long, text string, ids string, `a.b` long")
+    rows = packing.pack_documents(frame).orderBy("doc_id", "start").collect()
+    assert [x for r in rows if r.doc_id == 1 for x in np.frombuffer(r.ids, "<u4")] == ids_of(library, text, 1)
+    assert sum(r.length for r in rows if r.doc_id == 2) == len(ids_of(library, "short", 1))
+
+
+def test_languages_of_pages(spark, folder):
+    got = queries.language_id_of_pages(spark, folder).toPandas()
+    pages = spark.read.parquet(f"{folder}/pages.parquet").toPandas()
+    assert sorted(got.page_id) == sorted(pages.page_id) and got.probability.dropna().between(0, 1).all()
+    known = got[got.declared.notna() & got.text_language.notna()]
+    assert (known.text_language == known.declared).mean() > 0.9
+
+
+def test_quality_of_an_empty_table(spark, none):
+    labels = spark.createDataFrame([], "doc_id long, quality int")
+    assert quality.scored(none, quality.learn(none, labels)).count() == 0
