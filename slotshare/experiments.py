@@ -196,6 +196,20 @@ def plan_search_compare(spark, m, d):
     return out
 
 
+@query()
+def cluster_compare(spark, m, d):
+    """What planning phrases in clusters gives away: cost by the size of the clusters, and by how phrases
+    are put together."""
+    out = None
+    for by in ("size", "overlap"):
+        for size in (2, 4, 8):
+            problem, _, _ = sharing.problems(m.interest, m.rates, size, by)
+            nodes, _ = store.written(sharing.plan_nodes(problem))
+            row = sharing.expected_cost(nodes, m.rates).select(F.lit(by).alias("by"), F.lit(size).alias("size"), "total_cost", "expected_cost")
+            out = row if out is None else out.unionAll(row)
+    return out
+
+
 @query(oracle("SELECT round_id, CAST(sum(n - 1) AS BIGINT) AS merges FROM rounds JOIN (SELECT phrase_id, count(*) AS n FROM interest GROUP BY 1) USING (phrase_id) GROUP BY 1", "rounds", "interest"))
 def round_cost_apart(spark, m, d):
     """Merges of each round when its phrases are resolved apart."""

@@ -16,10 +16,10 @@ from ..sources.market import micros
 RESULT = "round_id long, phrase_id int, rank int, advertiser_id long, score long"
 
 
-def problems(interest: DataFrame, rates: DataFrame, size: int = CLUSTER) -> tuple[DataFrame, DataFrame, DataFrame]:
+def problems(interest: DataFrame, rates: DataFrame, size: int = CLUSTER, by: str = "size") -> tuple[DataFrame, DataFrame, DataFrame]:
     """(planner input by cluster, phrase clusters, masks).  What a planner task reads is at most
     2 ** ``size`` fragments and ``size`` phrases, whatever the number of advertisers."""
-    clusters = phrase_clusters(interest, size)
+    clusters = phrase_clusters(interest, size, by)
     member_masks = masks(interest, clusters)
     pieces = cluster_fragments(member_masks)
     asked = clusters.join(rates, "phrase_id", "left").select("cluster", F.lit(None).cast("long").alias("mask"), F.lit(None).cast("long").alias("size"), "phrase_id", "bit", F.coalesce("sr", F.lit(0.0)).alias("sr"))

@@ -23,11 +23,15 @@ def fragments(interest: DataFrame, method: str = "hash") -> DataFrame:
     return rows.groupBy("signature").agg(F.count("*").alias("size"))
 
 
-def phrase_clusters(interest: DataFrame, size: int = CLUSTER) -> DataFrame:
+def phrase_clusters(interest: DataFrame, size: int = CLUSTER, by: str = "size") -> DataFrame:
     """(phrase_id, cluster, bit, advertisers): phrases in groups of ``size``, so that a membership
-    string fits a long.  Phrases are ordered by the number of advertisers, as large sets share most."""
-    counts = interest.groupBy("phrase_id").agg(F.count("*").alias("advertisers"))
-    order = F.row_number().over(Window.orderBy(F.desc("advertisers"), "phrase_id")) - 1
+    string fits a long.  Phrases are ordered by the number of advertisers, as large sets share most; or
+    by ``overlap``, for which phrases with the same least hashes of their advertisers stand together.
+    The catalogue of phrases is small by nature; its numbering is the only sort in one partition."""
+    least = [F.min(F.xxhash64("advertiser_id", F.lit(i))).alias(f"h{i}") for i in range(3)]
+    counts = interest.groupBy("phrase_id").agg(F.count("*").alias("advertisers"), *least)
+    first = [F.desc("advertisers")] if by == "size" else [F.asc(f"h{i}") for i in range(3)]
+    order = F.row_number().over(Window.orderBy(*first, "phrase_id")) - 1
     return counts.withColumn("o", order).select("phrase_id", F.expr(f"cast(o div {size} as int)").alias("cluster"), (F.col("o") % size).cast("int").alias("bit"), "advertisers")
 
 
