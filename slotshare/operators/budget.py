@@ -7,6 +7,7 @@ array of (price, ctr).
 from __future__ import annotations
 
 import hashlib
+import heapq
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -225,8 +226,8 @@ def simulate(policy: str, population: list[tuple[int, int, int]], rounds: list[t
                 m[a] = m.get(a, 0) + 1
         value = {a: policy_bid(policy, bid[a], budget[a], n, [(p, ctr) for _, p, _ in open_[a]]) for a, n in m.items()}
         for p in asked:
-            best = sorted((a for a in interest.get(p, ()) if value[a] >= 1), key=lambda a: (-value[a], a))[:k]
-            for a in best:
+            best = heapq.nsmallest(k, ((-value[a], a) for a in interest.get(p, ()) if value[a] >= 1))
+            for _, a in best:
                 coin = int(hashlib.md5(f"{number}|{p}|{a}".encode()).hexdigest()[:4], 16) / 65536
                 open_[a].append((number + delay, int(value[a]), coin < ctr))
                 shown += 1

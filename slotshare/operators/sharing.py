@@ -11,16 +11,18 @@ from pyspark.sql.window import Window
 from ..functions.klist import top_k
 from ..plans import planner
 from ..plans.fragments import CLUSTER, cluster_fragments, masks, phrase_clusters
+from ..sources import store
 from ..sources.market import micros
 
 RESULT = "round_id long, phrase_id int, rank int, advertiser_id long, score long"
 
 
 def problems(interest: DataFrame, rates: DataFrame, size: int = CLUSTER, by: str = "size") -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(planner input by cluster, phrase clusters, masks).  What a planner task reads is at most
+    """(planner input by cluster, phrase clusters, masks), the latter two written once: they are made
+    offline, like the plan.  What a planner task reads is at most
     2 ** ``size`` fragments and ``size`` phrases, whatever the number of advertisers."""
-    clusters = phrase_clusters(interest, size, by)
-    member_masks = masks(interest, clusters)
+    clusters, _ = store.written(phrase_clusters(interest, size, by))
+    member_masks, _ = store.written(masks(interest, clusters))
     pieces = cluster_fragments(member_masks)
     asked = clusters.join(rates, "phrase_id", "left").select("cluster", F.lit(None).cast("long").alias("mask"), F.lit(None).cast("long").alias("size"), "phrase_id", "bit", F.coalesce("sr", F.lit(0.0)).alias("sr"))
     rows = pieces.select("cluster", "mask", "size", F.lit(None).cast("int").alias("phrase_id"), F.lit(None).cast("int").alias("bit"), F.lit(None).cast("double").alias("sr"))
