@@ -324,7 +324,7 @@ def _packed(batches):
 def _gathered(frame: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     """Summed counts of a bounded key space, as bytes and not as row objects."""
     keys, counts = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
-    for k, c in frame.groupBy("key").agg(F.sum("c").alias("c")).mapInArrow(_packed, "keys binary, counts binary").toLocalIterator():
+    for k, c in frame.groupBy("key").agg(F.sum("c").alias("c")).mapInArrow(_packed, "keys binary, counts binary").collect():
         keys.append(np.frombuffer(bytes(k), np.int64))
         counts.append(np.frombuffer(bytes(c), np.int64))
     return np.concatenate(keys), np.concatenate(counts)
