@@ -131,13 +131,14 @@ def _prefixes(size: int, percent: int, frequency, bits, wanted: bool):
         freq, table = frequency.value, bits.value
         for batch in batches:
             batch = batch.take(pa.array(np.flatnonzero(_marked(table, batch.column(2).to_numpy()) == wanted)))
-            parts, sizes = [], []
+            parts, sizes, marks = [], [], []
             for _, found in distinct_sets(batch.column(1), size):
                 n = len(found)
+                marks.append(found.sum(dtype=np.uint64))
                 keep = n - -(-percent * n // 100) + n // EXTRA + 1 if n else 0
                 parts.append(_ordered(found, freq)[:keep])
                 sizes.append(n)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), _list(parts)], names=["node", "n", "prefix"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), _int64(np.array(marks, np.uint64)), _list(parts)], names=["node", "n", "k1", "prefix"])
 
     return run
 
@@ -150,7 +151,8 @@ def _sets(size: int, bits):
             if len(held):
                 batch = batch.take(pa.array(held))
                 parts = [found for _, found in distinct_sets(batch.column(1), size)]
-                yield pa.RecordBatch.from_arrays([batch.column(0), _list(parts)], names=["node", "items"])
+                marks = np.array([p.sum(dtype=np.uint64) for p in parts], np.uint64)
+                yield pa.RecordBatch.from_arrays([batch.column(0), _int64(marks), _list(parts)], names=["node", "k1", "items"])
 
     return run
 
@@ -245,7 +247,8 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     reachable over links, itself included).
 
     Null or empty texts, and texts of white space only, have an empty set and link with nothing;
-    texts of fewer words than ``size`` have one shingle.  Rows of equal id count as one node; a null
+    texts of fewer words than ``size`` have one shingle.  Rows of equal id are one node; if their texts
+    differ, the largest set stands for the id (of equal sizes, that of the largest fingerprint).  A null
     id gets a null component and takes no part.  Other columns of ``docs`` are not read.  An empty
     table gives an empty result.
     """
@@ -259,7 +262,8 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
 
     survey, _ = written(texts.mapInArrow(_survey(size), "node long, n long, k1 long, k2 long, page long, counts binary"), "survey")
     keys = survey.where(F.col("page").isNull()).select("node", "n", "k1", "k2")
-    shared = keys.where(F.col("node").isNotNull() & (F.col("n") > 0))
+    own = F.max(F.struct("n", "k1", "k2")).alias("k")
+    shared = keys.where(F.col("node").isNotNull() & (F.col("n") > 0)).groupBy("node").agg(own, F.count("*").alias("rows")).select("node", "k.n", "k.k1", "k.k2", "rows")
     classes, _ = written(shared.groupBy("k1", "k2", "n").agg(F.min("node").alias("rep"), F.count("*").alias("members")), "classes")
 
     pages = survey.where(F.col("page").isNotNull()).select("page", (F.spark_partition_id() % 64).alias("salt"), "counts")
@@ -271,15 +275,15 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     send = spark.sparkContext.broadcast
     sent = send(frequency)
 
-    # texts of classes with several members go by way of a join, which keeps the representative;
-    # a filter of fixed size sorts out most others, which stand for themselves
-    several = shared.join(classes.where("members > 1").select("k1", "k2", "n", "rep"), ["k1", "k2", "n"])
-    bits = send(_filter_of(several.select("node")))
+    # texts of classes with several members, and of ids with several rows, go by way of a join, which keeps
+    # the representative; a filter of fixed size sorts out most others, which stand for themselves
+    several = shared.join(classes.where("members > 1").select("k1", "k2", "n"), ["k1", "k2", "n"], "left_semi")
+    bits = send(_filter_of(several.select("node").unionAll(shared.where("rows > 1").select("node"))))
     spotted = texts.where(F.col("node").isNotNull()).withColumn("spot", _spot())
-    schema = "node long, n long, prefix array<long>"
+    schema = "node long, n long, k1 long, prefix array<long>"
     doubtful = spotted.mapInArrow(_prefixes(size, percent, sent, bits, True), schema)
     alone = spotted.mapInArrow(_prefixes(size, percent, sent, bits, False), schema)
-    doubtful = doubtful.join(classes.select(F.col("rep").alias("node"), "n"), ["node", "n"], "left_semi")
+    doubtful = doubtful.join(classes.select(F.col("rep").alias("node"), "n", "k1"), ["node", "n", "k1"], "left_semi")
     rows = doubtful.unionAll(alone).select("node", "n", F.posexplode("prefix").alias("p", "s"))
     packed = F.shiftleft("n", 32).bitwiseOR(F.col("p").cast("long")).alias("np")
     # a frequent shingle's run is cut by salt, as no run may grow with the corpus
@@ -311,11 +315,12 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     rows = rows.select("node", "n", "d", "rank", "e.s", "e.p", F.explode(F.array(_band("n", percent), _band("n", percent) + 1)).alias("band"))
     rows = rows.select(F.xxhash64("s", "band").alias("k"), "band", "node", "n", "d", "p", "rank", F.lit(True).alias("core"))
     # the sets of all nodes of the index, for all levels
-    items, items_at = _items_of(texts, index.select("node"), size)
+    nodes, nodes_at = written(index.select("node").join(classes.select(F.col("rep").alias("node"), "k1"), "node"), "nodes")
+    items, items_at = _items_of(texts, nodes, size)
 
     links: list[DataFrame] = []
     done: list[DataFrame] = []
-    spent = [index_at, items_at]
+    spent = [index_at, nodes_at, items_at]
     labels = None
     for level in range(LEVELS + 1):
         brief = SHORT_LATER if level else SHORT_RUN
@@ -375,7 +380,6 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     members = shared.join(classes, ["k1", "k2", "n"]).select("node", "rep")
     if labels is not None:
         members = members.join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("node", F.coalesce("comp", "rep").alias("rep"))
-    members = members.groupBy("node").agg(F.min("rep").alias("rep"))
     return keys.join(members, "node", "left").select(F.col("node").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("rep", "node").alias("component_id"))
 
 
@@ -398,11 +402,11 @@ def _band(n: str, percent: int):
 
 
 def _items_of(texts: DataFrame, nodes: DataFrame, size: int) -> tuple[DataFrame, str]:
-    """Shingle sets of some nodes.  A filter skips most other texts before anything is shuffled; the
+    """Shingle sets of some (node, k1).  A filter skips most other texts before anything is shuffled; the
     join then decides."""
-    sent = texts.sparkSession.sparkContext.broadcast(_filter_of(nodes))
-    sets = texts.where(F.col("node").isNotNull()).withColumn("spot", _spot()).mapInArrow(_sets(size, sent), "node long, items array<long>")
-    return written(sets.join(nodes, "node", "left_semi").dropDuplicates(["node"]), "items")
+    sent = texts.sparkSession.sparkContext.broadcast(_filter_of(nodes.select("node")))
+    sets = texts.where(F.col("node").isNotNull()).withColumn("spot", _spot()).mapInArrow(_sets(size, sent), "node long, k1 long, items array<long>")
+    return written(sets.join(nodes, ["node", "k1"], "left_semi").dropDuplicates(["node"]).select("node", "items"), "items")
 
 
 def oracle(table: str = "documents", percent: int = 75, size: int = SHINGLE) -> str:

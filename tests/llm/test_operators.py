@@ -94,6 +94,21 @@ def test_jaccard_components_odd(spark, odd, none):
     assert jaccard_join.jaccard_components(none).count() == 0
 
 
+def test_jaccard_ids_with_several_texts(spark):
+    """The largest text stands for an id; equal rows are one."""
+    rng = random.Random(31)
+    rows = near_copies(5, 3, 8)
+    twice = [(i, t) for i, t in rows] + [(i, t) for i, t in rows[::2]] + [(i, " ".join(t.split()[:9])) for i, t in rows[::3]]
+    longest = {}
+    for i, t in twice:
+        longest[i] = max(longest.get(i, ""), t, key=lambda x: len(shingles(x)))
+    want = brute_components(list(longest.items()))
+    rng.shuffle(twice)
+    got = jaccard_join.jaccard_components(spark.createDataFrame(twice, "doc_id long, text string").repartition(3)).collect()
+    assert len(got) == len(twice) and all(r.component_id == want[r.doc_id][1] for r in got)
+    assert collections.Counter((r.doc_id, r.n_shingles) for r in got) == collections.Counter((i, len(shingles(t))) for i, t in twice)
+
+
 def test_salted_runs(spark, monkeypatch):
     monkeypatch.setattr(jaccard_join, "HOT_RUN", 5)
     rows = near_copies(2)
