@@ -320,7 +320,7 @@ def subtracting_plan_cost(spark, m, d):
 
 _DEVIATE = f"""r AS (SELECT * FROM ranked WHERE rank <= {K + 2}),
 o AS (SELECT x.phrase_id, x.advertiser_id AS x, x.score AS mine, y.advertiser_id AS y, y.score, row_number() OVER (PARTITION BY x.phrase_id, x.advertiser_id ORDER BY y.score DESC, y.advertiser_id) AS p FROM r x JOIN r y ON x.phrase_id = y.phrase_id AND x.advertiser_id <> y.advertiser_id),
-pct(percent) AS (VALUES (50), (90), (100), (110), (200)),
+pct(percent) AS (VALUES (50), (90), (95), (98), (99), (100), (101), (110), (200)),
 places AS (SELECT phrase_id, x, mine, percent, 1 + count(*) FILTER (score * 100 > mine * percent OR score * 100 = mine * percent AND y < x) AS pos FROM o, pct GROUP BY 1, 2, 3, 4),
 ds AS (SELECT slot, slot_factor AS d, slot_factor - coalesce(lead(slot_factor) OVER (ORDER BY slot), 0) AS step FROM slots),
 u AS (SELECT a.phrase_id, a.x, percent, d * mine - coalesce((SELECT sum(step * score) FROM o JOIN ds ON slot = p WHERE o.phrase_id = a.phrase_id AND o.x = a.x AND p >= pos), 0) AS ext, d * (mine - coalesce((SELECT score FROM o WHERE o.phrase_id = a.phrase_id AND o.x = a.x AND p = pos), 0)) AS nxt FROM places a JOIN ds ON slot = pos),

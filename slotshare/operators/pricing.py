@@ -57,7 +57,7 @@ def check_envy_free(priced: DataFrame, keys: tuple[str, ...] = ("phrase_id",)) -
     return tested.where((F.col("_up") > here + slack) | (F.col("_down") > here + slack)).drop("_up", "_down", "_paid")
 
 
-def check_truthful(ranked: DataFrame, slots: DataFrame, k: int, rule: str = "externality", percents: tuple[int, ...] = (50, 90, 110, 200)) -> DataFrame:
+def check_truthful(ranked: DataFrame, slots: DataFrame, k: int, rule: str = "externality", percents: tuple[int, ...] = (50, 90, 95, 98, 99, 101, 110, 200)) -> DataFrame:
     """(phrase_id, advertiser_id, percent): another bid, in percent of the value, that would serve an
     advertiser better than the value itself.  ``ranked`` has k + 2 rows of each phrase, by true values.
 
