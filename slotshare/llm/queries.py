@@ -49,6 +49,7 @@ def language_id_of_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     markup = F.nullif(F.regexp_extract("html", r"(?i)<html[^>]*\slang\s*=\s*[\"']?([a-zA-Z]{2,3})", 1), F.lit(""))
     host = F.lower(F.expr("try_parse_url(url, 'HOST')"))
     rows = pages.select("page_id", F.col(html_text.MAIN).alias("text"), F.lower(markup).alias("markup"), host.alias("host"))
+    rows, _ = workspace.written(rows, "main-texts")
     found = language_id.identify(rows, declared=F.col("markup"), host=F.col("host"), suffix=language_id.suffix_of(F.col("host")), keep=["page_id"])
     return found.select("page_id", "_language.*", language_id.accepted().alias("accepted"))
 
