@@ -10,7 +10,7 @@ from .functions import algebra
 from .operators import auction, budget, pricing, sharing, statistics, threshold
 from .plans import fragments as frag
 from .plans import planner
-from .queries import _AGG, _CLUSTERED, _DIST, _SETS, ORACLE, QUERIES, K, WIDTH, _ads, _ledger, _sets, query
+from .queries import _AGG, _CLUSTERED, _DIST, _SETS, _TA, ORACLE, QUERIES, K, WIDTH, _ads, _ledger, _sets, query
 from .sources import market, store
 from .sources.market import DAY, HOUR, oracle
 from .streaming import rounds as stream
@@ -413,6 +413,47 @@ def approximate_searchers_error(spark, m, d):
     return sketched.join(exact, "set_name").select("set_name", (F.abs(F.col(about) - F.col("n")) <= 0.1 * F.col("n")).alias("close"))
 
 
+_STAGES = _TA[: _TA.index("seen AS (")].rstrip().rstrip(",")
+
+
+@query(oracle(_STAGES + " SELECT t.phrase_id, CAST(stage AS INTEGER) AS stage, lim AS threshold FROM t JOIN stop USING (phrase_id) WHERE stage <= stop", "scores"))
+def threshold_trace(spark, m, d):
+    """The stages of the threshold algorithm as a table function, one call a phrase."""
+    threshold.register_functions(spark)
+    m.interest.join(m.bids, "advertiser_id").select("phrase_id", "advertiser_id", "bid", "factor_q").createOrReplaceTempView("slotshare_edges")
+    return spark.sql(f"SELECT phrase_id, stage, threshold FROM threshold_trace(TABLE(slotshare_edges) PARTITION BY (phrase_id), {K})")
+
+
+@query(oracle(f"SELECT phrase_id, rank, advertiser_id, score FROM ranked WHERE rank <= {K}", "ranked"))
+def winners_lateral(spark, m, d):
+    """Winners of every phrase by a lateral subquery with a limit."""
+    auction.scored(m.interest, m.bids, m.factors).createOrReplaceTempView("slotshare_scored")
+    m.interest.select("phrase_id").distinct().createOrReplaceTempView("slotshare_phrases")
+    return spark.sql(f"""SELECT p.phrase_id, CAST(row_number() OVER (PARTITION BY p.phrase_id ORDER BY score DESC, advertiser_id) AS INT) AS rank, advertiser_id, score
+        FROM slotshare_phrases p, LATERAL (SELECT advertiser_id, score FROM slotshare_scored s WHERE s.phrase_id = p.phrase_id ORDER BY score DESC, advertiser_id LIMIT {K})""")
+
+
+@query(oracle("SELECT c_mktsegment AS segment, n_regionkey, count(*) AS advertisers, CAST(sum(bid) AS BIGINT) AS sum_bid FROM customer JOIN bids ON c_custkey = advertiser_id JOIN nation ON c_nationkey = n_nationkey GROUP BY CUBE (c_mktsegment, n_regionkey)", "bids"))
+def bids_cube(spark, m, d):
+    """Bids by segment and region, with all totals."""
+    placed = market.table(spark, d, "customer").join(m.bids, F.col("c_custkey") == F.col("advertiser_id")).join(market.table(spark, d, "nation"), F.col("c_nationkey") == F.col("n_nationkey"))
+    return placed.cube(F.col("c_mktsegment").alias("segment"), "n_regionkey").agg(F.count("*").alias("advertisers"), F.sum("bid").alias("sum_bid"))
+
+
+@query(oracle("SELECT phrase_id, quantile_cont(bid, 0.5) AS median, round(quantile_cont(bid, 0.9), 6) AS p90, CAST(sum(bid) FILTER (bid >= 300) AS BIGINT) AS large FROM scores GROUP BY 1", "scores"))
+def bid_quantiles(spark, m, d):
+    """Median and ninth decile of the bids of each phrase, and the sum of the large ones."""
+    rows = m.interest.join(m.bids, "advertiser_id")
+    return rows.groupBy("phrase_id").agg(F.expr("percentile(bid, 0.5)").alias("median"), F.round(F.expr("percentile(bid, 0.9)"), 6).alias("p90"), F.expr("sum(bid) FILTER (WHERE bid >= 300)").alias("large"))
+
+
+@query(oracle("SELECT kind, advertiser_id FROM (SELECT 'both' AS kind, advertiser_id FROM (SELECT advertiser_id FROM interest WHERE phrase_id = 0 INTERSECT SELECT advertiser_id FROM interest WHERE phrase_id = 1) UNION ALL SELECT 'first only', advertiser_id FROM (SELECT advertiser_id FROM interest WHERE phrase_id = 0 EXCEPT SELECT advertiser_id FROM interest WHERE phrase_id = 1))", "interest"))
+def interest_algebra(spark, m, d):
+    """Intersection and difference of two interest sets, the pieces that two phrases share and do not."""
+    first, second = (m.interest.where(F.col("phrase_id") == q).select("advertiser_id") for q in (0, 1))
+    return first.intersect(second).select(F.lit("both").alias("kind"), "advertiser_id").unionAll(first.exceptAll(second).select(F.lit("first only"), "advertiser_id"))
+
+
 # --- budgets --------------------------------------------------------------------------------------------------
 
 
@@ -435,6 +476,14 @@ def throttle_last_round(spark, m, d):
     return rows.select("advertiser_id", "m", F.round(budget.throttle_simple(), 6).alias("throttled"))
 
 
+@query(ORACLE["throttle_exact"])
+def throttle_exact_sql(spark, m, d):
+    """The exact throttled bid as a function of SQL."""
+    budget.register_functions(spark)
+    _ledger(spark, m, d).createOrReplaceTempView("slotshare_ledger")
+    return spark.sql("SELECT advertiser_id, round(throttled_bid(bid, budget, m, ads), 4) AS throttled FROM slotshare_ledger WHERE m > 0")
+
+
 @query(oracle(_DIST + ", n AS (SELECT advertiser_id, count(*) AS l FROM ads GROUP BY 1) SELECT advertiser_id, count(DISTINCT least(spent, greatest(0, budget))) AS support, CAST(least(2 ** least(coalesce(any_value(l), 0), 40), any_value(greatest(0, budget)) + 1) AS BIGINT) AS most FROM fin JOIN ledger USING (advertiser_id) LEFT JOIN n USING (advertiser_id) GROUP BY 1", "ledger", "ads"))
 def spend_support(spark, m, d):
     """How many amounts the spend can have, and the bound: two to the number of ads, or the budget's

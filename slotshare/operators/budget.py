@@ -88,6 +88,11 @@ def throttled_bid(bid: pd.Series, budget: pd.Series, m: pd.Series, ads: pd.Serie
     return pd.Series([bounds.throttle_exact(int(b), int(x), int(k), _ads(a)) for b, x, k, a in zip(bid, budget, m, ads, strict=True)], dtype=float)
 
 
+def register_functions(spark) -> None:
+    """``throttled_bid(bid, budget, m, ads)`` for SQL."""
+    spark.udf.register("throttled_bid", throttled_bid)
+
+
 def throttle_exact(rows: DataFrame) -> DataFrame:
     """Ledger rows with ``throttled``; only rows that need it go to Python.  Those in no auction are
     left out."""

@@ -126,6 +126,42 @@ def threshold_pulled(interest: DataFrame, bids: DataFrame, k: int, ties: str = "
     return rows.groupBy("phrase_id").applyInPandas(_pull_phrase(k, ties), TRACE)
 
 
+@F.udtf(returnType="phrase_id int, stage int, threshold long, seen int, kth long")
+class ThresholdTrace:
+    """Stages of the algorithm on the rows (phrase_id, advertiser_id, bid, factor_q) of one phrase: the limit
+    for unseen advertisers, how many are seen, and the k-th best score so far (null before there is one).
+
+    Called as ``threshold_trace(TABLE(rows) PARTITION BY (phrase_id), k)``: a phrase must fit a task."""
+
+    def __init__(self):
+        self.rows, self.k = [], 0
+
+    def eval(self, row, k: int):
+        self.rows.append((row["advertiser_id"], row["bid"], row["factor_q"], row["phrase_id"]))
+        self.k = k
+
+    def terminate(self):
+        by_bid = sorted(self.rows, key=lambda r: (-r[1], r[0]))
+        by_factor = sorted(self.rows, key=lambda r: (-r[2], r[0]))
+        best, seen = [], set()
+        for stage, (x, y) in enumerate(zip(by_bid, by_factor, strict=True), 1):
+            for r in (x, y):
+                if r[0] not in seen:
+                    seen.add(r[0])
+                    heapq.heappush(best, r[1] * r[2])
+                    if len(best) > self.k:
+                        heapq.heappop(best)
+            limit, kth = x[1] * y[2], best[0] if len(best) == self.k else None
+            yield x[3], stage, limit, len(seen), kth
+            if kth is not None and kth > limit:
+                return
+
+
+def register_functions(spark) -> None:
+    """``threshold_trace`` for SQL."""
+    spark.udtf.register("threshold_trace", ThresholdTrace)
+
+
 def write_orders(interest: DataFrame, bids: DataFrame, first: int = 64) -> DataFrame:
     """Edges with their places in both orders, written once: the rows that the first ``first`` places of
     either order name, then those of twice as many, and so on, each block a partition of its own."""
