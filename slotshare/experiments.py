@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import math
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .functions import algebra
+from .functions import algebra, klist
 from .operators import auction, budget, pricing, sharing, statistics, threshold
 from .plans import fragments as frag
 from .plans import planner
@@ -149,7 +151,7 @@ x AS (SELECT DISTINCT seed, list(a ORDER BY a) AS members FROM e GROUP BY seed,
 @query(_COIN_SETS + "SELECT CAST(seed AS INTEGER) AS seed, p / 20 AS probability, round(sum(len(members) - 1) * p / 20, 6) AS apart FROM x, range(1, 21) r(p) GROUP BY seed, p")
 def coin_sweep_apart(spark, m, d):
     """Expected merges apart for each seed and probability of the queries."""
-    sets = _coin_edges(spark, d).where("source = 'coin'").groupBy("seed", "phrase_id").agg(F.array_sort(F.collect_set("advertiser_id")).alias("members")).select("seed", "members").distinct()
+    sets = _coin_sets(spark, d)
     rows = sets.select("seed", F.size("members").alias("n"), F.explode(F.sequence(F.lit(1), F.lit(20))).alias("p"))
     return rows.groupBy("seed", "p").agg(F.sum(F.col("n") - 1).alias("n")).select("seed", (F.col("p") / 20).alias("probability"), F.round(F.col("n") * F.col("p") / 20, 6).alias("apart"))
 
@@ -231,23 +233,84 @@ def syntactic_sharing(spark, m, d):
     """Merges left when only common sub-expressions are shared: queries with an even number of
     advertisers add them from the left, others from the right.  Without axioms the two kinds share
     nothing; commuting operands makes them share prefixes."""
-    sets = _coin_edges(spark, d).where("source = 'coin'").groupBy("seed", "phrase_id").agg(F.array_sort(F.collect_set("advertiser_id")).alias("members")).select("seed", "members").distinct()
+    sets = _coin_sets(spark, d)
     flags = {"none": (False,) * 5, "commutative": (False, False, False, True, False)}
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
-        expressions = []
-        for members in frame["members"]:
-            names = [f"{int(a):06d}" for a in members]
-            left = names[0]
-            for name in names[1:]:
-                left = (left, name)
-            expressions.append(algebra.right_deep(names[::-1]) if len(names) % 2 else left)
+        expressions = [_expressions(members)[len(members) % 2] for members in frame["members"]]
         rows = [(int(frame["seed"].iloc[0]), name, len(algebra.plan_syntactic(expressions, of))) for name, of in flags.items()]
         return pd.DataFrame(rows, columns=["seed", "axioms", "merges"])
 
     return sets.groupBy("seed").applyInPandas(run, "seed int, axioms string, merges long")
 
 
+def _coin_sets(spark: SparkSession, d: str) -> DataFrame:
+    """(seed, members): the distinct queries of each seed."""
+    edges = _coin_edges(spark, d).where("source = 'coin'")
+    return edges.groupBy("seed", "phrase_id").agg(F.array_sort(F.collect_set("advertiser_id")).alias("members")).select("seed", "members").distinct()
+
+
+def _expressions(members) -> list:
+    """Two ways to write a query: adding from the left, and from the right in the other order."""
+    names = [f"{int(a):06d}" for a in members]
+    left = names[0]
+    for name in names[1:]:
+        left = (left, name)
+    return [left, algebra.right_deep(names[::-1])]
+
+
+@query(_COIN_SETS + "SELECT CAST(seed AS INTEGER) AS seed, axioms, CAST(n AS BIGINT) AS forms FROM (SELECT seed, 'none' AS axioms, sum(CASE WHEN len(members) > 1 THEN 2 ELSE 1 END) AS n FROM x GROUP BY 1 UNION ALL SELECT seed, 'semilattice', count(*) FROM x GROUP BY 1)")
+def canonical_forms(spark, m, d):
+    """Forms of all expressions of the queries, each written in two ways: in a semilattice, equal sets of
+    variables are one form."""
+    flags = {"none": (False,) * 5, "semilattice": (True, True, True, True, False)}
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        written = [e for members in frame["members"] for e in _expressions(members)]
+        assert all(algebra.same_query(a, b) for a, b in zip(written[::2], written[1::2], strict=True))
+        rows = [(int(frame["seed"].iloc[0]), name, len({algebra.canonical(e, of) for e in written})) for name, of in flags.items()]
+        return pd.DataFrame(rows, columns=["seed", "axioms", "forms"])
+
+    return _coin_sets(spark, d).groupBy("seed").applyInPandas(run, "seed int, axioms string, forms long")
+
+
+@query(_COIN_SETS + "SELECT CAST(seed AS INTEGER) AS seed, CAST(len(members) AS INTEGER) AS size, count(*) AS queries, CAST(len(members) - 1 AS INTEGER) AS merges, CAST(len(members) - 1 AS INTEGER) AS chain_depth, CAST(ceil(log2(len(members))) AS INTEGER) AS balanced_depth FROM x WHERE len(members) > 1 GROUP BY 1, 2, 4, 5, 6")
+def completion_shapes(spark, m, d):
+    """Completing queries without sharing: as many merges in a chain as in a balanced tree, but less deep."""
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        n = int(frame["size"].iloc[0])
+        target = {0: (1 << n) - 1}
+        chain, balanced = (planner.plan_without_sharing(target, n, shape) for shape in ("chain", "balanced"))
+        assert planner.total_cost(chain) == planner.total_cost(balanced)
+        return pd.DataFrame([(int(frame["seed"].iloc[0]), n, len(frame), planner.total_cost(chain), max(chain.levels()), max(balanced.levels()))], columns=["seed", "size", "queries", "merges", "chain_depth", "balanced_depth"])
+
+    sets = _coin_sets(spark, d).select("seed", F.size("members").alias("size")).where("size > 1")
+    return sets.groupBy("seed", "size").applyInPandas(run, "seed int, size int, queries long, merges int, chain_depth int, balanced_depth int")
+
+
+@query(f"SELECT CAST(range AS INTEGER) AS seed, TRUE AS least_first, TRUE AS within FROM range(1, {SEEDS + 1})")
+def plan_optimum_ratio(spark, m, d):
+    """Extra cost of the greedy against a best plan on tiny queries (four advertisers, three phrases of
+    each seed): no less, and within one and the logarithm of the advertisers."""
+    rows = _coin_edges(spark, d).where("source = 'coin' and phrase_id < 3")
+    few = rows.select("advertiser_id").distinct().orderBy("advertiser_id").limit(4)
+    everyone = spark.range(1, SEEDS + 1).select(F.col("id").cast("int").alias("seed"), F.lit(None).cast("int").alias("phrase_id"), F.lit(None).cast("long").alias("advertiser_id"))
+    held = rows.join(few, "advertiser_id", "left_semi").select("seed", "phrase_id", "advertiser_id").unionAll(everyone)
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        known = frame.dropna()
+        place = {a: i for i, a in enumerate(sorted(set(known["advertiser_id"])))}
+        sets = {sum(1 << place[a] for a in set(part["advertiser_id"])) for _, part in known.groupby("phrase_id")}
+        few = {i: t for i, t in enumerate(sorted(sets)) if t & (t - 1)}
+        greedy = planner.plan_shared(few, len(place), dict.fromkeys(few, 1.0), search="full")
+        extra = planner.total_cost(greedy) - len(few)
+        least = planner.total_cost(planner.plan_optimal(few, len(place))) - len(few)
+        return pd.DataFrame([(int(frame["seed"].iloc[0]), least <= extra, extra <= least * (1 + math.log(max(1, len(place)))) + 1e-9)], columns=["seed", "least_first", "within"])
+
+    return held.groupBy("seed").applyInPandas(run, "seed int, least_first boolean, within boolean")
+
+
 # --- aggregates ---------------------------------------------------------------------------------------------
 
 
@@ -263,6 +326,15 @@ def shared_product_result(spark, m, d):
     return sharing.shared_aggregate(m.problem[2], m.problem[1], shares, "miss", "product").select("phrase_id", F.round(F.log10("result"), 8).alias("result"))
 
 
+@query(oracle(_SETS + f"SELECT set_name, CAST(r AS INTEGER) AS rank, advertiser_id, score FROM (SELECT *, row_number() OVER (PARTITION BY set_name ORDER BY score DESC, advertiser_id) AS r FROM (SELECT DISTINCT set_name, advertiser_id, score FROM sets JOIN scores USING (phrase_id))) WHERE r <= {K}", "phrases", "scores"))
+def klists_of_sets(spark, m, d):
+    """The best of each set of phrases, from the lists of its phrases by the merge of k-lists."""
+    lists = m.winners(K).groupBy("phrase_id").agg(F.collect_list(F.struct("score", "advertiser_id")).alias("l"))
+    merged = F.aggregate(F.collect_list("l"), klist.empty_klist(), lambda s, x: klist.merge_klists(s, x, K))
+    rows = _sets(m).join(lists, "phrase_id").groupBy("set_name").agg(merged.alias("l"))
+    return rows.select("set_name", F.posexplode("l").alias("at", "e")).select("set_name", (F.col("at") + 1).alias("rank"), "e.advertiser_id", "e.score")
+
+
 _BLOOM = f", f AS (SELECT phrase_id, CAST(h // 32 AS INTEGER) AS word, bit_or(1::BIGINT << CAST(h % 32 AS INTEGER)) AS bits FROM (SELECT phrase_id, (advertiser_id * 2654435761) % {sharing.BLOOM_BITS} AS h FROM interest) GROUP BY 1, 2) "
 
 
