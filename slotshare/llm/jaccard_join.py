@@ -33,7 +33,7 @@ from pyspark.sql.window import Window
 
 from .components import connected
 from .wordblocks import SHINGLE, mix, shingles_of, text_slices, words_of
-from .workspace import batches_of, removed, written
+from .workspace import batches_of, removed, swept, written
 
 BUCKETS = 1 << 22
 PAGE = 4096
@@ -260,8 +260,8 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     spark = docs.sparkSession
     texts = docs.select(F.col(id_col).cast("long").alias("node"), F.col(text_col).alias("text"))
 
-    survey, _ = written(texts.mapInArrow(_survey(size), "node long, n long, k1 long, k2 long, page long, counts binary"), "survey")
-    keys = survey.where(F.col("page").isNull()).select("node", "n", "k1", "k2")
+    survey, survey_at = written(texts.mapInArrow(_survey(size), "node long, n long, k1 long, k2 long, page long, counts binary"), "survey")
+    keys, _ = written(survey.where(F.col("page").isNull()).select("node", "n", "k1", "k2"), "keys")
     own = F.max(F.struct("n", "k1", "k2")).alias("k")
     shared = keys.where(F.col("node").isNotNull() & (F.col("n") > 0)).groupBy("node").agg(own, F.count("*").alias("rows")).select("node", "k.n", "k.k1", "k.k2", "rows")
     classes, _ = written(shared.groupBy("k1", "k2", "n").agg(F.min("node").alias("rep"), F.count("*").alias("members")), "classes")
@@ -272,6 +272,7 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     frequency = np.zeros(BUCKETS, dtype=np.int32)
     for page, _, counts in pages.toLocalIterator():
         frequency[page * PAGE : (page + 1) * PAGE] = np.frombuffer(bytes(counts), dtype="<i4")
+    removed(spark, survey_at)
     send = spark.sparkContext.broadcast
     sent = send(frequency)
 
@@ -308,6 +309,7 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     # one row a set: labels are joined to sets and not to their shingles
     index, index_at = written(thin.join(shared_runs, "s", "left_semi").groupBy("node", "n").agg(F.collect_list(F.struct("s", "p")).alias("entries")), "index")
     removed(spark, thin_at)
+    swept(spark)
 
     # the rank decides which set of a run is its pivot: the more shingles it shares with others, the
     # nearer it is to the middle of its family
@@ -370,6 +372,7 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
         if longest > brief and not last:
             done.append(found.where("d is not null").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
         labels = connected(reduce(DataFrame.unionAll, links))
+        swept(spark)
         if last or longest <= brief:
             break
         rows = found.where("d is not null").select(F.col("a").alias("node"), "b", "band", "n", "d", "core", F.posexplode("prefix").alias("p", "s"))

@@ -158,15 +158,23 @@ def identify(rows: DataFrame, text_col: str = "text", declared: Column | None =
     counts = counts.reshape(k, BUCKETS) + 0.5
     shares = counts / counts.sum(axis=1, keepdims=True)
     table = np.ascontiguousarray(np.log((1 - COMMON) * shares + COMMON * shares.mean(axis=0)).T)
-    schema = T.StructType([T.StructField("evidence", T.ArrayType(T.DoubleType())), *base.schema.fields[1:]])
-    # texts are read once more and judged once; a host and its suffix make one key, null ones too
-    judged = base.mapInArrow(_evidence(spark.sparkContext.broadcast(table)), schema).withColumn("key", F.to_json(F.struct("host", "suffix")))
+    sent = spark.sparkContext.broadcast(table)
+
+    def judge(frame: DataFrame) -> DataFrame:
+        return frame.mapInArrow(_evidence(sent), T.StructType([T.StructField("evidence", T.ArrayType(T.DoubleType())), *frame.schema.fields[1:]]))
+
+    # a host and its suffix make one key, null ones too.  Rows that are given back without their text are
+    # judged once and written; whole rows are judged for the counts and for the result, not written again
+    keyed = base.withColumn("key", F.to_json(F.struct("host", "suffix")))
+    light = keep is not None and text_col not in keep
+    judged = judge(keyed)
     with batches_of(spark, ROWS_AT_ONCE):
-        judged, _ = written(judged, "judged")
+        judged = written(judged, "judged")[0] if light else judged
 
     # by grouped aggregation over all rows: agreement of declarations, and counts of each host
     place = F.when(F.exists("evidence", lambda x: x != 0), _best(F.col("evidence")).cast("int"))
-    seen, seen_at = written(judged.groupBy("declared", "key", "host", "suffix", place.alias("l")).count(), "seen")
+    with batches_of(spark, ROWS_AT_ONCE):
+        seen, seen_at = written(judged.groupBy("declared", "key", "host", "suffix", place.alias("l")).count(), "seen")
     by_declared = seen.where("declared is not null and l is not null").groupBy("declared", "l").agg(F.sum("count").alias("n")).collect()
     agree = np.full((k, k), 0.05 * DECLARED_WEIGHT / k) + np.eye(k) * 0.95 * DECLARED_WEIGHT
     for name, l, n in by_declared:
@@ -192,7 +200,7 @@ def identify(rows: DataFrame, text_col: str = "text", declared: Column | None =
     priors, _ = written(priors.select("key", "rows", F.when(F.col("own").isNull(), below).otherwise(lean(F.col("own"), below)).alias("prior")), "priors")
     removed(spark, seen_at)
 
-    fused = _looked_up(judged, priors, "key", "rows")
+    fused = _looked_up(judged, priors, "key", "rows") if light else judge(_looked_up(keyed, priors, "key", "rows").select(*keyed.columns, "prior"))
     prior = F.transform("prior", lambda x: F.log(x))
     said = F.create_map(*[x for i, name in enumerate(languages) for x in (F.lit(name), F.array(*[F.lit(float(v)) for v in agree[i]]))])
     nothing = F.array(*[F.lit(0.0)] * k)

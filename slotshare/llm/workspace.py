@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import contextlib
+import gc
 import shutil
 import tempfile
 import uuid
@@ -70,6 +71,13 @@ def batches_of(spark: SparkSession, rows: int):
         spark.conf.set(name, before)
 
 
+def swept(spark: SparkSession) -> None:
+    """Lets go of the shuffle files of steps that are over: Spark deletes them when the driver has collected
+    what refers to them, which a driver with little to do may not do for long."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def removed(spark: SparkSession, *paths: str) -> None:
     """Deletes work tables that nothing reads any more."""
     jvm = spark.sparkContext._jvm
