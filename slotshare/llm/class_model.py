@@ -25,7 +25,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -330,18 +330,17 @@ def _gathered(frame: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(keys), np.concatenate(counts)
 
 
-def _core_words(vocabulary: DataFrame, limit: int) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes and counts of all words that occur at least so often that there are at most ``limit`` of
-    them, and twice or more; and of the end."""
-    end = int(END.astype(np.int64))
-    least, kept = 2, 0
+def _in_core(vocabulary: DataFrame, limit: int) -> Column:
+    """Is a word of the vocabulary in the core: the end, or one of the ``limit`` commonest words that occur
+    twice or more, the first by hash of equally common ones?"""
+    held = F.col("word") == int(END.astype(np.int64))
+    kept = 0
     for c, n in vocabulary.where("c > 1").groupBy("c").count().orderBy(F.desc("c")).toLocalIterator():
+        if kept + n > limit:
+            last = vocabulary.where(F.col("c") == c).orderBy("word").limit(limit - kept).agg(F.max("word")).first()[0]
+            return held | (F.col("c") > c) | ((F.col("c") == c) & (F.col("word") <= last) if last is not None else F.lit(False))
         kept += n
-        if kept > limit:
-            least = c + 1
-            break
-    held = vocabulary.where((F.col("c") >= least) | (F.col("word") == end))
-    return _gathered(held.select(F.col("word").alias("key"), "c"))
+    return held | (F.col("c") > 1)
 
 
 def learn(texts: DataFrame, text_col: str = "text", core_words: int = CORE_WORDS) -> tuple[Model, DataFrame]:
@@ -354,7 +353,8 @@ def learn(texts: DataFrame, text_col: str = "text", core_words: int = CORE_WORDS
     texts = texts.select(F.col(text_col).alias("text"))
     vocabulary, vocabulary_at = written(texts.mapInArrow(_count_words, "word long, opened long, c long").groupBy("word").agg(F.max("opened").alias("opened"), F.sum("c").alias("c")), "vocabulary")
     total, distinct, repeated = vocabulary.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*"), F.count_if(F.col("c") > 1)).first()
-    found, counts = _core_words(vocabulary, core_words)
+    core_word = _in_core(vocabulary, core_words)
+    found, counts = _gathered(vocabulary.where(core_word).select(F.col("word").alias("key"), "c"))
     hashes = found.view(np.uint64)
     order = np.argsort(hashes)
     hashes, counts = hashes[order], counts[order]
@@ -394,8 +394,7 @@ def learn(texts: DataFrame, text_col: str = "text", core_words: int = CORE_WORDS
         best, best_at = written(spark.createDataFrame([], "word long, best long"), "best")
     core = Core(words, counts, classes)
     learned = F.when(F.col("c") > 1, F.coalesce("best", F.lit(1))).otherwise(F.col("opened") + CLASSES + 1)
-    least = int(counts[hashes != END].min()) if (hashes != END).any() else 1 << 62
-    others = vocabulary.where((F.col("c") < least) & (F.col("word") != int(END.astype(np.int64))))
+    others = vocabulary.where(~core_word)
     rest, _ = written(others.join(best, "word", "left").select("word", "c", learned.cast("long").alias("cls")), "rest")
     removed(spark, vocabulary_at, best_at)
     n = CLASSES + 1 + OPEN_CLASSES

@@ -677,15 +677,15 @@ def test_language_equals_plain_version(spark, heavy, monkeypatch):
 
 
 def test_class_of_a_word_does_not_depend_on_where_it_is_kept(spark, folder, monkeypatch):
-    docs = spark.read.parquet(f"{folder}/documents.parquet").select("doc_id", "text").limit(300).localCheckpoint()
+    docs = spark.read.parquet(f"{folder}/documents.parquet").select("doc_id", "text")
     monkeypatch.setattr(class_model, "EXCHANGE_WORDS", 200)
     got = []
     for core in (300, 1 << 20):
-        monkeypatch.setattr(class_model, "CORE_WORDS", core)
-        model, rest = class_model.learn(docs.where("doc_id % 5 > 0"))
+        model, rest = class_model.learn(docs.where("doc_id % 5 > 0"), core_words=core)
+        assert len(model.core.counts) <= core + 1 and (core > 300 or len(model.core.counts) >= 300)
         assert rest.where(f"(c > 1) != (cls between 1 and {class_model.CLASSES})").count() == 0
         got.append((model.moves, {r.doc_id: r.score for r in class_model.scored(docs, model, rest).collect()}))
-        known = {r.word: r.cls for r in rest.collect()} | dict(zip(model.core.hashes.view(np.int64).tolist(), model.core.classes.tolist(), strict=True))
+        known = {r.word: r.cls for r in rest.collect()} | dict(zip(model.core.words.hashes.view(np.int64).tolist(), model.core.classes.tolist(), strict=True))
         got[-1] += (known,)
     assert got[0][2] == got[1][2] and np.allclose(got[0][0], got[1][0])
     assert got[0][1].keys() == got[1][1].keys() and all(abs(x - got[1][1][i]) < 1e-6 * abs(x) for i, x in got[0][1].items())
