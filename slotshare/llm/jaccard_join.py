@@ -273,6 +273,7 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     for page, _, counts in pages.toLocalIterator():
         frequency[page * PAGE : (page + 1) * PAGE] = np.frombuffer(bytes(counts), dtype="<i4")
     removed(spark, survey_at)
+    swept(spark)
     send = spark.sparkContext.broadcast
     sent = send(frequency)
 
@@ -301,6 +302,7 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
         rows.withColumn("run", F.count("*").over(run)).where(kept).select("s", "node", F.shiftright("np", 32).alias("n"), F.col("np").bitwiseAND(F.lit(0xFFFFFFFF)).alias("p")),
         "index",
     )
+    swept(spark)
     # a set with too few shingles that any other has in its prefix links with none: its partner has at
     # least percent of its size, and they share more than a 1 / EXTRA of the smaller one
     enough = index.groupBy("node", "n").agg(F.count("*").alias("c")).where(F.col("c") > F.expr(f"n * {percent} div {100 * EXTRA}")).select("node")
