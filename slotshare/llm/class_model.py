@@ -30,13 +30,15 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .wordblocks import text_slices, words_of
-from .workspace import removed, set_aside, written
+from .workspace import batches_of, removed, set_aside, written
 
 EXCHANGE_WORDS = 1024
 CORE_WORDS = 1 << 19
 CLASSES = 48
 OPEN_CLASSES = 32
 SWEEPS = 12
+#: Texts that one batch of a task holds.
+ROWS_AT_ONCE = 4096
 FLOOR = 0.1
 DISCOUNT = 0.5
 TRANSITION_FLOOR = 5.0
@@ -348,6 +350,11 @@ def learn(texts: DataFrame, text_col: str = "text", core_words: int = CORE_WORDS
 
     Null and empty texts are their end alone, repeated rows count each; other columns are not read.  From
     an empty table comes a model that knows no word."""
+    with batches_of(texts.sparkSession, ROWS_AT_ONCE):
+        return _learn(texts, text_col, core_words)
+
+
+def _learn(texts: DataFrame, text_col: str, core_words: int) -> tuple[Model, DataFrame]:
     spark = texts.sparkSession
     send = spark.sparkContext.broadcast
     texts = texts.select(F.col(text_col).alias("text"))
@@ -494,7 +501,8 @@ def scored(docs: DataFrame, model: Model, rest: DataFrame, text_col: str = "text
     long, double, longs = T.LongType(), T.DoubleType(), T.ArrayType(T.LongType())
     schema = T.StructType([*(T.StructField(name, kind) for name, kind in zip(SCORED, (long, long, long, double, double, longs, longs), strict=True)), rows.schema["kept"]])
     sent = spark.sparkContext.broadcast(model)
-    part, _ = written(rows.mapInArrow(_score(sent), schema), "scored")
+    with batches_of(spark, ROWS_AT_ONCE):
+        part, _ = written(rows.mapInArrow(_score(sent), schema), "scored")
 
     tail = part.select("_row", F.explode(F.arrays_zip("words", "turns")).alias("w")).select("_row", F.col("w.words").alias("word"), F.col("w.turns").alias("turn"))
     tail = tail.join(rest, "word", "left").groupBy("_row").agg(F.collect_list(F.struct("turn", F.coalesce("c", F.lit(0)).alias("c"), F.coalesce("cls", F.lit(0)).alias("cls"))).alias("t"))
