@@ -104,16 +104,16 @@ def _survey(size: int):
     return run
 
 
-def _added(kind: str):
-    def run(key, frame):
-        total = np.zeros(PAGE, dtype=np.int64)
-        for blob in frame["counts"]:
-            total += np.frombuffer(blob, dtype=kind)
-        frame = frame.head(1).copy()
-        frame["counts"] = [np.minimum(total, (1 << 31) - 1).astype(np.int32).tobytes()]
-        return frame
-
-    return run
+def _added(batches):
+    """Sums of the pages of a task, added up as they come: a task holds one sum a page."""
+    total: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for page, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            if page not in total:
+                total[page] = np.zeros(PAGE, dtype=np.int64)
+            total[page] += np.frombuffer(blob, dtype=np.uint8)
+    for page, counts in total.items():
+        yield pa.RecordBatch.from_arrays([pa.array([page], pa.int64()), pa.array([np.minimum(counts, (1 << 31) - 1).astype(np.int32).tobytes()], pa.binary())], names=["page", "counts"])
 
 
 def _ordered(found: np.ndarray, frequency: np.ndarray) -> np.ndarray:
@@ -124,13 +124,15 @@ def _marked(bits: np.ndarray, spots: np.ndarray) -> np.ndarray:
     return ((bits[spots >> 3] >> (spots & 7).astype(np.uint8)) & 1).astype(bool)
 
 
-def _prefixes(size: int, percent: int, frequency, bits, wanted: bool):
-    """Prefixes of the texts whose filter bit is as wanted."""
+def _prefixes(size: int, percent: int, frequency, bits, among=None):
+    """Prefixes of the texts without a bit in a filter; or of those with one there and in ``among``."""
 
     def run(batches):
         freq, table = frequency.value, bits.value
         for batch in batches:
-            batch = batch.take(pa.array(np.flatnonzero(_marked(table, batch.column(2).to_numpy()) == wanted)))
+            spots = batch.column(2).to_numpy()
+            held = ~_marked(table, spots) if among is None else _marked(table, spots) & _marked(among.value, spots)
+            batch = batch.take(pa.array(np.flatnonzero(held)))
             parts, sizes, marks = [], [], []
             for _, found in distinct_sets(batch.column(1), size):
                 n = len(found)
@@ -266,11 +268,9 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     shared = keys.where(F.col("node").isNotNull() & (F.col("n") > 0)).groupBy("node").agg(own, F.count("*").alias("rows")).select("node", "k.n", "k.k1", "k.k2", "rows")
     classes, _ = written(shared.groupBy("k1", "k2", "n").agg(F.min("node").alias("rep"), F.count("*").alias("members")), "classes")
 
-    pages = survey.where(F.col("page").isNotNull()).select("page", (F.spark_partition_id() % 64).alias("salt"), "counts")
-    for keyed, kind in ((["page", "salt"], "u1"), (["page"], "<i4")):  # two levels: no group holds all tasks' pages
-        pages = pages.groupBy(*keyed).applyInPandas(_added(kind), "page long, salt int, counts binary")
+    pages = survey.where(F.col("page").isNotNull()).select("page", "counts").repartition("page").mapInArrow(_added, "page long, counts binary")
     frequency = np.zeros(BUCKETS, dtype=np.int32)
-    for page, _, counts in pages.toLocalIterator():
+    for page, counts in pages.toLocalIterator():
         frequency[page * PAGE : (page + 1) * PAGE] = np.frombuffer(bytes(counts), dtype="<i4")
     removed(spark, survey_at)
     swept(spark)
@@ -281,10 +281,12 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     # the representative; a filter of fixed size sorts out most others, which stand for themselves
     several = shared.join(classes.where("members > 1").select("k1", "k2", "n"), ["k1", "k2", "n"], "left_semi")
     bits = send(_filter_of(several.select("node").unionAll(shared.where("rows > 1").select("node"))))
+    # a text that surely stands for no class is passed over before it is read; the join decides on the others
+    stand = send(_filter_of(classes.select(F.col("rep").alias("node"))))
     spotted = texts.where(F.col("node").isNotNull()).withColumn("spot", _spot())
     schema = "node long, n long, k1 long, prefix array<long>"
-    doubtful = spotted.mapInArrow(_prefixes(size, percent, sent, bits, True), schema)
-    alone = spotted.mapInArrow(_prefixes(size, percent, sent, bits, False), schema)
+    doubtful = spotted.mapInArrow(_prefixes(size, percent, sent, bits, stand), schema)
+    alone = spotted.mapInArrow(_prefixes(size, percent, sent, bits), schema)
     doubtful = doubtful.join(classes.select(F.col("rep").alias("node"), "n", "k1"), ["node", "n", "k1"], "left_semi")
     rows = doubtful.unionAll(alone).select("node", "n", F.posexplode("prefix").alias("p", "s"))
     packed = F.shiftleft("n", 32).bitwiseOR(F.col("p").cast("long")).alias("np")
@@ -305,11 +307,12 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     swept(spark)
     # a set with too few shingles that any other has in its prefix links with none: its partner has at
     # least percent of its size, and they share more than a 1 / EXTRA of the smaller one
-    enough = index.groupBy("node", "n").agg(F.count("*").alias("c")).where(F.col("c") > F.expr(f"n * {percent} div {100 * EXTRA}")).select("node")
-    thin, thin_at = index.join(enough, "node", "left_semi"), index_at
-    shared_runs = thin.groupBy("s").agg(F.count("*").alias("run")).where("run > 1").select("s")
     # one row a set: labels are joined to sets and not to their shingles
-    index, index_at = written(thin.join(shared_runs, "s", "left_semi").groupBy("node", "n").agg(F.collect_list(F.struct("s", "p")).alias("entries")), "index")
+    entries = F.collect_list(F.struct("s", "p")).alias("entries")
+    thin, thin_at = written(index.groupBy("node", "n").agg(entries).where(F.size("entries") > F.expr(f"n * {percent} div {100 * EXTRA}")), "index")
+    removed(spark, index_at)
+    thin = thin.select("node", "n", F.explode("entries").alias("e")).select("node", "n", "e.s", "e.p").withColumn("run", F.count("*").over(Window.partitionBy("s")))
+    index, index_at = written(thin.where("run > 1").groupBy("node", "n").agg(entries), "index")
     removed(spark, thin_at)
     swept(spark)
 
@@ -322,6 +325,9 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     nodes, nodes_at = written(index.select("node").join(classes.select(F.col("rep").alias("node"), "k1"), "node"), "nodes")
     items, items_at = _items_of(texts, nodes, size)
 
+    # in one number, which aggregates without a sort: the rank, then a hash of the set
+    pivot = F.shiftleft(F.col("rank").cast("long"), 32) + F.pmod(F.xxhash64("node"), F.lit(1 << 32))
+
     links: list[DataFrame] = []
     done: list[DataFrame] = []
     spent = [index_at, nodes_at, items_at]
@@ -332,10 +338,10 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
         guest = _band("n", percent) != F.col("band")
         live = rows.withColumn("comp", F.col("node")) if labels is None else rows.join(labels, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
         live = live.withColumn("guest", guest)
-        runs = live.groupBy("k", "band").agg(F.count("*").alias("g"), F.min("comp").alias("low"), F.max("comp").alias("high"), F.bool_and("guest").alias("guests"), F.bool_or("core").alias("core"), F.max("n").alias("top"), F.min(F.struct("rank", F.xxhash64("node").alias("o"), "node")).alias("pivot"))
+        runs = live.groupBy("k", "band").agg(F.count("*").alias("g"), F.min("comp").alias("low"), F.max("comp").alias("high"), F.bool_and("guest").alias("guests"), F.bool_or("core").alias("core"), F.max("n").alias("top"), F.min_by("node", pivot).alias("pivot"))
         # two guests of a band meet in their own; runs of one component hold nothing new; of two sets, the
         # one with the smaller difference has the shared shingle in the core of its prefix
-        runs, runs_at = written(runs.where("low < high and not guests and core").select("k", "band", "g", "top", F.col("pivot.node").alias("pivot")), "runs")
+        runs, runs_at = written(runs.where("low < high and not guests and core").select("k", "band", "g", "top", "pivot"), "runs")
         spent.append(runs_at)
         longest = runs.agg(F.max("g")).first()[0]
         if not longest:

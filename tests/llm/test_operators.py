@@ -782,3 +782,22 @@ def test_languages_of_pages(spark, folder):
 def test_quality_of_an_empty_table(spark, none):
     labels = spark.createDataFrame([], "doc_id long, quality int")
     assert quality.scored(none, quality.learn(none, labels)).count() == 0
+
+
+def test_copies_are_passed_over_before_their_prefixes():
+    """Of texts in classes with copies, only those that may stand for a class are read again."""
+    from types import SimpleNamespace
+
+    bits, stand = np.zeros(2, np.uint8), np.zeros(2, np.uint8)
+    bits[0], stand[0] = 0b0110, 0b1010  # spots 1 and 2 have copies; 1 and 3 stand for a class
+    batch = pa.RecordBatch.from_arrays([pa.array([10, 11, 12, 13]), pa.array(["a b c d e f g"] * 4), pa.array([0, 1, 2, 3])], names=["node", "text", "spot"])
+    frequency = SimpleNamespace(value=np.zeros(jaccard_join.BUCKETS, np.int32))
+    made = lambda *among: [x for b in jaccard_join._prefixes(5, 75, frequency, SimpleNamespace(value=bits), *among)([batch]) for x in b.column(0).to_pylist()]
+    assert made() == [10, 13] and made(SimpleNamespace(value=stand)) == [11]
+
+
+def test_bucket_counts_add_up():
+    page = np.full(jaccard_join.PAGE, 200, np.uint8).tobytes()
+    batches = [pa.RecordBatch.from_arrays([pa.array([3, 5, 3]), pa.array([page] * 3, pa.binary())], names=["page", "counts"])] * 2
+    found = {b.column(0)[0].as_py(): np.frombuffer(b.column(1)[0].as_py(), "<i4") for b in jaccard_join._added(batches)}
+    assert {k: set(v.tolist()) for k, v in found.items()} == {3: {800}, 5: {400}}
