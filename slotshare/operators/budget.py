@@ -17,6 +17,7 @@ from pyspark.sql.window import Window
 
 from ..functions import bounds
 from ..sources.market import DAY, NOW, micros
+from ..sources.store import written
 
 ADS = "array<struct<price:bigint,ctr:double>>"
 
@@ -151,8 +152,6 @@ def throttled_topk(rows: DataFrame, interest: DataFrame, k: int, step: int = 2,
     their interval serves all their phrases.  Equal values end at full depth and go to the lower id.
     Returns (phrase_id, rank, advertiser_id, throttled, key) and (advertiser_id, depth).
     """
-    from ..sources.store import written
-
     state, _ = written(bound_columns(rows).withColumn("depth", F.lit(0)).withColumn("need", F.size("ads")))
     edges = interest.select("phrase_id", "advertiser_id", F.col("factor_q").alias("factor"))
     kth = Window.partitionBy("phrase_id").orderBy(F.desc("klo"), "advertiser_id")
@@ -239,26 +238,101 @@ def simulate(policy: str, population: list[tuple[int, int, int]], rounds: list[t
     return policy, len({r for r, _ in rounds}), shown, clicks, revenue, lost
 
 
+def simulate_best(policy: str, people: dict[int, tuple[int, int, frozenset[int]]], rounds: list[tuple[int, int]], asked: dict[int, list[int]], lists: dict[tuple[int, int], list[int]], most: int, k: int = 2, ctr: float = 0.5, delay: int = 3) -> tuple:
+    """``simulate`` from the best of those who have won nothing yet.  These bid as at the start, so for each
+    phrase and set of phrases that occur together they keep one order, ``lists``; winners are followed one by
+    one.  ``people`` are those in the lists, with their phrases; ``rounds`` are (round, set of phrases).
+    If a list ends too soon that was cut at ``most``, the number of ads shown is -1."""
+    budget = {a: x for a, (_, x, _) in people.items()}
+    open_: dict[int, list[tuple[int, int, bool]]] = {}
+    won: dict[int, list[int]] = {}
+    shown = clicks = revenue = lost = 0
+    for number, together in rounds:
+        here = frozenset(asked[together])
+        value: dict[int, float] = {}
+        for a, ads in open_.items():
+            for due, price, hit in ads:
+                if hit and due <= number:
+                    paid = min(price, max(0, budget[a]))
+                    budget[a] -= paid
+                    clicks, revenue, lost = clicks + 1, revenue + paid, lost + price - paid
+            open_[a] = ads = [x for x in ads if x[0] > number]
+            if m := len(people[a][2] & here):
+                value[a] = policy_bid(policy, people[a][0], budget[a], m, [(p, ctr) for _, p, _ in ads])
+        fresh: dict[int, float] = {}
+        placed = []
+        for p in asked[together]:
+            best = [(-value[a], a) for a in won.get(p, ()) if value[a] >= 1]
+            order, found = lists.get((together, p), []), 0
+            for a in order:
+                if a not in open_:
+                    if a not in fresh:
+                        fresh[a] = policy_bid(policy, people[a][0], people[a][1], len(people[a][2] & here), [])
+                    best.append((-fresh[a], a))
+                    found += 1
+                    if found == k:
+                        break
+            if found < k and len(order) >= most:
+                return policy, len(rounds), -1, clicks, revenue, lost
+            placed.extend((p, a, int(-v)) for v, a in heapq.nsmallest(k, best))
+        for p, a, price in placed:
+            coin = int(hashlib.md5(f"{number}|{p}|{a}".encode()).hexdigest()[:4], 16) / 65536
+            if a not in open_:
+                open_[a] = []
+                for q in people[a][2]:
+                    won.setdefault(q, []).append(a)
+            open_[a].append((number + delay, price, coin < ctr))
+            shown += 1
+    return policy, len(rounds), shown, clicks, revenue, lost
+
+
+#: Advertisers that a phrase's list holds at first; lists that end too soon are read again four times as long.
+LISTED = 512
+
+
 def policy_revenue(population: DataFrame, occurring: DataFrame, interest: DataFrame, k: int = 2, rounds: int | None = None) -> DataFrame:
     """The policies side by side over all rounds, or the first ``rounds``, one per task.  The rounds depend on one
-    another, so a policy is sequential; the population is that of one market, sent once.  A market of
-    more than ``SIMULATED`` advertisers, interests or auctions is refused: its phrases' markets can be
-    simulated one by one."""
+    another, so a policy is sequential; but only winners change, at most ``k`` an auction.  Of all others the
+    cluster ranks, for each phrase and each set of phrases that occur together, the best; the driver
+    sees those lists, whatever the number of advertisers and interests.  More than ``SIMULATED`` auctions
+    are refused: the phrases' markets can be simulated one by one."""
     spark = population.sparkSession
-    held = interest.join(population.select("advertiser_id"), "advertiser_id", "left_semi")
-    for name, frame in (("advertisers", population), ("interests", held), ("auctions", occurring)):
-        if (n := frame.count()) > SIMULATED:
-            raise ValueError(f"{n} {name} are too many for a sequential simulation")
+    if (n := occurring.count()) > SIMULATED:
+        raise ValueError(f"{n} auctions are too many for a sequential simulation")
     if rounds is not None:
         occurring = occurring.where(F.col("round_id") < F.lit(occurring.agg(F.min("round_id")).first()[0] + rounds))
-    asked = [(int(r.round_id), int(r.phrase_id)) for r in occurring.collect()]
-    people = [(int(r.advertiser_id), int(r.bid), int(r.budget)) for r in population.collect()]
-    held = held.groupBy("phrase_id").agg(F.array_sort(F.collect_list("advertiser_id")).alias("ids")).collect()
-    sent = spark.sparkContext.broadcast((people, asked, {int(r.phrase_id): list(r.ids) for r in held}))
-
-    def run(batches):
-        people, asked, interest_of = sent.value
-        for frame in batches:
-            yield pd.DataFrame([simulate(p, people, asked, interest_of, k) for p in frame["policy"]], columns=[c.split()[0] for c in POLICY.split(", ")])
-
-    return spark.createDataFrame([(p,) for p in POLICIES], "policy string").repartition(len(POLICIES)).mapInPandas(run, POLICY)
+    by_round: dict[int, set[int]] = {}
+    for r in occurring.collect():
+        by_round.setdefault(int(r.round_id), set()).add(int(r.phrase_id))
+    sets = {s: i for i, s in enumerate(dict.fromkeys(frozenset(by_round[r]) for r in sorted(by_round)))}
+    order = [(r, sets[frozenset(by_round[r])]) for r in sorted(by_round)]
+    asked = {i: sorted(s) for s, i in sets.items()}
+    together = spark.createDataFrame([(i, p) for i, p in asked.items()], "together int, asked array<int>")
+
+    held = interest.groupBy("advertiser_id").agg(F.collect_set(F.col("phrase_id").cast("int")).alias("ids"))
+    people, _ = written(population.where("budget > 0").select("advertiser_id", "bid", "budget").join(held, "advertiser_id"))
+    both = F.array_intersect("ids", "asked")
+    cells = people.crossJoin(F.broadcast(together)).withColumn("both", both).withColumn("m", F.size("both")).where("m > 0")
+    plain = F.least("bid", "budget").cast("double")
+    kinds = F.explode(F.array(F.struct(F.lit("ignore").alias("kind"), plain.alias("v")), F.struct(F.lit("by budget").alias("kind"), F.least(F.col("bid").cast("double"), F.col("budget") / F.col("m")).alias("v"))))
+    cells = cells.select("advertiser_id", "together", "both", kinds.alias("x")).where("x.v >= 1").select("advertiser_id", "together", "x.kind", "x.v", F.explode("both").alias("phrase_id"))
+    most, todo, done = LISTED, list(POLICIES), []
+    while todo:
+        first = Window.partitionBy("kind", "together", "phrase_id").orderBy(F.desc("v"), "advertiser_id")
+        best, _ = written(cells.withColumn("at", F.row_number().over(first)).where(F.col("at") <= most).drop("v"))
+        lists: dict[str, dict] = {"ignore": {}, "by budget": {}}
+        for r in best.groupBy("kind", "together", "phrase_id").agg(F.array_sort(F.collect_list(F.struct("at", "advertiser_id"))).alias("l")).toLocalIterator():
+            lists[r.kind][r.together, r.phrase_id] = [int(x.advertiser_id) for x in r.l]
+        known = {int(r.advertiser_id): (int(r.bid), int(r.budget), frozenset(r.ids)) for r in people.join(best.select("advertiser_id").distinct(), "advertiser_id", "left_semi").toLocalIterator()}
+        sent = spark.sparkContext.broadcast((known, order, asked, lists))
+
+        def run(batches, sent=sent, most=most):
+            known, order, asked, lists = sent.value
+            for frame in batches:
+                rows = [simulate_best(p, known, order, asked, lists["ignore" if p == "ignore" else "by budget"], most, k) for p in frame["policy"]]
+                yield pd.DataFrame(rows, columns=[c.split()[0] for c in POLICY.split(", ")])
+
+        ran = spark.createDataFrame([(p,) for p in todo], "policy string").repartition(len(todo)).mapInPandas(run, POLICY).collect()
+        done += [r for r in ran if r.shown >= 0]
+        todo, most = [r.policy for r in ran if r.shown < 0], 4 * most
+    return spark.createDataFrame(done, POLICY)

@@ -110,3 +110,16 @@ def test_too_large_simulations_are_refused(spark, folder, monkeypatch):
     monkeypatch.setattr(budget, "SIMULATED", 3)
     with pytest.raises(ValueError, match="too many"):
         queries.QUERIES["policy_revenue"](spark, folder)
+
+
+@pytest.mark.parametrize("listed", [2, 512])
+def test_policies_from_lists_equal_the_plain_simulation(spark, listed, monkeypatch):
+    rng = random.Random(5)
+    people = [(a, rng.randrange(1, 60), rng.choice([0, 30, 100, 900])) for a in range(80)]
+    edges = [(q, a) for q in range(5) for a in range(80) if rng.random() < 0.5]
+    asked = [(r, q) for r in range(30) for q in range(5) if rng.random() < 0.6]
+    monkeypatch.setattr(budget, "LISTED", listed)
+    monkeypatch.setattr(budget, "SIMULATED", len(asked))  # fewer than the interests: only auctions are bound
+    got = budget.policy_revenue(spark.createDataFrame(people, "advertiser_id long, bid long, budget long"), spark.createDataFrame(asked, "round_id long, phrase_id int"), spark.createDataFrame(edges, "phrase_id int, advertiser_id long"))
+    by_phrase = {q: [a for p, a in edges if p == q] for q in range(5)}
+    assert {tuple(r) for r in got.collect()} == {budget.simulate(p, people, asked, by_phrase) for p in budget.POLICIES} and len(edges) > len(asked)
