@@ -29,8 +29,22 @@ def remaining_budget(budgets: DataFrame, charges: DataFrame) -> DataFrame:
 
 
 def auction_counts(occurring: DataFrame, interest: DataFrame) -> DataFrame:
-    """(round_id, advertiser_id, m)."""
-    return interest.select("phrase_id", "advertiser_id").join(occurring, "phrase_id").groupBy("round_id", "advertiser_id").agg(F.count("*").alias("m"))
+    """(round_id, advertiser_id, m): of an advertiser's phrases, those that occur in the round; repeated rows
+    count once.
+
+    Both sides become sets of bits, 64 phrases a word, so an advertiser meets a round once and not once a
+    phrase, and nothing is shuffled by round.  What is broadcast is the rounds: 16 bytes for each word that
+    has a phrase in them."""
+    mark = F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("phrase_id").bitwiseAND(F.lit(63))).cast("int"))).alias("mask")
+
+    def words(rows: DataFrame, key: str) -> DataFrame:
+        marks = rows.where("phrase_id is not null").groupBy(key, F.shiftright("phrase_id", 6).cast("long").alias("word")).agg(mark)
+        return marks.groupBy(key).agg(F.collect_list(F.struct("word", "mask")).alias("words"))
+
+    own = words(interest.select("phrase_id", "advertiser_id"), "advertiser_id").select("advertiser_id", F.col("words").alias("own"))
+    asked = words(occurring.select("round_id", "phrase_id"), "round_id").select("round_id", F.map_from_entries("words").alias("asked"))
+    both = F.aggregate("own", F.lit(0), lambda n, w: n + F.coalesce(F.bit_count(w["mask"].bitwiseAND(F.try_element_at("asked", w["word"]))), F.lit(0)))
+    return own.crossJoin(F.broadcast(asked)).select("round_id", "advertiser_id", both.cast("long").alias("m")).where("m > 0")
 
 
 def decay_ctr(age_micros: Column, limit_days: int = 10, base: float = 0.6, shape: str = "linear", scale_days: float = 3.0) -> Column:

@@ -123,3 +123,17 @@ def test_policies_from_lists_equal_the_plain_simulation(spark, listed, monkeypat
     got = budget.policy_revenue(spark.createDataFrame(people, "advertiser_id long, bid long, budget long"), spark.createDataFrame(asked, "round_id long, phrase_id int"), spark.createDataFrame(edges, "phrase_id int, advertiser_id long"))
     by_phrase = {q: [a for p, a in edges if p == q] for q in range(5)}
     assert {tuple(r) for r in got.collect()} == {budget.simulate(p, people, asked, by_phrase) for p in budget.POLICIES} and len(edges) > len(asked)
+
+
+def test_auctions_are_counted_once_an_advertiser(spark):
+    rng = random.Random(6)
+    edges = {(rng.choice([0, 1, 31, 63, 64, 130]), rng.randrange(40)) for _ in range(120)}
+    asked = {(rng.randrange(9), rng.choice([0, 1, 31, 63, 64, 130, 700])) for _ in range(25)}
+    want = {}
+    for r, q in asked:
+        for p, a in edges:
+            if p == q:
+                want[r, a] = want.get((r, a), 0) + 1
+    out = budget.auction_counts(spark.createDataFrame(sorted(asked), "round_id long, phrase_id int"), spark.createDataFrame(sorted(edges), "phrase_id int, advertiser_id long"))
+    assert {(r.round_id, r.advertiser_id): r.m for r in out.collect()} == want
+    assert "SortMergeJoin" not in (plan := out._jdf.queryExecution().optimizedPlan().toString()) and "Join Cross" in plan
