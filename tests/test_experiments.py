@@ -137,3 +137,11 @@ def test_auctions_are_counted_once_an_advertiser(spark):
     out = budget.auction_counts(spark.createDataFrame(sorted(asked), "round_id long, phrase_id int"), spark.createDataFrame(sorted(edges), "phrase_id int, advertiser_id long"))
     assert {(r.round_id, r.advertiser_id): r.m for r in out.collect()} == want
     assert "SortMergeJoin" not in (plan := out._jdf.queryExecution().optimizedPlan().toString()) and "Join Cross" in plan
+
+
+def test_products_beyond_the_range_of_doubles(spark):
+    masks = spark.createDataFrame([(0, 1, a) for a in range(4)] + [(0, 3, 9)], "cluster int, mask long, advertiser_id long")
+    clusters = spark.createDataFrame([(0, 0, 0), (1, 0, 1)], "phrase_id int, cluster int, bit int")
+    values = spark.createDataFrame([(a, 1e-200) for a in (0, 1, 2, 3, 9)], "advertiser_id long, v double")
+    got = {r.phrase_id: round(r.result, 6) for r in sharing.shared_aggregate(masks, clusters, values, "v", "log_product").collect()}
+    assert got == {0: -1000, 1: -200}
