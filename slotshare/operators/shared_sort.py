@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from array import array
+
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -20,30 +23,39 @@ def sort_clusters(interest: DataFrame, size: int = CLUSTER) -> DataFrame:
 
 
 def sort_input(interest: DataFrame, bids: DataFrame, rates: DataFrame, size: int = CLUSTER) -> DataFrame:
-    rows = interest.join(bids, "advertiser_id").join(sort_clusters(interest, size), "phrase_id")
+    rows = interest.join(bids, "advertiser_id").withColumn("cluster", F.expr(f"cast(phrase_id div {size} as int)"))
     return rows.join(rates, "phrase_id").select("cluster", "phrase_id", "advertiser_id", "bid", "factor_q", "sr")
 
 
 def _tables(frame: pd.DataFrame):
-    interest = {int(q): set(part["advertiser_id"].tolist()) for q, part in frame.groupby("phrase_id")}
-    rates = {int(q): float(part["sr"].iloc[0]) for q, part in frame.groupby("phrase_id")}
-    bids = dict(zip(frame["advertiser_id"].tolist(), frame["bid"].tolist(), strict=True))
-    factors = {int(q): dict(zip(part["advertiser_id"].tolist(), part["factor_q"].tolist(), strict=True)) for q, part in frame.groupby("phrase_id")}
-    return interest, rates, bids, factors
+    """Advertisers in order of their ids, by whose places the rest goes: places by phrase, rates, bids, factors."""
+    ids = np.unique(frame["advertiser_id"].to_numpy())
+    place = np.searchsorted(ids, frame["advertiser_id"].to_numpy())
+    bids = np.zeros(len(ids), dtype=np.int64)
+    bids[place] = frame["bid"].to_numpy()
+    phrase, factor_q, sr = (frame[c].to_numpy() for c in ("phrase_id", "factor_q", "sr"))
+    interest, rates, factors = {}, {}, {}
+    for q in np.unique(phrase).tolist():
+        own = phrase == q
+        of = np.zeros(len(ids), dtype=np.int64)
+        of[place[own]] = factor_q[own]
+        interest[q], rates[q], factors[q] = np.unique(place[own]), float(sr[own][0]), array("q", of.tobytes())
+    return ids, interest, rates, array("q", bids.tobytes()), factors
 
 
 def _resolve(network: MergeNetwork, interest, bids, factors, k: int):
     for q in sorted(interest):
-        by_factor = iter(sorted(interest[q], key=lambda a: (-factors[q][a], a)))
-        yield q, *pull(network.order(q), by_factor, bids, factors[q], k, "exact")
+        own = interest[q]
+        by_factor = own[np.lexsort((own, -np.frombuffer(factors[q], dtype=np.int64)[own]))]
+        yield q, *pull(network.order(q), map(int, by_factor), bids, factors[q], k, "exact")
 
 
 def _run(k: int, share: bool):
     def run(frame: pd.DataFrame) -> pd.DataFrame:
-        interest, rates, bids, factors = _tables(frame)
+        ids, interest, rates, bids, factors = _tables(frame)
         network = MergeNetwork(plan_shared_sort(interest, rates, share), bids)
         cluster = int(frame["cluster"].iloc[0])
-        rows = [(cluster, q, r + 1, a, s, stage, random) for q, best, stage, random in _resolve(network, interest, bids, factors, k) for r, (s, a) in enumerate(best)]
+        rows = [(cluster, q, r + 1, int(ids[a]), s, stage, random) for q, best, stage, random in _resolve(network, interest, bids, factors, k) for r, (s, a) in enumerate(best)]
         return pd.DataFrame(rows, columns=[c.split()[0] for c in RESULT.split(", ")])
 
     return run
@@ -55,19 +67,20 @@ def run_shared_sort(rows: DataFrame, k: int, share: bool = True) -> DataFrame:
 
 
 def _costs(k: int):
+    """One plan and its network at a time."""
+
     def run(frame: pd.DataFrame) -> pd.DataFrame:
-        interest, rates, bids, factors = _tables(frame)
+        _, interest, rates, bids, factors = _tables(frame)
         cluster, rows = int(frame["cluster"].iloc[0]), []
-        plans = {share: plan_shared_sort(interest, rates, share) for share in (True, False)}
-        for method, share, lazy in (("shared on demand", True, True), ("apart on demand", False, True), ("shared upfront", True, False), ("apart upfront", False, False)):
-            plan = plans[share]
+        for name, share in (("shared", True), ("apart", False)):
+            plan = plan_shared_sort(interest, rates, share)
+            cost = full_sort_cost(plan, rates)
             network = MergeNetwork(plan, bids)
-            if lazy:
-                list(_resolve(network, interest, bids, factors, k))
-                sent = network.invocations(), network.hits
-            else:
-                sent = full_sort_reads(plan)
-            rows.append((cluster, method, *full_sort_cost(plan, rates), *sent))
+            for _ in _resolve(network, interest, bids, factors, k):
+                pass
+            rows.append((cluster, f"{name} on demand", *cost, network.invocations(), network.hits))
+            del network
+            rows.append((cluster, f"{name} upfront", *cost, *full_sort_reads(plan)))
         return pd.DataFrame(rows, columns=[c.split()[0] for c in COST.split(", ")])
 
     return run

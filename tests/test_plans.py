@@ -137,3 +137,16 @@ def test_network_is_lazy():
     network = sort_plan.MergeNetwork(plan, {a: a for a in range(64)})
     assert next(network.order(0)) == 63
     assert network.invocations() == 63 and sort_plan.full_sort_cost(plan, {0: 1.0})[0] == 64 * 6
+
+
+def test_sort_plans_take_few_bytes_an_advertiser():
+    import tracemalloc
+
+    rng = random.Random(3)
+    interest = {q: set(rng.sample(range(20_000), 10_000)) for q in range(4)}
+    tracemalloc.start()
+    plan = sort_plan.plan_shared_sort(interest, dict.fromkeys(interest, 0.9))
+    list(zip(range(50), sort_plan.MergeNetwork(plan, [a % 500 for a in range(20_000)]).order(0), strict=False))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 600 * 20_000
