@@ -801,3 +801,19 @@ def test_bucket_counts_add_up():
     batches = [pa.RecordBatch.from_arrays([pa.array([3, 5, 3]), pa.array([page] * 3, pa.binary())], names=["page", "counts"])] * 2
     found = {b.column(0)[0].as_py(): np.frombuffer(b.column(1)[0].as_py(), "<i4") for b in jaccard_join._added(batches)}
     assert {k: set(v.tolist()) for k, v in found.items()} == {3: {800}, 5: {400}}
+
+
+def test_quality_learns_from_all_labels(spark, monkeypatch):
+    monkeypatch.setattr(quality, "PART", 60)
+    monkeypatch.setattr(quality, "BATCH", 25)
+    seen = []
+    totals = quality._totals
+    monkeypatch.setattr(quality, "_totals", lambda blocks, count: seen.append((blocks.count(), blocks.selectExpr("sum(length(better))").first()[0])) or totals(blocks, count))
+    docs = spark.createDataFrame([(i, ("Good words stand here, in a row. " if i % 3 else "X9 || %% ## 77 !! ") * (1 + i % 7)) for i in range(400)], "doc_id long, text string")
+    labels = docs.selectExpr("doc_id", "cast(doc_id % 3 > 0 as int) as quality")
+    model = quality.learn(docs, labels)
+    assert seen[0][1] == 400 and seen[0][0] >= 16  # every label, in several blocks
+    again = quality.learn(docs.repartition(7), labels.repartition(3))
+    assert (model.weights == again.weights).all() and model.threshold == again.threshold
+    right = quality.scored(docs, model).selectExpr("avg(cast((_quality_score >= 0.5) = (doc_id % 3 > 0) as int))").first()[0]
+    assert right > 0.95
