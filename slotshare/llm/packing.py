@@ -20,6 +20,8 @@ from .tokens import default_vocabulary, tokenizer
 CAPACITY = 2048
 WINDOW_DOCS = 4096
 WINDOW_IDS = 1 << 22
+#: Ids of a window that leave a task at once.
+BATCH_IDS = 1 << 18
 LINEAR, QUADRATIC = 1.0, 1.0 / 4096
 PIECES = "doc_id long, start long, length long, doc_tokens long, sequence_id long, offset long, ids binary"
 
@@ -76,17 +78,22 @@ def _packer(path: str, end: int, capacity: int, linear: float, quadratic: float)
         def window():
             nonlocal sequence, keys, lengths, held, count
             sizes, ids = np.concatenate(lengths), np.concatenate(held)
+            held = []
             begins = np.cumsum(sizes) - sizes
             found = np.array(pack(sizes, capacity, linear, quadratic), dtype=np.int64)
             found = found[np.lexsort((found[:, 4], found[:, 3]))]
-            doc, start, length, seq, offset = found.T
-            cuts = pa.array(np.concatenate([[0], np.cumsum(length)]).astype(np.int64) * 4)
-            at = np.repeat(begins[doc] + start - (np.cumsum(length) - length), length) + np.arange(int(length.sum()))
-            blobs = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(doc), [None, cuts.buffers()[1], pa.py_buffer(ids[at].astype("<u4").tobytes())]).cast(pa.binary())
-            columns = [pa.array(keys, pa.int64()).take(pa.array(doc)), *map(pa.array, (start, length, sizes[doc], seq + sequence, offset)), blobs]
-            sequence += int(seq.max()) + 1
+            names = pa.array(keys, pa.int64())
+            base, sequence = sequence, sequence + int(found[:, 3].max()) + 1
             keys, lengths, held, count = [], [], [], 0
-            return pa.RecordBatch.from_arrays(columns, names=["doc_id", "start", "length", "doc_tokens", "sequence_id", "offset", "ids"])
+            # pieces leave in batches, as a window's ids take several times their bytes on their way out
+            most = np.cumsum(found[:, 2]) // BATCH_IDS
+            for part in np.split(found, np.flatnonzero(np.diff(most)) + 1):
+                doc, start, length, seq, offset = part.T
+                cuts = pa.array(np.concatenate([[0], np.cumsum(length)]).astype(np.int64) * 4)
+                at = np.repeat(begins[doc] + start - (np.cumsum(length) - length), length) + np.arange(int(length.sum()))
+                blobs = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(doc), [None, cuts.buffers()[1], pa.py_buffer(ids[at].astype("<u4").tobytes())]).cast(pa.binary())
+                columns = [names.take(pa.array(doc)), *map(pa.array, (start, length, sizes[doc], seq + base, offset)), blobs]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "start", "length", "doc_tokens", "sequence_id", "offset", "ids"])
 
         for batch in batches:
             ids_of = batch.column(0).to_pylist()
@@ -96,9 +103,9 @@ def _packer(path: str, end: int, capacity: int, linear: float, quadratic: float)
                 keys.extend(ids_of[first : first + len(offsets) - 1])
                 count += len(ids)
                 if count >= WINDOW_IDS or len(keys) >= WINDOW_DOCS:
-                    yield window()
+                    yield from window()
         if keys:
-            yield window()
+            yield from window()
 
     return run
 

@@ -78,6 +78,14 @@ def swept(spark: SparkSession) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
+def given_back(spark: SparkSession) -> None:
+    """Lets executors' JVMs collect their garbage and give the free heap back: else a heap stays as large as
+    the hungriest step before made it, beside the Python workers of the next."""
+    swept(spark)
+    slots = spark.sparkContext.defaultParallelism
+    spark.range(0, slots, 1, slots).select(F.expr("java_method('java.lang.System', 'gc')").alias("gone")).agg(F.count("gone")).collect()
+
+
 def removed(spark: SparkSession, *paths: str) -> None:
     """Deletes work tables that nothing reads any more."""
     jvm = spark.sparkContext._jvm

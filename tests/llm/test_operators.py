@@ -817,3 +817,16 @@ def test_quality_learns_from_all_labels(spark, monkeypatch):
     assert (model.weights == again.weights).all() and model.threshold == again.threshold
     right = quality.scored(docs, model).selectExpr("avg(cast((_quality_score >= 0.5) = (doc_id % 3 > 0) as int))").first()[0]
     assert right > 0.95
+
+
+def test_packed_windows_leave_in_batches(spark, monkeypatch):
+    """A window's ids leave a task in batches of bounded size, and its pieces are those of a window."""
+    texts = [" ".join(f"word{i} and" for i in range(50 + 13 * k)) for k in range(60)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(60)), pa.array(texts)], names=["doc_id", "text"])
+    monkeypatch.setattr(packing, "TaskContext", type("Here", (), {"get": staticmethod(lambda: type("Task", (), {"partitionId": lambda self: 3})())}))
+    made = lambda: list(packing._packer(tokens.default_vocabulary(), 1, 2048, packing.LINEAR, packing.QUADRATIC)([batch]))
+    whole = made()
+    monkeypatch.setattr(packing, "BATCH_IDS", 5000)
+    parts = made()
+    assert len(whole) == 1 and len(parts) > 10 and max(sum(b.column(2).to_pylist()) for b in parts) <= 5000 + 2048
+    assert pa.Table.from_batches(parts).to_pylist() == whole[0].to_pylist()

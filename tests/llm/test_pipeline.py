@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from slotshare.llm import decontamination, quality, tokens
+from slotshare.llm import decontamination, quality, tokens, workspace
 from tests.llm.test_operators import brute_components
 
 
@@ -84,3 +84,21 @@ def test_nothing_declared(spark, given):
 
 def test_run(spark, folder):
     assert corpus_pipeline.run(spark, folder).agg(F.countDistinct("doc_id")).first()[0] > 100
+
+
+def test_stages_start_with_small_heaps(spark, folder, monkeypatch):
+    """Each stage first lets the executors give back what heap the stage before it took."""
+    seen = []
+    monkeypatch.setattr(corpus_pipeline.workspace, "given_back", lambda session: seen.append(session))
+    docs = spark.read.parquet(f"{folder}/documents.parquet").limit(20)
+    for k, (_, stage) in enumerate(corpus_pipeline.STAGES):
+        stage(spark, docs, folder)
+        assert len(seen) == k + 1
+
+
+def test_heaps_are_given_back(spark):
+    beans = spark.sparkContext._jvm.java.lang.management.ManagementFactory
+    count = lambda: sum(b.getCollectionCount() for b in beans.getGarbageCollectorMXBeans())
+    before = count()
+    workspace.given_back(spark)  # one call by the driver, one by each slot
+    assert count() - before > 1
