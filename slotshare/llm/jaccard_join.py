@@ -324,6 +324,7 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
     # the sets of all nodes of the index, for all levels
     nodes, nodes_at = written(index.select("node").join(classes.select(F.col("rep").alias("node"), "k1"), "node"), "nodes")
     items, items_at = _items_of(texts, nodes, size)
+    swept(spark)
 
     # in one number, which aggregates without a sort: the rank, then a hash of the set
     pivot = F.shiftleft(F.col("rank").cast("long"), 32) + F.pmod(F.xxhash64("node"), F.lit(1 << 32))
@@ -364,6 +365,7 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
         pairs, pairs_at = written(pairs.select("a", "b"), "pairs")
         spent.append(pairs_at)
         done.append(pairs)
+        swept(spark)
         none = F.lit(None).cast("long")
         asked = pairs.select("a", "b", none.alias("band"), none.alias("size"), none.alias("top"))
         if longest > brief and not last:
@@ -417,7 +419,8 @@ def _items_of(texts: DataFrame, nodes: DataFrame, size: int) -> tuple[DataFrame,
     join then decides."""
     sent = texts.sparkSession.sparkContext.broadcast(_filter_of(nodes.select("node")))
     sets = texts.where(F.col("node").isNotNull()).withColumn("spot", _spot()).mapInArrow(_sets(size, sent), "node long, k1 long, items array<long>")
-    return written(sets.join(nodes, ["node", "k1"], "left_semi").dropDuplicates(["node"]).select("node", "items"), "items")
+    # where equal rows are dropped the sets are also joined, so they move once
+    return written(sets.dropDuplicates(["node", "k1"]).join(nodes, ["node", "k1"], "left_semi").select("node", "items"), "items")
 
 
 def oracle(table: str = "documents", percent: int = 75, size: int = SHINGLE) -> str:

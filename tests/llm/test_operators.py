@@ -830,3 +830,21 @@ def test_packed_windows_leave_in_batches(spark, monkeypatch):
     parts = made()
     assert len(whole) == 1 and len(parts) > 10 and max(sum(b.column(2).to_pylist()) for b in parts) <= 5000 + 2048
     assert pa.Table.from_batches(parts).to_pylist() == whole[0].to_pylist()
+
+
+def test_sets_move_once(spark, monkeypatch):
+    """The shingle sets of chosen nodes are shuffled once, and repeated rows of a node give one set."""
+    plans = []
+    monkeypatch.setattr(jaccard_join, "written", lambda frame, name: plans.append(frame) or workspace.written(frame, name))
+    texts = spark.createDataFrame([(1, "a b c d e f"), (1, "a b c d e f"), (1, "g h"), (2, "x y z u v w"), (3, "other")], "node long, text string")
+    sets = {n: f for n, (_, f) in zip((1, 2), jaccard_join.distinct_sets(pa.array(["a b c d e f", "x y z u v w"]), 5), strict=True)}
+    nodes = spark.createDataFrame([(n, int(f.sum(dtype=np.uint64).view(np.int64))) for n, f in sets.items()], "node long, k1 long")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        found, _ = jaccard_join._items_of(texts, nodes, 5)
+        plan = plans[0]._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert {r.node: r["items"] for r in found.collect()} == {n: f.view(np.int64).tolist() for n, f in sets.items()} and found.count() == 2
+    assert plan.count("Exchange hashpartitioning") == 2  # of the sets and of the nodes
