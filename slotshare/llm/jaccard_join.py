@@ -12,9 +12,11 @@ Two texts link when the Jaccard similarity of their sets of word shingles is at
 3. The sets with a common prefix shingle are a run, kept apart by length band, as a pair's sizes
    are at most one band apart.  A short run's pairs are tried.  In a longer run, every set is
    compared with one of them, the pivot, which tells what each set differs by from the pivot.  As
-   x ^ y = (x ^ pivot) ^ (y ^ pivot), a pair links only if its two differences are nearly equal:
-   so they have a prefix filter of their own, in which what a whole group shares (its common text, a
-   common passage) no longer occurs.  Their prefixes make new runs, and so on level by level.
+   x ^ y = (x ^ pivot) ^ (y ^ pivot), the differences of a pivot's group tell which of its pairs link.
+   A group that a task can hold is solved there at once, by counting what differences have in common.
+   In a larger group a pair links only if its two differences are nearly equal: so they have a prefix
+   filter of their own, in which what the whole group shares (its common text, a common passage) no
+   longer occurs.  Their prefixes make new runs, and so on level by level.
 4. Pairs of one component are passed over, as they change no component.  Other pairs pass the length
    and the positional filter, are deduplicated, pass the suffix filter and are verified once.
 
@@ -45,6 +47,8 @@ HOT_RUN = 200_000
 #: Sets of a run whose pairs are tried without a pivot.  Sets that link share many shingles, and so many
 #: runs; differences share few.
 SHORT_RUN, SHORT_LATER = 16, 256
+#: Sets of a pivot's group, and shingles of all their differences, up to which one task solves the group.
+GROUP_SETS, GROUP_ITEMS = 4096, 1 << 21
 #: After so many levels of pivots, the pairs of all runs that are left are tried.
 LEVELS = 3
 #: Texts that one batch of a task holds.
@@ -201,8 +205,8 @@ def difference_prefix(of: np.ndarray, pivot: np.ndarray, linked: bool, percent:
 
 
 def _compare(percent: int, frequency):
-    """For pairs of sets: those that link, as (a, b).  For sets and their pivots, also the prefix of the
-    difference."""
+    """For pairs of sets: those that link, as (a, b).  For sets and their pivots, also the difference and
+    the prefix of it."""
 
     def run(batches):
         freq = frequency.value
@@ -211,7 +215,7 @@ def _compare(percent: int, frequency):
             left, right = batch.column(5), batch.column(6)
             lo, ro = left.offsets.to_numpy(), right.offsets.to_numpy()
             lv, rv = left.values.to_numpy().view(np.uint64), right.values.to_numpy().view(np.uint64)
-            links, apart, parts = [], [], []
+            links, apart, parts, whole = [], [], [], []
             for i in range(batch.num_rows):
                 x, y = lv[lo[i] : lo[i + 1]], rv[ro[i] : ro[i + 1]]
                 need = -(-percent * (len(x) + len(y)) // (100 + percent))
@@ -225,10 +229,60 @@ def _compare(percent: int, frequency):
                     d, core, prefix = difference_prefix(x, y, linked, percent, freq, group[i], top[i])
                     apart.append((a[i], b[i], band[i], len(x), d, core))
                     parts.append(prefix)
+                    whole.append(np.setxor1d(x, y, assume_unique=True))
             n, m = len(links), len(apart)
             columns = [pa.array([*(x[0] for x in links), *(x[0] for x in apart)], pa.int64()), pa.array([*(x[1] for x in links), *(x[1] for x in apart)], pa.int64())]
             columns += [pa.array([None] * n + [x[k] for x in apart], pa.int64()) for k in (2, 3, 4, 5)]
-            yield pa.RecordBatch.from_arrays([*columns, _list([np.zeros(0, np.uint64)] * n + parts)], names=["a", "b", "band", "n", "d", "core", "prefix"])
+            nothing = [np.zeros(0, np.uint64)] * n
+            yield pa.RecordBatch.from_arrays([*columns, _list(nothing + parts), _list(nothing + whole)], names=["a", "b", "band", "n", "d", "core", "prefix", "apart"])
+
+    return run
+
+
+def group_links(n: np.ndarray, comp: np.ndarray, flat: np.ndarray, begin: np.ndarray, percent: int) -> list[tuple[int, int]]:
+    """Links (places of two sets) that join all sets of a group that are in one component by their own links.
+
+    ``n`` and ``comp``: size and known component of each set; its difference from the pivot is
+    flat[begin[i] : begin[i + 1]].  What more than half of the differences have is turned round (x ^ y is
+    the same after it), so that it counts for those that lack it, and what all have for none."""
+    rows = len(n)
+    row = np.repeat(np.arange(rows), np.diff(begin))
+    _, item, count = np.unique(flat, return_inverse=True, return_counts=True)
+    common = np.flatnonzero(2 * count > rows)
+    place = np.full(len(count), -1)
+    place[common] = np.arange(len(common))
+    lacks = np.ones((len(common), rows), dtype=bool)
+    turned = place[item] >= 0
+    lacks[place[item[turned]], row[turned]] = False
+    which, who = np.nonzero(lacks)
+    item, row = np.concatenate([item[~turned], common[which]]), np.concatenate([row[~turned], who])
+    d = np.bincount(row, minlength=rows)
+    # the sets of each item, and the items of each set
+    order = np.argsort(item, kind="stable")
+    sets, start = row[order], np.searchsorted(item[order], np.arange(len(count) + 1))
+    order = np.argsort(row, kind="stable")
+    items, first = item[order], np.searchsorted(row[order], np.arange(rows + 1))
+    known, links = np.unique(comp, return_inverse=True)[1], []
+    for i in range(rows):
+        own = items[first[i] : first[i + 1]]
+        long = start[own + 1] - start[own]
+        at = np.repeat(start[own] - np.cumsum(long) + long, long) + np.arange(long.sum())
+        both = np.bincount(sets[at], minlength=rows)
+        linked = (100 + percent) * (d[i] + d - 2 * both) <= (100 - percent) * (n[i] + n)
+        fresh = np.flatnonzero(linked & (known != known[i]))
+        if len(fresh):
+            joined, where = np.unique(known[fresh], return_index=True)
+            links += [(i, int(j)) for j in fresh[where]]
+            known[np.isin(known, joined)] = known[i]
+    return links
+
+
+def _solved(percent: int):
+    def run(table):
+        node, parts = table.column("node").to_numpy(), table.column("apart").combine_chunks()
+        flat, begin = parts.flatten().to_numpy().view(np.uint64), parts.offsets.to_numpy()
+        found = group_links(table.column("n").to_numpy(), table.column("comp").to_numpy(), flat, begin - begin[0], percent)
+        return pa.table({"a": pa.array([node[i] for i, _ in found], pa.int64()), "b": pa.array([node[j] for _, j in found], pa.int64())})
 
     return run
 
@@ -376,7 +430,7 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
             asked = asked.unionAll(stars.toDF(*asked.columns))
         sides = asked.join(items.select(F.col("node").alias("a"), F.col("items").alias("left")), "a").join(items.select(F.col("node").alias("b"), F.col("items").alias("right")), "b")
         with batches_of(spark, PAIRS_AT_ONCE):
-            found, found_at = written(sides.select(*asked.columns, "left", "right").mapInArrow(_compare(percent, sent), "a long, b long, band long, n long, d long, core long, prefix array<long>"), "compared")
+            found, found_at = written(sides.select(*asked.columns, "left", "right").mapInArrow(_compare(percent, sent), "a long, b long, band long, n long, d long, core long, prefix array<long>, apart array<long>"), "compared")
         spent.append(found_at)
         links.append(found.where("d is null").select("a", "b"))
         if longest > brief and not last:
@@ -385,7 +439,23 @@ def _components(docs: DataFrame, id_col: str, text_col: str, percent: int, size:
         swept(spark)
         if last or longest <= brief:
             break
-        rows = found.where("d is not null").select(F.col("a").alias("node"), "b", "band", "n", "d", "core", F.posexplode("prefix").alias("p", "s"))
+        sets = found.where("d is not null")
+        known = sets.select("a", "b", "band", "d").join(labels.withColumnRenamed("node", "a"), "a", "left").withColumn("comp", F.coalesce("comp", "a"))
+        groups = known.groupBy("b", "band").agg(F.count("*").alias("sets"), F.sum("d").alias("items"), F.min("comp").alias("low"), F.max("comp").alias("high"))
+        held = (F.col("sets") <= GROUP_SETS) & (F.col("items") <= GROUP_ITEMS)
+        groups, groups_at = written(groups.where("low < high").select("b", "band", held.alias("held")), "groups")
+        spent.append(groups_at)
+        small = sets.join(groups.where("held"), ["b", "band"]).select("a", "b", "band", "n", "apart").join(labels.withColumnRenamed("node", "a"), "a", "left")
+        small = small.select(F.col("a").alias("node"), "b", "band", "n", F.coalesce("comp", "a").alias("comp"), "apart")
+        solved, solved_at = written(small.groupBy("b", "band").applyInArrow(_solved(percent), "a long, b long"), "solved")
+        spent.append(solved_at)
+        links.append(solved)
+        labels = connected(reduce(DataFrame.unionAll, links))
+        swept(spark)
+        large = groups.where("not held").select("b", "band")
+        if large.isEmpty():
+            break
+        rows = sets.join(large, ["b", "band"], "left_semi").select(F.col("a").alias("node"), "b", "band", "n", "d", "core", F.posexplode("prefix").alias("p", "s"))
         rows = rows.select(F.xxhash64("b", "band", "s").alias("k"), "band", "node", "n", "d", "p", F.col("d").alias("rank"), (F.col("p") < F.col("core")).alias("core"))
 
     removed(spark, *spent)

@@ -140,6 +140,48 @@ def test_difference_prefixes_meet():
     assert met > 100
 
 
+@pytest.mark.parametrize("most", [6, 4096])
+def test_jaccard_shared_passages(spark, monkeypatch, most):
+    """Texts that are little but lines many others have too: their pairs are not made run by run and level
+    by level, but counted once a group; groups too large for a task still go by levels."""
+    monkeypatch.setattr(jaccard_join, "GROUP_SETS", most)
+    monkeypatch.setattr(jaccard_join, "SHORT_RUN", 4)
+    rng = random.Random(8)
+    lines = [" ".join(f"w{rng.randrange(10**9)}" for _ in range(10)) for _ in range(14)]
+    rows = [(i, " ".join(lines[k] for k in sorted(rng.sample(range(14), rng.choice([6, 7, 8, 9]))))) for i in range(200)]
+    seen = []
+    monkeypatch.setattr(jaccard_join, "written", lambda frame, name: (out := workspace.written(frame, name), seen.append((name, out[0].count())))[0])
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    want = brute_components(rows)
+    assert got == want and len(rows) > len({c for _, c in want.values()}) > 1
+    tried = [n for name, n in seen if name == "pairs"]
+    assert len(tried) == 1 or most < len(rows), seen
+
+
+def test_group_links():
+    """Links from differences join the same sets as links of all pairs, whatever the pivot."""
+    rng = np.random.default_rng(12)
+    for size in (1, 2, 40, 90):
+        core = np.arange(60, dtype=np.uint64)
+        sets = [np.union1d(core[rng.random(60) < rng.choice([0.8, 0.97])], rng.integers(100, 10**6, rng.integers(0, 16)).astype(np.uint64)) for _ in range(size)]
+        for pivot in (sets[0], core, np.zeros(0, np.uint64)):
+            comp = rng.integers(0, size, size) if size == 40 else np.arange(size)
+            parts = [np.setxor1d(x, pivot) for x in sets]
+            begin = np.cumsum([0, *map(len, parts)])
+            links = jaccard_join.group_links(np.array([len(x) for x in sets]), comp, np.concatenate(parts), begin, 75)
+            both = [[len(np.intersect1d(x, y)) for y in sets] for x in sets]
+            right = [(i, j) for i in range(size) for j in range(i) if 100 * both[i][j] >= 75 * (len(sets[i]) + len(sets[j]) - both[i][j])]
+            assert all((max(p), min(p)) in right for p in links) and len(links) < size
+
+            def joined(pairs):
+                known = comp.copy()
+                for i, j in pairs:
+                    known[known == known[i]] = known[j]
+                return {tuple(np.flatnonzero(known == c)) for c in known}
+
+            assert joined(links) == joined(right)
+
+
 def test_jaccard_work_follows_rows(spark, monkeypatch):
     """One large family of near copies and one passage in many texts: five times the rows make far fewer
     than the 25 times as many pairs of all sets with a common shingle."""
